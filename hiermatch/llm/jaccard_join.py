@@ -5,8 +5,8 @@ share: equal subsets are links. Heavy sets go through inverted lists of their pr
 order of all shingles, two sets within the threshold share one of their first n - ceil(t n) + 1. The
 boundary is where a cost estimate from the size histogram is least. Sets near the boundary do both.
 
-The order puts frequent shingles last, so that lists are short; document counts come from one packed
-exchange. Lists of frequent shingles, needed only by sets that have little else, are never paired off:
+The order puts shingles of one document first and frequent ones last, so that lists are short and few sets
+reach beyond shingles of their own; document counts come from one packed exchange. Lists of frequent shingles, needed only by sets that have little else, are never paired off:
 members are compared with a central member of their list first, and pairs remain only between members
 that are not yet in one component and whose frequent shingles alone can reach the threshold (pairs
 with a rare shingle in common have been met in the short lists).
@@ -47,10 +47,18 @@ def shingle_sets(texts: list[str | None], n: int, hashes: Hashes) -> tuple[np.nd
     if len(short):
         whole = np.array([ngram_hashes(h[ends[k] - sizes[k] : ends[k]], int(sizes[k]))[0] ^ np.uint64(sizes[k]) for k in short], np.uint64)
         grams, own = np.concatenate((grams, whole)), np.concatenate((own, short))
-    order = np.lexsort((grams, own))
-    grams, own = grams[order], own[order]
-    first = np.concatenate(([True], (grams[1:] != grams[:-1]) | (own[1:] != own[:-1]))) if len(grams) else np.zeros(0, bool)
-    return grams[first], np.bincount(own[first], minlength=len(docs))
+        order = np.argsort(own, kind="stable")
+        grams, own = grams[order], own[order]
+    counts = np.bincount(own, minlength=len(docs)) if len(own) else np.zeros(len(docs), np.int64)
+    sets, end = [grams[:0]], 0
+    for k, m in enumerate(counts.tolist()):
+        if m:
+            s = np.sort(grams[end : end + m])
+            end += m
+            s = s[np.concatenate(([True], s[1:] != s[:-1]))]
+            counts[k] = len(s)
+            sets.append(s)
+    return np.concatenate(sets), counts
 
 
 def overlap_needed(a: int, b: int, percent: int) -> int:
@@ -102,9 +110,9 @@ def _key_bits(n_bytes: int) -> int:
     return min(60, max(24, n_bytes.bit_length() + 4))
 
 
-def frequent_shingles(docs: DataFrame, n: int, most_docs: int, shards: int, bits: int, files: SharedFiles, held_most: int = 6_000_000) -> dict[int, int]:
-    """Write the shingles of more than ``most_docs`` documents as sorted arrays, a file per shard; return the
-    histogram of set sizes up to LIGHT_MOST."""
+def document_counts(docs: DataFrame, n: int, most_docs: int, shards: int, bits: int, files: SharedFiles, held_most: int = 6_000_000) -> dict[int, int]:
+    """Write the shingles of two documents or more as sorted arrays, a file per shard, marking those of more than
+    ``most_docs``; return the histogram of set sizes up to LIGHT_MOST."""
     shift = np.uint64(64 - bits)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -112,7 +120,7 @@ def frequent_shingles(docs: DataFrame, n: int, most_docs: int, shards: int, bits
         sizes_seen = np.zeros(4 * LIGHT_MOST, np.int64)
 
         def flush():
-            key, times = summed(np.concatenate(held), np.ones(size, np.int64))
+            key, times = np.unique(np.concatenate(held), return_counts=True)
             edges = shard_bounds(key << shift, shards)
             for s in np.flatnonzero(np.diff(edges)).tolist():
                 part = slice(edges[s], edges[s + 1])
@@ -147,7 +155,7 @@ def frequent_shingles(docs: DataFrame, n: int, most_docs: int, shards: int, bits
         while parts:
             s, own = parts.popitem()
             key, times = summed(*(np.concatenate(x) for x in zip(*own, strict=True)))
-            files.write(f"hot-{s}", {"key": key[times > most_docs]})
+            files.write(f"df-{s}", {"key": key[times > 1], "hot": (times[times > 1] > most_docs).astype(np.uint8)})
         yield pa.RecordBatch.from_arrays([pa.array(range(len(sizes)), pa.int32()), pa.array(sizes)], ["n", "sets"])
 
     rows = docs.select("text").mapInArrow(count, "shard int, keys binary, times binary")
@@ -155,16 +163,18 @@ def frequent_shingles(docs: DataFrame, n: int, most_docs: int, shards: int, bits
     return {r.n: r.sets for r in out.collect() if 0 < r.n < 4 * LIGHT_MOST - 1}  # a fixed number of rows
 
 
-def _is_hot(grams: np.ndarray, files: SharedFiles, shards: int, bits: int) -> np.ndarray:
+def _classes(grams: np.ndarray, files: SharedFiles, shards: int, bits: int) -> np.ndarray:
+    """0 for shingles of one document, 1 for those of a few, 2 for frequent ones."""
     key = grams >> np.uint64(64 - bits)
-    order = np.argsort(key, kind="stable")
+    order = np.argsort(key)
     s = key[order]
-    edges, out = shard_bounds(s << np.uint64(64 - bits), shards), np.zeros(len(grams), bool)
+    edges, out = shard_bounds(s << np.uint64(64 - bits), shards), np.zeros(len(grams), np.uint8)
     for k in np.flatnonzero(np.diff(edges)).tolist():
-        table = files.read(f"hot-{k}").get("key", ())
-        if len(table):
+        table = files.read(f"df-{k}")
+        if len(table.get("key", ())):
             mine = s[edges[k] : edges[k + 1]]
-            out[order[edges[k] : edges[k + 1]]] = table[np.minimum(np.searchsorted(table, mine), len(table) - 1)] == mine
+            at = np.minimum(np.searchsorted(table["key"], mine), len(table["key"]) - 1)
+            out[order[edges[k] : edges[k + 1]]] = np.where(table["key"][at] == mine, 1 + table["hot"][at], 0)
     return out
 
 
@@ -210,22 +220,22 @@ def signatures(docs: DataFrame, n: int, percent: int, boundary: int, shards: int
             ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
             for a, b in slices([len(t or "") for t in texts]):
                 grams, sizes = shingle_sets(texts[a:b], n, hashes)
-                hot = _is_hot(grams, files, shards, bits)
+                classes = _classes(grams, files, shards, bits)
                 out, end = [], 0
                 for id_, m in zip(ids[a:b], sizes.tolist(), strict=True):
-                    s, warm = grams[end : end + m], hot[end : end + m]
+                    s, of = grams[end : end + m], classes[end : end + m]
                     end += m
                     fp = _fingerprint(s)
-                    rare = int(m - warm.sum())
+                    own, rare = int((of == 0).sum()), int((of < 2).sum())
                     tail = subsets = None
                     if m and m * 100 >= percent * (boundary + 1):
                         p = prefix_length(m, percent)
-                        cold = s[~warm][:p]
-                        if fp not in seen and len(cold):
-                            held.append((cold, (fp[0], m, rare)))
-                            size += len(cold)
-                        if p > len(cold):
-                            tail = s[warm][: p - len(cold)].view(np.int64)
+                        few = s[of == 1][: max(0, p - own)]
+                        if fp not in seen and len(few):
+                            held.append((few, (fp[0], m, rare, own)))
+                            size += len(few)
+                        if p > rare:
+                            tail = s[of == 2][: p - rare].view(np.int64)
                     if 0 < m <= boundary:
                         subsets = subset_keys(s, boundary, percent).view(np.int64)
                     seen.add(fp)
@@ -244,36 +254,35 @@ def signatures(docs: DataFrame, n: int, percent: int, boundary: int, shards: int
 
 
 def short_lists(packed: DataFrame, shards: int, percent: int) -> DataFrame:
-    """(token, fp1, n, rare, pivot) of the members of inverted lists with two sets or more; pivot: the fp1 of the
-    member with the fewest rare shingles."""
+    """(token, fp1, n, own, pivot) of the members of inverted lists with two sets or more; own: shingles that no other
+    document has; pivot: the fp1 of the member with the fewest rare shingles if both can reach the threshold, else its own."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[int, list] = {}
         for batch in batches:
             for s, keys, entries in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 m = int.from_bytes(entries[:4], "little")
-                sets = np.frombuffer(entries, np.int64, 3 * m, 4).reshape(3, m)
-                at = _wide(entries[4 + 24 * m :]).astype(np.int64)
+                sets = np.frombuffer(entries, np.int64, 4 * m, 4).reshape(4, m)
+                at = _wide(entries[4 + 32 * m :]).astype(np.int64)
                 held.setdefault(s, []).append((unpack_sorted(keys), sets[:, at]))
         while held:
             _, parts = held.popitem()
             key = np.concatenate([p[0] for p in parts])
-            fp, size, rare = np.concatenate([p[1] for p in parts], axis=1)
-            u, back, times = np.unique(key, return_inverse=True, return_counts=True)
-            keep = times[back] > 1
-            key, fp, size, rare = key[keep], fp[keep], size[keep], rare[keep]
-            order = np.lexsort((fp, rare, key))
-            key, fp, size, rare = key[order], fp[order], size[order], rare[order]
-            same = np.concatenate(([True], (key[1:] != key[:-1]) | (fp[1:] != fp[:-1]))) if len(key) else np.zeros(0, bool)
-            key, fp, size, rare = key[same], fp[same], size[same], rare[same]
-            first = np.concatenate(([True], key[1:] != key[:-1])) if len(key) else np.zeros(0, bool)
+            entry = np.concatenate([p[1] for p in parts], axis=1)
+            order = np.lexsort((entry[0], entry[2], key))
+            key, entry = key[order], entry[:, order]
+            new = np.concatenate(([True], (key[1:] != key[:-1]) | (entry[0, 1:] != entry[0, :-1]))) if len(key) else np.zeros(0, bool)
+            key, entry = key[new], entry[:, new]
+            first = np.concatenate(([True], key[1:] != key[:-1])) if len(key) else new
             group = np.cumsum(first) - 1
-            pivot = fp[np.flatnonzero(first)][group] if len(key) else fp
+            pivot = entry[:, first][:, group]
             many = np.bincount(group)[group] > 1 if len(key) else first
-            cols = [key.view(np.int64), fp, size, rare, pivot]
-            yield pa.RecordBatch.from_arrays([pa.array(c[many], pa.int64()) for c in cols], ["token", "fp1", "n", "rare", "pivot"])
+            _, size, _, own = entry
+            fits = (np.minimum(size - own, pivot[1] - pivot[3]) * (100 + percent) >= percent * (size + pivot[1])) & (entry[0] != pivot[0])
+            cols = [key.view(np.int64), entry[0], size, own, np.where(fits, pivot[0], entry[0])]
+            yield pa.RecordBatch.from_arrays([pa.array(c[many], pa.int64()) for c in cols], ["token", "fp1", "n", "own", "pivot"])
 
-    return packed.repartition(shards, "shard").mapInArrow(run, "token long, fp1 long, n long, rare long, pivot long")
+    return packed.repartition(shards, "shard").mapInArrow(run, "token long, fp1 long, n long, own long, pivot long")
 
 
 def node_sets(docs: DataFrame, nodes: DataFrame, n: int) -> DataFrame:
@@ -351,10 +360,6 @@ def _ordered(pairs: DataFrame) -> DataFrame:
     return pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct()
 
 
-def _sizes_fit(percent: int, x: str = "n", y: str = "n2"):
-    return (F.col(x) * 100 >= F.col(y) * percent) & (F.col(y) * 100 >= F.col(x) * percent)
-
-
 def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80, most_docs: int = 32) -> DataFrame:
     """doc_id, n_shingles, component_id and links (counts of classes linked directly and checked) per row of docs.
 
@@ -367,7 +372,7 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80, most_docs
     n_bytes = text_bytes(docs)
     shards, bits = max(2, -(-n_bytes // 16_000_000)), _key_bits(n_bytes)
     files = SharedFiles(shared_dir(spark))
-    histogram = frequent_shingles(docs, n, most_docs, shards, bits, files)
+    histogram = document_counts(docs, n, most_docs, shards, bits, files)
     boundary = light_boundary(histogram, percent)
     told = cut(signatures(docs, n, percent, boundary, shards, bits, files))
     members = told.where("kind = 0").select("doc_id", "n", "fp1", "fp2", "rare", "hot", "subsets")
@@ -385,7 +390,7 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80, most_docs
     # Heavy sets: members of short lists, and of lists of frequent shingles.
     short = cut(short_lists(told.where("kind = 1").select("shard", "keys", "entries"), shards, percent))
     pivots = names.select(F.col("fp1").alias("pivot"), F.col("rep").alias("pivot_rep"))
-    short = cut(short.join(names, "fp1").join(pivots, "pivot").select("token", "rep", "n", "rare", "pivot_rep"))
+    short = cut(short.join(names, "fp1").join(pivots, "pivot").select("token", "rep", "n", "own", "pivot_rep"))
     hot = cut(reps.where("hot IS NOT NULL").select(F.explode("hot").alias("token"), "rep", F.col("n").cast("long").alias("n"), F.col("rare").cast("long").alias("rare")))
     sets = cut(node_sets(docs, short.select("rep").unionByName(hot.select("rep")), n))
 
@@ -417,11 +422,12 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80, most_docs
         else:
             other = apart.select("token", F.col("rep").alias("rep2"), F.col("n").alias("n2"), F.col("rare").alias("rare2"), F.col("label").alias("label2"))
             more = warm.join(other, "token").where(reach & (F.col("label") != F.col("label2"))).select(F.col("rep").alias("a"), F.col("rep2").alias("b"))
-            cool = labelled(short.select("token", "rep", "n"))
+            cool = labelled(short.select("token", "rep", "n", "own"))
             split = cut(cool.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("token"))
             cool = cut(cool.join(split, "token"))
-            right = cool.select("token", F.col("rep").alias("rep2"), F.col("n").alias("n2"), F.col("label").alias("label2"))
-            cross = cool.join(right, "token").where((F.col("rep") < F.col("rep2")) & (F.col("label") != F.col("label2")) & _sizes_fit(percent))
+            right = cool.select("token", F.col("rep").alias("rep2"), F.col("n").alias("n2"), F.col("own").alias("own2"), F.col("label").alias("label2"))
+            shared = F.least(F.col("n") - F.col("own"), F.col("n2") - F.col("own2")) * (100 + percent) >= (F.col("n") + F.col("n2")) * percent
+            cross = cool.join(right, "token").where((F.col("rep") < F.col("rep2")) & (F.col("label") != F.col("label2")) & shared)
             more = more.unionByName(cross.select(F.col("rep").alias("a"), F.col("rep2").alias("b")))
         fresh = cut(_ordered(more).join(tested, ["a", "b"], "left_anti"))
         links = cut(links.unionByName(verified(fresh, sets, percent)))
