@@ -3,12 +3,17 @@
 from __future__ import annotations
 
 import atexit
+import contextlib
+import ctypes
+import gc
 import shutil
 import tempfile
+import time
 import uuid
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -40,11 +45,21 @@ def shared_dir(spark: SparkSession) -> str:
     return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Write a frame to the shared folder and read it back: later reads survive lost executors."""
+def cut(df: DataFrame, free: bool = False) -> DataFrame:
+    """Write a frame to the shared folder and read it back: later reads survive lost executors.
+
+    ``free``: also let the shuffle files that it needed go now. Spark deletes them when the driver's
+    garbage is collected, which an idle driver may put off for long.
+    """
     spark = df.sparkSession
     path = shared_dir(spark)
     df.write.parquet(path)
+    if free:
+        for _ in range(2):
+            gc.collect()
+            with contextlib.suppress(AttributeError):
+                spark.sparkContext._jvm.System.gc()
+            time.sleep(0.5)
     return spark.read.schema(df.schema).parquet(path)
 
 
@@ -117,8 +132,18 @@ def slices(lengths, most: int = 4_000_000):
         yield begin, len(lengths)
 
 
-def arrow_rows(schema: pa.Schema, rows: dict):
-    return pa.RecordBatch.from_pydict(rows, schema=schema)
+def byte_slices(column: pa.Array, most: int):
+    """(from, to, texts as bytes) over a text column, a slice at a time; nulls are empty."""
+    raw = column.cast(pa.binary())
+    for a, b in slices(pc.fill_null(pc.binary_length(raw), 0).to_pylist(), most):
+        yield a, b, [x or b"" for x in raw.slice(a, b - a).to_pylist()]
+
+
+def give_back() -> None:
+    """Return freed memory of this worker to the system; workers outlive their tasks."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
 
 
 def pack_sorted(a: np.ndarray) -> bytes:

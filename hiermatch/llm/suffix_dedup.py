@@ -21,7 +21,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, mix, pack_sorted, shard_bounds, slices, text_bytes, unpack_sorted
+from .common import byte_slices, cut, give_back, mix, pack_sorted, shard_bounds, text_bytes, unpack_sorted
+from .language_model import _narrow, _wide
 
 _RNG = np.random.default_rng(17)
 #: A random odd number for each byte, and the odd base of the rolling fingerprint with its inverse mod 2**64.
@@ -51,6 +52,10 @@ class Prints:
     def at(self, start: np.ndarray, size: int) -> np.ndarray:
         return mix((self.sums[start + size] - self.sums[start]) * self.back[start])
 
+    def anchor(self, start: np.ndarray, size: int) -> np.ndarray:
+        """Keys of anchors: mixed once more, for the least of many hashes are no longer evenly spread."""
+        return mix(self.at(start, size) ^ np.uint64(0x5851F42D4C957F2D))
+
     def all(self, size: int) -> np.ndarray:
         return mix((self.sums[size:] - self.sums[:-size]) * self.back[: len(self.sums) - size])
 
@@ -138,11 +143,7 @@ def _emit(rows, names, kinds):
         yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(r, kinds, strict=True)], names)
 
 
-def _raws(texts):
-    return [(t or "").encode("utf-8", "surrogatepass") for t in texts]
-
-
-def index_anchors(docs: DataFrame, length: int, shards: int, most: int = 3_000_000) -> DataFrame:
+def index_anchors(docs: DataFrame, length: int, shards: int, most: int = 1_500_000) -> DataFrame:
     """Packed anchors of each task's texts (content, text), one row per shard."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -157,13 +158,13 @@ def index_anchors(docs: DataFrame, length: int, shards: int, most: int = 3_000_0
             )
 
         for batch in batches:
-            ids, raws = batch.column(0).to_pylist(), _raws(batch.column(1).to_pylist())
-            for a, b in slices(list(map(len, raws))):
+            ids = batch.column(0).to_pylist()
+            for a, b, raws in byte_slices(batch.column(1), 500_000):
                 pick = list({ids[k]: k for k in range(b - 1, a - 1, -1)}.values())  # equal texts once
-                _, at, prints, offset = anchors([raws[k] for k in pick], length)
+                _, at, prints, offset = anchors([raws[k - a] for k in pick], length)
                 at = np.unique(at)
                 doc = np.searchsorted(offset, at, side="right") - 1
-                key = prints.at(at, length // 2)
+                key = prints.anchor(at, length // 2)
                 order = np.lexsort((key, doc))
                 key, doc = key[order], doc[order]
                 first = np.flatnonzero(np.concatenate(([True], (key[1:] != key[:-1]) | (doc[1:] != doc[:-1])))) if len(key) else np.zeros(0, np.int64)
@@ -174,14 +175,17 @@ def index_anchors(docs: DataFrame, length: int, shards: int, most: int = 3_000_0
                 if size >= most:
                     yield from flush()
                     held, contents, size = [], [], 0
+                    give_back()
         if held:
             yield from flush()
+        held = []
+        give_back()
 
     return docs.select("content", "text").mapInArrow(run, "shard int, keys binary, owners binary, doc binary, often binary")
 
 
 def repeated_anchors(rows: DataFrame, shards: int) -> DataFrame:
-    """(content, keys) of anchors that two different texts have, or one has twice."""
+    """(content, keys) of anchors that two different texts have, or one has twice; one row per content."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[int, list] = {}
@@ -197,52 +201,96 @@ def repeated_anchors(rows: DataFrame, shards: int) -> DataFrame:
                 family.add(*_merged((key[:0], owner[:0], high[:0]), (key, owner, high)) if len(key) else (key, owner, high))
             level, least, greatest = family.whole()
             twice = level[least != greatest]
+            found: dict[int, list] = {}
             for key, owner, _ in parts:
                 hit = np.flatnonzero(twice[np.minimum(np.searchsorted(twice, key), len(twice) - 1)] == key) if len(twice) else np.zeros(0, np.int64)
                 if len(hit):
-                    order = hit[np.argsort(owner[hit], kind="stable")]
-                    own, first = np.unique(owner[order], return_index=True)
-                    lists = np.split(key[order].view(np.int64), first[1:])
-                    yield pa.RecordBatch.from_arrays([pa.array(own), pa.array(lists, pa.list_(pa.int64()))], ["content", "keys"])
-
-    return rows.repartition(shards, "shard").mapInArrow(run, "content long, keys array<long>")
-
-
-def index_windows(docs: DataFrame, length: int, shards: int, most: int = 3_000_000) -> DataFrame:
-    """Packed suffixes at the repeated anchors of (doc_id, content, text, keys), and rows of shard -1 for those repeated in the task itself."""
+                    deal = (mix(owner[hit].view(np.uint64)) % np.uint64(shards)).astype(np.int64)
+                    order = np.argsort(deal, kind="stable")
+                    edges = np.searchsorted(deal[order], np.arange(shards + 1))
+                    for k in np.flatnonzero(np.diff(edges)).tolist():
+                        mine = hit[order[edges[k] : edges[k + 1]]]
+                        found.setdefault(k, []).append((owner[mine], key[mine]))
+            rows = [(k, *(np.concatenate(x).tobytes() for x in zip(*got, strict=True))) for k, got in found.items()]
+            cols = list(zip(*rows, strict=True)) or [[], [], []]
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int32(), pa.binary(), pa.binary()), strict=True)], ["bucket", "owners", "keys"])
+            del parts, family, level, least, greatest, found, rows, cols
+            give_back()
+
+    def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: dict[int, list] = {}
+        for batch in batches:
+            for k, owners, keys in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                held.setdefault(k, []).append((np.frombuffer(owners, np.int64), np.frombuffer(keys, np.int64)))
+        while held:
+            _, parts = held.popitem()
+            owner, key = (np.concatenate(x) for x in zip(*parts, strict=True))
+            order = np.argsort(owner, kind="stable")
+            own, first = np.unique(owner[order], return_index=True)
+            lists = np.split(key[order], first[1:])
+            yield pa.RecordBatch.from_arrays([pa.array(own), pa.array(lists, pa.list_(pa.int64()))], ["content", "keys"])
+            del parts, owner, key, lists
+            give_back()
+
+    found = rows.repartition(shards, "shard").mapInArrow(run, "bucket int, owners binary, keys binary")
+    return found.repartition(shards, "bucket").mapInArrow(gather, "content long, keys array<long>")
+
+
+def _ranked(ids: np.ndarray, contents: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Rank of each (doc_id, content) among the distinct ones, and these in order."""
+    order = np.lexsort((contents, ids))
+    i, c = ids[order], contents[order]
+    new = np.concatenate(([True], (i[1:] != i[:-1]) | (c[1:] != c[:-1]))) if len(i) else np.zeros(0, bool)
+    rank = np.empty(len(i), np.int64)
+    rank[order] = np.cumsum(new) - 1
+    return rank, i[new], c[new]
+
+
+def _pack_places(places: np.ndarray, ids: np.ndarray, contents: np.ndarray, buckets: int) -> Iterator[tuple[int, bytes, bytes]]:
+    """(bucket, owners, starts) of sorted places (rank << 32 | start), documents being dealt to buckets by content."""
+    rank, start = places >> 32, places & 0xFFFFFFFF
+    own, first, many = np.unique(rank, return_index=True, return_counts=True)
+    deal = (mix(contents[own].view(np.uint64)) % np.uint64(buckets)).astype(np.int64)
+    step = np.diff(start, prepend=0)
+    step[first] = start[first]
+    by = np.argsort(deal, kind="stable")
+    for group in np.split(by, np.flatnonzero(np.diff(deal[by])) + 1) if len(by) else []:
+        take = np.concatenate([np.arange(first[g], first[g] + many[g]) for g in group])
+        owners = np.stack((ids[own[group]], contents[own[group]], many[group]))
+        yield int(deal[group[0]]), owners.tobytes(), _narrow(step[take])
+
+
+def index_windows(docs: DataFrame, length: int, shards: int, most: int = 1_500_000) -> DataFrame:
+    """Packed suffixes at the repeated anchors of (doc_id, content, text, keys) by shard, and, with empty keys, the
+    places of those repeated in the task itself."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, owners, size = [], [[], []], 0
 
         def flush():
             key, doc, start = (np.concatenate(x) for x in zip(*held, strict=True))
-            id_, content = (np.array(o, np.int64) for o in owners)
-            order = np.lexsort((start, content[doc], id_[doc], key))
-            key, doc, start = key[order], doc[order], start[order]
+            rank, id_, content = _ranked(*(np.array(o, np.int64) for o in owners))
+            place = (rank[doc] << 32) | start
+            order = np.argsort(place, kind="stable")
+            key, place = key[order], place[order]
+            order = np.argsort(key, kind="stable")
+            key, place = key[order], place[order]
             first = np.concatenate(([True], key[1:] != key[:-1])) if len(key) else np.zeros(0, bool)
-            rows = list(_shard_rows(shards, key[first], doc[first], start[first], owners=[id_, content]))
-            again = ~first
-            for d in np.unique(doc[again]).tolist():
-                at = np.sort(start[again & (doc == d)]) if again.sum() < 1000 else None
-                if at is not None:
-                    rows.append((-1, b"", np.array([id_[d], content[d]]).tobytes(), b"", pack_sorted(at.astype(np.uint64))))
-            if again.sum() >= 1000:
-                rows = [r for r in rows if r[0] >= 0]
-                by = np.lexsort((start[again], doc[again]))
-                d, s = doc[again][by], start[again][by]
-                own, at = np.unique(d, return_index=True)
-                for k, part in zip(own.tolist(), np.split(s, at[1:]), strict=True):
-                    rows.append((-1, b"", np.array([id_[k], content[k]]).tobytes(), b"", pack_sorted(part.astype(np.uint64))))
+            # Equal places are one suffix of a row that came twice.
+            again = np.unique(place[1:][~first[1:] & (place[1:] != place[:-1])]) if len(key) else place
+            rows = list(_shard_rows(shards, key[first], place[first] >> 32, place[first] & 0xFFFFFFFF, owners=[id_, content]))
+            rows += [(k, b"", own, b"", starts) for k, own, starts in _pack_places(again, id_, content, shards)]
             return _emit(rows, ["shard", "keys", "owners", "doc", "start"], [pa.int32(), *[pa.binary()] * 4])
 
         for batch in batches:
-            ids, contents, texts, keys = (c.to_pylist() for c in batch.columns)
-            raws = _raws(texts)
-            for a, b in slices(list(map(len, raws)), 1_000_000):
-                starts, at, prints, offset = anchors(raws[a:b], length)
+            ids, contents = (batch.column(k).to_pylist() for k in (0, 1))
+            keys = batch.column(3)
+            for a, b, raws in byte_slices(batch.column(2), 500_000):
+                starts, at, prints, offset = anchors(raws, length)
                 doc = np.searchsorted(offset, starts, side="right") - 1
-                own = np.sort(np.concatenate([mix(np.array(keys[a + k], np.int64).view(np.uint64) ^ np.uint64(k * 0x9E3779B97F4A7C15 % 2**64)) for k in range(b - a)] or [np.zeros(0, np.uint64)]))
-                mine = mix(prints.at(at, length // 2) ^ (doc.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)))
+                salt = np.arange(b - a, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+                own = np.sort(np.concatenate([mix(keys[a + k].values.to_numpy().view(np.uint64) ^ salt[k]) for k in range(b - a)] or [np.zeros(0, np.uint64)]))
+                mine = mix(prints.anchor(at, length // 2) ^ salt[doc])
                 hit = own[np.minimum(np.searchsorted(own, mine), len(own) - 1)] == mine if len(own) else np.zeros(len(mine), bool)
                 starts, doc = starts[hit], doc[hit]
                 held.append((prints.at(starts, length), doc + len(owners[0]), starts - offset[doc]))
@@ -252,62 +300,81 @@ def index_windows(docs: DataFrame, length: int, shards: int, most: int = 3_000_0
                 if size >= most:
                     yield from flush()
                     held, owners, size = [], [[], []], 0
+                    give_back()
         if held:
             yield from flush()
+        held = []
+        give_back()
 
     return docs.select("doc_id", "content", "text", "keys").mapInArrow(run, "shard int, keys binary, owners binary, doc binary, start binary")
 
 
 def later_windows(rows: DataFrame, shards: int) -> DataFrame:
-    """(doc_id, content, starts): suffixes that also start earlier, by document order."""
+    """(doc_id, content, starts): suffixes that also start earlier, by document order; one row per document."""
 
-    def told(ids, contents, starts):
-        return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(contents, pa.int64()), pa.array(starts, pa.binary())], ["doc_id", "content", "starts"])
+    def told(rows):
+        cols = list(zip(*rows, strict=True)) or [[], [], []]
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int32(), pa.binary(), pa.binary()), strict=True)], ["bucket", "owners", "starts"])
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[int, list] = {}
         for batch in batches:
             for s, keys, owners, doc, start in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                own = np.frombuffer(owners, np.int64).reshape(2, -1)
-                if s < 0:
-                    yield told(own[0], own[1], [start])
+                if keys:
+                    held.setdefault(s, []).append((unpack_sorted(keys), np.frombuffer(owners, np.int64).reshape(2, -1), _uncols(doc), _uncols(start)))
                 else:
-                    held.setdefault(s, []).append((unpack_sorted(keys), own, _uncols(doc), _uncols(start)))
+                    yield told([(s, owners, start)])
         while held:
             _, parts = held.popitem()
-            # Entries get their rank by (doc_id, content, start), so that the least owner is the first.
-            sizes = [len(p[0]) for p in parts]
-            id_, content = (np.concatenate([p[1][k][p[2]] for p in parts]) for k in (0, 1))
-            start = np.concatenate([p[3] for p in parts])
-            rank = np.empty(len(start), np.int64)
-            order = np.lexsort((start, content, id_))
-            step = np.concatenate(([False], (id_[order][1:] != id_[order][:-1]) | (content[order][1:] != content[order][:-1]) | (start[order][1:] != start[order][:-1])))
-            rank[order] = np.cumsum(step)
-            family, at = IndexFamily(), 0
-            for p, n in zip(parts, sizes, strict=True):
-                family.add(p[0], rank[at : at + n], rank[at : at + n])
-                at += n
+            # The least place (document in order, then start) owns a suffix; all others start later.
+            rank, id_, content = _ranked(*(np.concatenate([p[1][k] for p in parts]) for k in (0, 1)))
+            family, at, places = IndexFamily(), 0, []
+            for key, own, doc, start in parts:
+                place = (rank[at : at + own.shape[1]][doc] << 32) | start
+                at += own.shape[1]
+                places.append(place)
+                family.add(key, place, place)
             level, least, _ = family.whole()
-            key = np.concatenate([p[0] for p in parts])
-            late = np.flatnonzero(least[np.searchsorted(level, key)] != rank)
-            by = late[np.lexsort((start[late], content[late], id_[late]))]
-            if len(by):
-                new = np.flatnonzero(np.concatenate(([True], (id_[by][1:] != id_[by][:-1]) | (content[by][1:] != content[by][:-1]))))
-                yield told(id_[by][new], content[by][new], [pack_sorted(np.unique(x).astype(np.uint64)) for x in np.split(start[by], new[1:])])
-
-    return rows.repartition(shards, "shard").mapInArrow(run, "doc_id long, content long, starts binary")
-
-
-def _covered(size: int, lists: list[bytes], length: int) -> np.ndarray:
+            late = [place[least[np.searchsorted(level, p[0])] != place] for p, place in zip(parts, places, strict=True)]
+            packed = list(_pack_places(np.unique(np.concatenate(late)), id_, content, shards))
+            for k in range(0, len(packed), 64):
+                yield told(packed[k : k + 64])
+            del parts, family, level, least, places, late, packed
+            give_back()
+
+    def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: dict[int, list] = {}
+        for batch in batches:
+            for k, owners, starts in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                held.setdefault(k, []).append((np.frombuffer(owners, np.int64).reshape(3, -1), starts))
+        while held:
+            _, parts = held.popitem()
+            rank, id_, content = _ranked(*(np.concatenate([p[0][k] for p in parts]) for k in (0, 1)))
+            places, at = [], 0
+            for own, packed in parts:
+                step, many = _wide(packed).astype(np.int64), own[2]
+                ends = np.cumsum(step)
+                first = np.cumsum(many) - many
+                start = ends - np.repeat(ends[first] - step[first], many)
+                places.append((np.repeat(rank[at : at + len(many)], many) << 32) | start)
+                at += len(many)
+            places = np.unique(np.concatenate(places))
+            own, first = np.unique(places >> 32, return_index=True)
+            lists = [pack_sorted((x & 0xFFFFFFFF).astype(np.uint64)) for x in np.split(places, first[1:])]
+            yield pa.RecordBatch.from_arrays([pa.array(id_[own]), pa.array(content[own]), pa.array(lists, pa.binary())], ["doc_id", "content", "starts"])
+            del parts, places, lists
+            give_back()
+
+    found = rows.repartition(shards, "shard").mapInArrow(scan, "bucket int, owners binary, starts binary")
+    return found.repartition(shards, "bucket").mapInArrow(gather, "doc_id long, content long, starts binary")
+
+
+def _covered(size: int, starts: np.ndarray, length: int) -> np.ndarray:
+    """Bytes covered by strings of ``length`` at distinct starts."""
     change = np.zeros(size + 1, np.int32)
-    for raw in lists:
-        at = unpack_sorted(raw).astype(np.int64)
-        change[at] = 1
-    out = np.zeros(size + 1, np.int64)
-    starts = np.flatnonzero(change)
-    np.add.at(out, starts, 1)
-    np.add.at(out, np.minimum(starts + length, size), -1)
-    return np.cumsum(out)[:-1] > 0
+    change[starts] += 1
+    change[starts + length] -= 1
+    return np.cumsum(change)[:-1] > 0
 
 
 def suffix_dedup(docs: DataFrame, length: int = 100, with_text: bool = True) -> DataFrame:
@@ -330,26 +397,27 @@ def suffix_dedup(docs: DataFrame, length: int = 100, with_text: bool = True) ->
     small = cut(kept.select("doc_id", "id", "content", "content2", "n_bytes", F.sha2(F.encode("text", "UTF-8"), 256).alias("sha")))
     firsts = cut(small.groupBy("content", "content2").agg(F.min("id").alias("first_id")))
     repeats = repeated_anchors(index_anchors(long, length, shards), shards)
-    repeats = repeats.groupBy(F.col("content").alias("c")).agg(F.flatten(F.collect_list("keys")).alias("keys"))
+    repeats = repeats.withColumnRenamed("content", "c")
     marked = firsts.join(repeats, F.col("content") == F.col("c")).select("first_id", "c", "content2", "keys")
     marked = marked.withColumnRenamed("content2", "c2")
     held = long.select("id", "content", "content2", "text").join(
         marked, (F.col("id") == F.col("first_id")) & (F.col("content") == F.col("c")) & (F.col("content2") == F.col("c2"))
     )
     held = held.dropDuplicates(["id", "content", "content2"])
-    held = cut(held.select(F.col("id").alias("doc_id"), "content", "text", "keys"))
+    held = cut(held.select(F.col("id").alias("doc_id"), "content", "text", "keys"), free=True)
     late = later_windows(index_windows(held, length, shards), shards)
-    late = late.groupBy(F.col("doc_id").alias("i"), F.col("content").alias("c")).agg(F.collect_list("starts").alias("starts"))
+    late = late.select(F.col("doc_id").alias("i"), F.col("content").alias("c"), "starts")
     joined = held.select("doc_id", "content", "text").join(late, (F.col("doc_id") == F.col("i")) & (F.col("content") == F.col("c")))
 
     def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids, contents, texts, starts = (c.to_pylist() for c in batch.columns)
+            ids, contents, starts = batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(3)
             out = []
-            for raw, lists in zip(_raws(texts), starts, strict=True):
-                gone = _covered(len(raw), lists, length)
-                left = np.frombuffer(raw, np.uint8)[~gone].tobytes()
-                out.append((int(gone.sum()), int((np.diff(gone.astype(np.int8), prepend=0) == 1).sum()), hashlib.sha256(left).hexdigest(), left if with_text else None))
+            for a, _, raws in byte_slices(batch.column(2), 500_000):
+                for k, raw in enumerate(raws):
+                    gone = _covered(len(raw), unpack_sorted(starts[a + k].as_py()).astype(np.int64), length)
+                    left = np.frombuffer(raw, np.uint8)[~gone].tobytes()
+                    out.append((int(gone.sum()), int((np.diff(gone.astype(np.int8), prepend=0) == 1).sum()), hashlib.sha256(left).hexdigest(), left if with_text else None))
             cols = list(zip(*out, strict=True)) or [[]] * 4
             yield pa.RecordBatch.from_arrays(
                 [pa.array(ids, pa.int64()), pa.array(contents, pa.int64()), *(pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.string(), pa.binary()), strict=True))],
