@@ -7,8 +7,10 @@ import contextlib
 import ctypes
 import gc
 import shutil
+import sys
 import tempfile
 import time
+import types
 import uuid
 
 import numpy as np
@@ -78,12 +80,19 @@ def lower_words_of(text: str | None) -> list[bytes]:
     return text.encode("utf-8", "surrogatepass").lower().split() if text else []
 
 
+def worker_cache() -> dict:
+    """What a worker process keeps from task to task; operators that keep nothing clear it."""
+    home = sys.modules.setdefault("_hiermatch_worker", types.ModuleType("_hiermatch_worker"))
+    return home.__dict__.setdefault("cache", {})
+
+
 class Hashes(dict):
     """word -> 64-bit hash, remembered up to a bound so that memory does not follow the vocabulary."""
 
     def __init__(self, bound: int = 400_000):
         super().__init__()
         self.bound = bound
+        worker_cache().clear()
 
     def __missing__(self, word: bytes) -> int:
         value = xxhash.xxh3_64_intdigest(word)

@@ -8,61 +8,101 @@ Map-only: pieces never leave the task that tokenised them.
 
 from __future__ import annotations
 
+import gc
 import os
+import re
+import unicodedata
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
-from .common import slices
+from .common import byte_slices, worker_cache
 
 
-class WordIds:
-    """Token ids of white-space separated words, remembered for up to ``bound`` words.
+#: The pattern by which the public word-level tokenizer splits, characters that only the tokenizer itself
+#: treats (controls, spaces beyond ASCII, letters beyond Latin, marks of special tokens), and its byte alphabet.
+_PATTERN = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^\s\p{L}\p{N}]+")
+_RARE = re.compile(r"[\x00-\x20\x7f-\xa0\xad\u0130\u0250-\U0010ffff]|<\|")
+_PRINTED = [*range(33, 127), *range(161, 173), *range(174, 256)]
+_BYTES = {b: 256 + k for k, b in enumerate(b for b in range(256) if b not in _PRINTED)}
+
+
+class WordIds(dict):
+    """Token ids of white-space separated words, remembered for up to ``bound`` words: word -> place in the tables.
 
     The tokenizer never joins across ASCII white space, so a text's ids are those of its words.
     """
 
-    def __init__(self, tokenizer, end_id: int, bound: int = 300_000):
+    def __init__(self, tokenizer, end_id: int, bound: int = 1_000_000):
+        super().__init__()
         self.tokenizer, self.end_id, self.bound = tokenizer, end_id, bound
-        self.clear()
+        self.pieces: dict[str, tuple[int, ...]] = {}
+        self.plain = self._is_known_kind()
+        self.forget()
 
-    def clear(self) -> None:
-        self.at: dict[bytes, int] = {}
-        self.flat, self.sizes = [np.array([self.end_id], np.uint32)], [np.array([1])]
-        self.count = 1
-        self._tables()
-
-    def _tables(self) -> None:
-        self.flat, self.sizes = [np.concatenate(self.flat)], [np.concatenate(self.sizes)]
-        self.starts = np.concatenate(([0], np.cumsum(self.sizes[0])[:-1]))
-
-    def learn(self, words: set[bytes]) -> None:
-        fresh = [w for w in words if w not in self.at]
-        if not fresh:
-            return
-        if len(self.at) + len(fresh) > self.bound and self.at:
-            self.clear()
-            fresh = list(words)
-        told = self.tokenizer.encode_batch_fast([w.decode("utf-8", "surrogatepass") for w in fresh], add_special_tokens=False)
-        ids = [t.ids for t in told]
-        self.at.update(zip(fresh, range(self.count, self.count + len(fresh)), strict=True))
-        self.count += len(fresh)
-        self.sizes.append(np.fromiter(map(len, ids), np.int64, len(ids)))
-        self.flat.append(np.array([x for t in ids for x in t], np.uint32))
-        self._tables()
+    def forget(self) -> None:
+        self.clear()
+        self.pieces.clear()
+        self.flat, self.sizes, self.starts = array("I", [self.end_id]), array("i", [1]), array("i", [0])
+
+    def __missing__(self, word: bytes) -> int:
+        text = word.decode("utf-8", "surrogatepass")
+        ids = self._pieces_of(text)
+        if ids is None:
+            ids = self.tokenizer.encode(text, add_special_tokens=False).ids
+        self.starts.append(len(self.flat))
+        self.flat.extend(ids)
+        self.sizes.append(len(ids))
+        place = self[word] = len(self.sizes) - 1
+        return place
+
+    def _is_known_kind(self) -> bool:
+        """Whether the tokenizer lower-cases, splits by the pattern below and maps bytes: then pieces of words are looked
+        up without its normaliser. A few words tell."""
+        probe = ["Don't", "ab12,c.", "Ééa-ß!!", "it's'd", "%%%x", "²a½"]
+        self.plain = True
+        try:
+            return all(self._pieces_of(w) == self.tokenizer.encode(w, add_special_tokens=False).ids for w in probe)
+        except (AttributeError, TypeError):
+            return False
+
+    def _pieces_of(self, word: str) -> list[int] | None:
+        """Ids of a word of Latin letters, digits and marks by its pieces; None if it needs the whole tokenizer."""
+        if not self.plain or _RARE.search(word):
+            return None
+        if not word.isascii():
+            word = unicodedata.normalize("NFC", word)
+        out: list[int] = []
+        for piece in _PATTERN.findall(word.lower()):
+            ids = self.pieces.get(piece)
+            if ids is None:
+                seen = piece if piece.isascii() else piece.encode().decode("latin-1").translate(_BYTES)
+                ids = self.pieces[piece] = tuple([t.id for t in self.tokenizer.model.tokenize(seen)])
+            out += ids
+        return out
 
     def encode(self, docs: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray]:
         """(all ids with the end id after each document, bounds of the documents)."""
-        self.learn({w for d in docs for w in d})
-        at = self.at
-        word = np.fromiter((i for d in docs for i in (*map(at.__getitem__, d), 0)), np.int64, sum(map(len, docs)) + len(docs))
-        sizes = self.sizes[0][word]
-        ends = np.cumsum(sizes)
-        ids = self.flat[0][np.repeat(self.starts[word] - (ends - sizes), sizes) + np.arange(ends[-1] if len(ends) else 0)]
+        if len(self) > self.bound:
+            self.forget()
+        places: list[int] = []
+        for d in docs:
+            places += map(self.__getitem__, d)
+            places.append(0)
+        word = np.array(places, np.int32)
+        sizes = np.frombuffer(self.sizes, np.int32)[word]
+        ends = np.cumsum(sizes, dtype=np.int32)
+        shift = np.frombuffer(self.starts, np.int32)[word] - (ends - sizes)
+        at = np.repeat(shift, sizes)
+        at += np.arange(len(at), dtype=np.int32)
+        ids = np.frombuffer(self.flat, np.uint32)[at]
+        ends = ends.astype(np.int64)
         per_doc = np.cumsum([len(d) + 1 for d in docs])
         return ids, np.concatenate(([0], ends[per_doc - 1])) if len(docs) else np.zeros(1, np.int64)
 
@@ -91,13 +131,18 @@ def pack_documents(docs: DataFrame, tokenizer_json: str, end_id: int = 1, capaci
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        table = WordIds(Tokenizer.from_str(tokenizer_json), end_id)
+        gc.disable()  # the tables hold millions of objects, none in a cycle
+        kept = worker_cache()
+        key = ("words", zlib.crc32(tokenizer_json.encode()), end_id)
+        if key not in kept:
+            kept.clear()
+            kept[key] = WordIds(Tokenizer.from_str(tokenizer_json), end_id)
+        table = kept[key]
         sequence = TaskContext.get().partitionId() << 40
         for batch in batches:
-            doc_ids, texts = batch.column(0).to_pylist(), [t or "" for t in batch.column(1).to_pylist()]
-            for a, b in slices(list(map(len, texts))):
-                ids, bounds = table.encode([t.encode("utf-8", "surrogatepass").split() for t in texts[a:b]])
-                raw = ids.astype("<u4").tobytes()
+            for a, b, texts in byte_slices(batch.column(1), 4_000_000):
+                ids, bounds = table.encode([t.split() for t in texts])
+                raw = memoryview(ids.astype("<u4").tobytes())
                 own, sizes = np.diff(bounds).tolist(), []
                 for n in own:
                     sizes.append(binary_pieces(n, capacity))
@@ -108,13 +153,15 @@ def pack_documents(docs: DataFrame, tokenizer_json: str, end_id: int = 1, capaci
                 at = np.cumsum(pieces) - pieces
                 crcs = [zlib.crc32(raw[4 * x : 4 * (x + n)]) for x, n in zip(at.tolist(), pieces.tolist(), strict=True)]
                 offsets = pa.array(np.append(at, at[-1] + pieces[-1]), pa.int32())
-                lists = pa.ListArray.from_arrays(offsets, pa.array(ids.astype(np.int32))) if with_ids else pa.nulls(len(pieces), pa.list_(pa.int32()))
+                lists = pa.ListArray.from_arrays(offsets, pa.array(ids.view(np.int32))) if with_ids else pa.nulls(len(pieces), pa.list_(pa.int32()))
                 cols = [
-                    pa.array(doc_ids[a:b], pa.int64()).take(pa.array(of)), at - bounds[of], pieces, crcs, np.diff(bounds)[of],
+                    batch.column(0).slice(a, b - a).cast(pa.int64()).take(pa.array(of)), at - bounds[of], pieces, crcs, np.diff(bounds)[of],
                     np.arange(sequence, sequence + len(pieces)), np.zeros(len(pieces), np.int64), np.log2(pieces).astype(np.int32), lists,
                 ]
                 sequence += len(pieces)
                 yield pa.RecordBatch.from_arrays([c if isinstance(c, pa.Array) else pa.array(c, f.type) for c, f in zip(cols, schema, strict=True)], schema=schema)
+        gc.enable()
+        gc.collect()
 
     return docs.select("doc_id", "text").mapInArrow(
         run,

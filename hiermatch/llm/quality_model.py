@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices
+from .common import slices, worker_cache
 
 _PIECES = re.compile(r"[^\W\d_]+|\d+|[^\w\s]+|_+")
 
@@ -49,6 +49,7 @@ class Tokens:
 
     def __init__(self, spec: VectorSpec, bound: int = 300_000):
         self.spec, self.bound, self.seen = spec, bound, {}
+        worker_cache().clear()
 
     def of(self, word: bytes) -> list[int]:
         out = []
