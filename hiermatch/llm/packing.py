@@ -52,10 +52,15 @@ class WordIds(dict):
         self.flat, self.sizes, self.starts = array("I", [self.end_id]), array("i", [1]), array("i", [0])
 
     def __missing__(self, word: bytes) -> int:
-        text = word.decode("utf-8", "surrogatepass")
-        ids = self._pieces_of(text)
-        if ids is None:
-            ids = self.tokenizer.encode(text, add_special_tokens=False).ids
+        if self.plain and word.isalpha():  # ASCII letters alone are one piece
+            ids = self._piece(word.decode().lower())
+        elif self.plain and word[:-1].isalpha() and word[-1:] in (b".", b","):
+            ids = self._piece(word[:-1].decode().lower()) + self._piece(word[-1:].decode())
+        else:
+            text = word.decode("utf-8", "surrogatepass")
+            ids = self._pieces_of(text)
+            if ids is None:
+                ids = self.tokenizer.encode(text, add_special_tokens=False).ids
         self.starts.append(len(self.flat))
         self.flat.extend(ids)
         self.sizes.append(len(ids))
@@ -80,13 +85,16 @@ class WordIds(dict):
             word = unicodedata.normalize("NFC", word)
         out: list[int] = []
         for piece in _PATTERN.findall(word.lower()):
-            ids = self.pieces.get(piece)
-            if ids is None:
-                seen = piece if piece.isascii() else piece.encode().decode("latin-1").translate(_BYTES)
-                ids = self.pieces[piece] = tuple([t.id for t in self.tokenizer.model.tokenize(seen)])
-            out += ids
+            out += self._piece(piece)
         return out
 
+    def _piece(self, piece: str) -> tuple[int, ...]:
+        ids = self.pieces.get(piece)
+        if ids is None:
+            seen = piece if piece.isascii() else piece.encode().decode("latin-1").translate(_BYTES)
+            ids = self.pieces[piece] = tuple([t.id for t in self.tokenizer.model.tokenize(seen)])
+        return ids
+
     def encode(self, docs: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray]:
         """(all ids with the end id after each document, bounds of the documents)."""
         if len(self) > self.bound:
