@@ -89,7 +89,7 @@ def worker_cache() -> dict:
 class Hashes(dict):
     """word -> 64-bit hash, remembered up to a bound so that memory does not follow the vocabulary."""
 
-    def __init__(self, bound: int = 400_000):
+    def __init__(self, bound: int = 250_000):
         super().__init__()
         self.bound = bound
         worker_cache().clear()

@@ -27,15 +27,15 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Hashes, cut, lower_words_of, mix, ngram_hashes, pack_sorted, shard_bounds, shared_dir, slices, text_bytes, unpack_sorted
+from .common import Hashes, byte_slices, cut, give_back, mix, ngram_hashes, pack_sorted, shard_bounds, shared_dir, text_bytes, unpack_sorted
 from .language_model import SharedFiles, _narrow, _wide, summed
 
 LIGHT_MOST = 24
 
 
-def shingle_sets(texts: list[str | None], n: int, hashes: Hashes) -> tuple[np.ndarray, np.ndarray]:
+def shingle_sets(texts: list[bytes], n: int, hashes: Hashes) -> tuple[np.ndarray, np.ndarray]:
     """(shingle hashes of all texts, sorted and distinct within each, set sizes)."""
-    docs = [lower_words_of(t) for t in texts]
+    docs = [t.lower().split() for t in texts]
     sizes = np.array([len(d) for d in docs], np.int64)
     h = hashes.array([w for d in docs for w in d])
     ends = np.cumsum(sizes)
@@ -110,7 +110,7 @@ def _key_bits(n_bytes: int) -> int:
     return min(60, max(24, n_bytes.bit_length() + 4))
 
 
-def document_counts(docs: DataFrame, n: int, most_docs: int, shards: int, bits: int, files: SharedFiles, held_most: int = 6_000_000) -> dict[int, int]:
+def document_counts(docs: DataFrame, n: int, most_docs: int, shards: int, bits: int, files: SharedFiles, held_most: int = 2_000_000) -> dict[int, int]:
     """Write the shingles of two documents or more as sorted arrays, a file per shard, marking those of more than
     ``most_docs``; return the histogram of set sizes up to LIGHT_MOST."""
     shift = np.uint64(64 - bits)
@@ -130,9 +130,8 @@ def document_counts(docs: DataFrame, n: int, most_docs: int, shards: int, bits:
             return pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([a], pa.binary()), pa.array([b], pa.binary())], ["shard", "keys", "times"])
 
         for batch in batches:
-            texts = batch.column(0).to_pylist()
-            for a, b in slices([len(t or "") for t in texts]):
-                grams, sizes = shingle_sets(texts[a:b], n, hashes)
+            for _, _, texts in byte_slices(batch.column(0), 1_500_000):
+                grams, sizes = shingle_sets(texts, n, hashes)
                 sizes_seen += np.bincount(np.minimum(sizes, len(sizes_seen) - 1), minlength=len(sizes_seen))
                 held.append(grams >> shift)
                 size += len(grams)
@@ -142,6 +141,9 @@ def document_counts(docs: DataFrame, n: int, most_docs: int, shards: int, bits:
         if held:
             yield from flush()
         yield told(-1, b"", sizes_seen.tobytes())
+        held = []
+        hashes.clear()
+        give_back()
 
     def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         parts: dict[int, list] = {}
@@ -156,6 +158,8 @@ def document_counts(docs: DataFrame, n: int, most_docs: int, shards: int, bits:
             s, own = parts.popitem()
             key, times = summed(*(np.concatenate(x) for x in zip(*own, strict=True)))
             files.write(f"df-{s}", {"key": key[times > 1], "hot": (times[times > 1] > most_docs).astype(np.uint8)})
+            del own, key, times
+        give_back()
         yield pa.RecordBatch.from_arrays([pa.array(range(len(sizes)), pa.int32()), pa.array(sizes)], ["n", "sets"])
 
     rows = docs.select("text").mapInArrow(count, "shard int, keys binary, times binary")
@@ -186,7 +190,7 @@ def _fingerprint(s: np.ndarray) -> tuple[int, int]:
 SIGNATURES = "kind int, doc_id long, n int, fp1 long, fp2 long, rare int, hot array<long>, subsets array<long>, shard int, keys binary, entries binary"
 
 
-def signatures(docs: DataFrame, n: int, percent: int, boundary: int, shards: int, bits: int, files: SharedFiles, held_most: int = 2_000_000) -> DataFrame:
+def signatures(docs: DataFrame, n: int, percent: int, boundary: int, shards: int, bits: int, files: SharedFiles, held_most: int = 1_000_000) -> DataFrame:
     """Rows of kind 0, one per document (set size, fingerprint, frequent prefix shingles, subsets of light sets),
     and of kind 1, packed rare prefix shingles of a task's sets by shard."""
     names = [x.split()[0] for x in SIGNATURES.split(", ")]
@@ -217,9 +221,9 @@ def signatures(docs: DataFrame, n: int, percent: int, boundary: int, shards: int
                 yield rows(out[k : k + 16])
 
         for batch in batches:
-            ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for a, b in slices([len(t or "") for t in texts]):
-                grams, sizes = shingle_sets(texts[a:b], n, hashes)
+            ids = batch.column(0).to_pylist()
+            for a, b, texts in byte_slices(batch.column(1), 1_500_000):
+                grams, sizes = shingle_sets(texts, n, hashes)
                 classes = _classes(grams, files, shards, bits)
                 out, end = [], 0
                 for id_, m in zip(ids[a:b], sizes.tolist(), strict=True):
@@ -249,6 +253,9 @@ def signatures(docs: DataFrame, n: int, percent: int, boundary: int, shards: int
                     held, size = [], 0
         if held:
             yield from flush()
+        held = []
+        hashes.clear()
+        give_back()
 
     return docs.select("doc_id", "text").mapInArrow(run, SIGNATURES)
 
@@ -291,9 +298,9 @@ def node_sets(docs: DataFrame, nodes: DataFrame, n: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = Hashes()
         for batch in batches:
-            ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for a, b in slices([len(t or "") for t in texts]):
-                grams, sizes = shingle_sets(texts[a:b], n, hashes)
+            ids = batch.column(0).to_pylist()
+            for a, b, texts in byte_slices(batch.column(1), 1_500_000):
+                grams, sizes = shingle_sets(texts, n, hashes)
                 ends = np.cumsum(sizes)
                 raw = [grams[e - m : e].tobytes() for e, m in zip(ends, sizes, strict=True)]
                 yield pa.RecordBatch.from_arrays([pa.array(ids[a:b], pa.int64()), pa.array(raw, pa.binary())], ["node", "set"])
@@ -392,7 +399,7 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80, most_docs
     pivots = names.select(F.col("fp1").alias("pivot"), F.col("rep").alias("pivot_rep"))
     short = cut(short.join(names, "fp1").join(pivots, "pivot").select("token", "rep", "n", "own", "pivot_rep"))
     hot = cut(reps.where("hot IS NOT NULL").select(F.explode("hot").alias("token"), "rep", F.col("n").cast("long").alias("n"), F.col("rare").cast("long").alias("rare")))
-    sets = cut(node_sets(docs, short.select("rep").unionByName(hot.select("rep")), n))
+    sets = cut(node_sets(docs, short.select("rep").unionByName(hot.select("rep")), n), free=True)
 
     def central(rows: DataFrame) -> DataFrame:
         top = rows.groupBy("token").agg(F.min(F.struct("rare", "rep", "n")).alias("t"))

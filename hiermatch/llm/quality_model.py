@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices, worker_cache
+from .common import byte_slices, give_back, worker_cache
 
 _PIECES = re.compile(r"[^\W\d_]+|\d+|[^\w\s]+|_+")
 
@@ -47,7 +47,7 @@ class VectorSpec:
 class Tokens:
     """Words to bucket numbers of their letter, digit and punctuation runs and of their shape."""
 
-    def __init__(self, spec: VectorSpec, bound: int = 300_000):
+    def __init__(self, spec: VectorSpec, bound: int = 200_000):
         self.spec, self.bound, self.seen = spec, bound, {}
         worker_cache().clear()
 
@@ -79,9 +79,8 @@ class Tokens:
 
 
 def _docs(batch: pa.RecordBatch, column: int):
-    texts = [t or "" for t in batch.column(column).to_pylist()]
-    for a, b in slices(list(map(len, texts)), 1_500_000):
-        yield a, b, [t.encode("utf-8", "surrogatepass").split() for t in texts[a:b]]
+    for a, b, texts in byte_slices(batch.column(column), 1_500_000):
+        yield a, b, [t.split() for t in texts]
 
 
 def context_vectors(docs: DataFrame, spec: VectorSpec = VectorSpec()) -> np.ndarray:
@@ -250,5 +249,7 @@ def score_quality(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, sp
                 score = net.probability(pooled(words, vectors, tokens).astype(float))
                 part = batch.slice(a, b - a)
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(score), pa.array((score >= threshold).astype(np.int32))], [*own, "score", "predicted"])
+        tokens.seen.clear()
+        give_back()
 
     return docs.select(*(F.col(f"`{c}`") for c in own)).mapInArrow(run, schema)
