@@ -22,7 +22,7 @@ import regex
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
-from .common import byte_slices, worker_cache
+from .common import byte_slices, give_back, worker_cache
 
 
 #: The pattern by which the public word-level tokenizer splits, characters that only the tokenizer itself
@@ -39,7 +39,7 @@ class WordIds(dict):
     The tokenizer never joins across ASCII white space, so a text's ids are those of its words.
     """
 
-    def __init__(self, tokenizer, end_id: int, bound: int = 1_000_000):
+    def __init__(self, tokenizer, end_id: int, bound: int = 600_000):
         super().__init__()
         self.tokenizer, self.end_id, self.bound = tokenizer, end_id, bound
         self.pieces: dict[str, tuple[int, ...]] = {}
@@ -144,11 +144,12 @@ def pack_documents(docs: DataFrame, tokenizer_json: str, end_id: int = 1, capaci
         key = ("words", zlib.crc32(tokenizer_json.encode()), end_id)
         if key not in kept:
             kept.clear()
+            give_back()
             kept[key] = WordIds(Tokenizer.from_str(tokenizer_json), end_id)
         table = kept[key]
         sequence = TaskContext.get().partitionId() << 40
         for batch in batches:
-            for a, b, texts in byte_slices(batch.column(1), 4_000_000):
+            for a, b, texts in byte_slices(batch.column(1), 2_000_000):
                 ids, bounds = table.encode([t.split() for t in texts])
                 raw = memoryview(ids.astype("<u4").tobytes())
                 own, sizes = np.diff(bounds).tolist(), []
