@@ -8,8 +8,9 @@ boundary is where a cost estimate from the size histogram is least. Sets near th
 The order puts shingles of one document first and frequent ones last, so that lists are short and few sets
 reach beyond shingles of their own; document counts come from one packed exchange. Lists of frequent shingles, needed only by sets that have little else, are never paired off:
 members are compared with a central member of their list first, and pairs remain only between members
-that are not yet in one component and whose frequent shingles alone can reach the threshold (pairs
-with a rare shingle in common have been met in the short lists).
+that are not yet in one component, whose frequent shingles alone can reach the threshold (pairs
+with a rare shingle in common have been met in the short lists) and whose parity bitmaps allow it: each shingle
+flips one bit, so two bitmaps differ in no more bits than the sets differ in shingles, and no link is lost.
 
 Equal sets are one class from the start. The result is one row per document with its component.
 """
@@ -18,8 +19,9 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
-from functools import lru_cache
+from functools import lru_cache, reduce
 from itertools import combinations
+from operator import add
 
 import numpy as np
 import pyarrow as pa
@@ -31,6 +33,7 @@ from .common import Hashes, byte_slices, cut, give_back, mix, ngram_hashes, pack
 from .language_model import SharedFiles, _narrow, _wide, summed
 
 LIGHT_MOST = 24
+PARITY_LONGS = 16
 
 
 def shingle_sets(texts: list[bytes], n: int, hashes: Hashes) -> tuple[np.ndarray, np.ndarray]:
@@ -187,14 +190,20 @@ def _fingerprint(s: np.ndarray) -> tuple[int, int]:
     return int.from_bytes(d[:8], "little", signed=True), int.from_bytes(d[8:], "little", signed=True)
 
 
-SIGNATURES = "kind int, doc_id long, n int, fp1 long, fp2 long, rare int, hot array<long>, subsets array<long>, shard int, keys binary, entries binary"
+def parity_bits(s: np.ndarray) -> np.ndarray:
+    """A bitmap of PARITY_LONGS longs in which each shingle flips one bit."""
+    odd = np.bincount((mix(s) % np.uint64(64 * PARITY_LONGS)).astype(np.int64), minlength=64 * PARITY_LONGS) & 1
+    return np.packbits(odd.astype(np.uint8)).view(np.int64)
+
+
+SIGNATURES = "kind int, doc_id long, n int, fp1 long, fp2 long, rare int, hot array<long>, parity array<long>, subsets array<long>, shard int, keys binary, entries binary"
 
 
 def signatures(docs: DataFrame, n: int, percent: int, boundary: int, shards: int, bits: int, files: SharedFiles, held_most: int = 1_000_000) -> DataFrame:
-    """Rows of kind 0, one per document (set size, fingerprint, frequent prefix shingles, subsets of light sets),
+    """Rows of kind 0, one per document (set size, fingerprint, frequent prefix shingles with a parity bitmap, subsets of light sets),
     and of kind 1, packed rare prefix shingles of a task's sets by shard."""
     names = [x.split()[0] for x in SIGNATURES.split(", ")]
-    kinds = [pa.int32(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.int32(), pa.binary(), pa.binary()]
+    kinds = [pa.int32(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int32(), *3 * [pa.list_(pa.int64())], pa.int32(), pa.binary(), pa.binary()]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = Hashes()
@@ -216,7 +225,7 @@ def signatures(docs: DataFrame, n: int, percent: int, boundary: int, shards: int
                 part = slice(edges[s], edges[s + 1])
                 sets, at = np.unique(entry[:, part], axis=1, return_inverse=True)
                 packed = len(sets[0]).to_bytes(4, "little") + sets.tobytes() + _narrow(at.ravel())
-                out.append((1, None, None, None, None, None, None, None, s, pack_sorted(key[part]), packed))
+                out.append((1, *8 * [None], s, pack_sorted(key[part]), packed))
             for k in range(0, len(out), 16):
                 yield rows(out[k : k + 16])
 
@@ -231,7 +240,7 @@ def signatures(docs: DataFrame, n: int, percent: int, boundary: int, shards: int
                     end += m
                     fp = _fingerprint(s)
                     own, rare = int((of == 0).sum()), int((of < 2).sum())
-                    tail = subsets = None
+                    tail = parity = subsets = None
                     if m and m * 100 >= percent * (boundary + 1):
                         p = prefix_length(m, percent)
                         few = s[of == 1][: max(0, p - own)]
@@ -239,11 +248,11 @@ def signatures(docs: DataFrame, n: int, percent: int, boundary: int, shards: int
                             held.append((few, (fp[0], m, rare, own)))
                             size += len(few)
                         if p > rare:
-                            tail = s[of == 2][: p - rare].view(np.int64)
+                            tail, parity = s[of == 2][: p - rare].view(np.int64), parity_bits(s)
                     if 0 < m <= boundary:
                         subsets = subset_keys(s, boundary, percent).view(np.int64)
                     seen.add(fp)
-                    out.append((0, id_, m, *fp, rare, tail, subsets, None, None, None))
+                    out.append((0, id_, m, *fp, rare, tail, parity, subsets, None, None, None))
                 if out:
                     yield rows(out)
                 if len(seen) > 1_000_000:
@@ -382,9 +391,9 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80, most_docs
     histogram = document_counts(docs, n, most_docs, shards, bits, files)
     boundary = light_boundary(histogram, percent)
     told = cut(signatures(docs, n, percent, boundary, shards, bits, files))
-    members = told.where("kind = 0").select("doc_id", "n", "fp1", "fp2", "rare", "hot", "subsets")
+    members = told.where("kind = 0").select("doc_id", "n", "fp1", "fp2", "rare", "hot", "parity", "subsets")
     usable = members.where("n > 0 AND doc_id IS NOT NULL")
-    reps = usable.groupBy("fp1", "fp2", "n").agg(F.min("doc_id").alias("rep"), F.first("rare").alias("rare"), F.first("hot").alias("hot"), F.first("subsets").alias("subsets"))
+    reps = usable.groupBy("fp1", "fp2", "n").agg(F.min("doc_id").alias("rep"), F.first("rare").alias("rare"), F.first("hot").alias("hot"), F.first("parity").alias("parity"), F.first("subsets").alias("subsets"))
     reps = cut(reps.where("rep IS NOT NULL"))
     names = cut(reps.select("fp1", "rep"))
 
@@ -427,8 +436,13 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80, most_docs
             other = cut(other.select("token", "rep2", "n2", "rare2", F.coalesce("label2", "rep2").alias("label2")))
             more = warm.join(other, "token").where(reach & (F.col("label") != F.col("label2"))).select(F.col("rep").alias("a"), F.col("rep2").alias("b"))
         else:
-            other = apart.select("token", F.col("rep").alias("rep2"), F.col("n").alias("n2"), F.col("rare").alias("rare2"), F.col("label").alias("label2"))
-            more = warm.join(other, "token").where(reach & (F.col("label") != F.col("label2"))).select(F.col("rep").alias("a"), F.col("rep2").alias("b"))
+            parities = cut(reps.where("parity IS NOT NULL").select("rep", "parity"))
+            other = apart.join(parities, "rep").select("token", F.col("rep").alias("rep2"), F.col("n").alias("n2"), F.col("rare").alias("rare2"), F.col("label").alias("label2"), F.col("parity").alias("parity2"))
+            differ = reduce(add, (F.bit_count(F.get("parity", k).bitwiseXOR(F.get("parity2", k))) for k in map(F.lit, range(PARITY_LONGS))))
+            once = (F.col("label") == F.col("main")) | (F.col("rep") < F.col("rep2"))  # two members apart meet twice
+            alike = differ * (100 + percent) <= (F.col("n") + F.col("n2")) * (100 - percent)
+            warm = warm.join(mixed, "token").join(parities, "rep")
+            more = warm.join(other, "token").where((F.col("label") != F.col("label2")) & once & reach & alike).select(F.col("rep").alias("a"), F.col("rep2").alias("b"))
             cool = labelled(short.select("token", "rep", "n", "own"))
             split = cut(cool.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("token"))
             cool = cut(cool.join(split, "token"))

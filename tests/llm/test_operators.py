@@ -199,6 +199,18 @@ def test_quality_model(spark, empty):
     assert quality_model.score_quality(empty, labels).count() == 0
 
 
+def test_parity_bitmaps_never_exceed_the_difference():
+    rng = np.random.default_rng(3)
+    count = lambda x: int(np.unpackbits(x.view(np.uint8)).sum())
+    for size in (1, 50, 3000, 20_000):
+        a = np.unique(rng.integers(0, 2**63, size).astype(np.uint64))
+        for gone in (0, 1, size // 3):
+            b = np.concatenate((a[gone:], np.unique(rng.integers(0, 2**63, gone).astype(np.uint64))))
+            apart = len(np.setxor1d(a, b))
+            assert count(jaccard_join.parity_bits(a) ^ jaccard_join.parity_bits(b)) <= apart
+        assert count(jaccard_join.parity_bits(a)) <= len(a)
+
+
 def test_jaccard_join(docs, spark, empty):
     sets = {}
     for i, t in texts():
