@@ -1,7 +1,7 @@
 """N-gram Jaccard join by a size-aware heavy-light scheme, exact.
 
 Light sets (few shingles) enumerate the fixed-size subsets that a partner within the threshold must
-share: equal subsets are links. Heavy sets go through inverted lists of their prefixes: under one
+share: equal subsets are links if one of the two sets has the smaller size that the subset is meant for. Heavy sets go through inverted lists of their prefixes: under one
 order of all shingles, two sets within the threshold share one of their first n - ceil(t n) + 1. The
 boundary is where a cost estimate from the size histogram is least. Sets near the boundary do both.
 
@@ -86,10 +86,15 @@ def subset_shapes(n: int, boundary: int, percent: int) -> list[tuple[int, int, i
 
 
 def subset_keys(s: np.ndarray, boundary: int, percent: int) -> np.ndarray:
+    """Hashes of the subsets of each shape; the lowest bit is 1 where s is of the smaller size of the shape.
+
+    Sets of the smaller size are within the threshold of all that have an equal subset; two of the larger size alone need not be.
+    """
     mixed, out = mix(s), []
     for a, b, k in subset_shapes(len(s), boundary, percent):
         if k <= len(s):
-            out.append(mix(mixed[_choices(len(s), k)].sum(1, dtype=np.uint64) + np.uint64(a * 1000 + b)))
+            key = mix(mixed[_choices(len(s), k)].sum(1, dtype=np.uint64) + np.uint64(a * 1000 + b))
+            out.append(key & ~np.uint64(1) | np.uint64(a == len(s)))
     return np.unique(np.concatenate(out)) if out else np.zeros(0, np.uint64)
 
 
@@ -397,9 +402,11 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80, most_docs
     reps = cut(reps.where("rep IS NOT NULL"))
     names = cut(reps.select("fp1", "rep"))
 
-    # Light sets: equal subsets are links to the least member.
-    light = cut(reps.where("subsets IS NOT NULL").select(F.explode("subsets").alias("key"), "rep"))
-    least = cut(light.groupBy("key").agg(F.min("rep").alias("first"), F.max("rep").alias("last")).where("first < last").select("key", "first"))
+    # Light sets: equal subsets are links to the least member of the smaller size, and none where all are of the larger size.
+    light = reps.where("subsets IS NOT NULL").select(F.explode("subsets").alias("key"), "rep")
+    light = cut(light.select(F.shiftright("key", 1).alias("key"), (F.col("key").bitwiseAND(1) == 1).alias("smaller"), "rep"))
+    least = light.groupBy("key").agg(F.min(F.when(F.col("smaller"), F.col("rep"))).alias("first"), F.min("rep").alias("lo"), F.max("rep").alias("hi"))
+    least = cut(least.where("first IS NOT NULL AND lo < hi").select("key", "first"))
     light_links = light.join(least, "key").select(F.col("first").alias("a"), F.col("rep").alias("b")).where("a <> b").distinct()
     light_links = cut(light_links)
 

@@ -233,3 +233,42 @@ def test_jaccard_join(docs, spark, empty):
         got = {r.doc_id: r for r in jaccard_join.jaccard_components(docs, 4, 85, most).collect()}
         assert {i: (r.n_shingles, r.component_id) for i, r in got.items()} == {i: (len(s), find(i)) for i, s in sets.items()}
     assert jaccard_join.jaccard_components(empty).count() == 0
+
+
+def jaccard_brute(rows, n, percent):
+    """Component (least doc_id) of each document with shingles, from all pairs."""
+    sets = {}
+    for i, t in rows:
+        w = lower_words(t)
+        if w and i is not None:
+            sets[i] = {tuple(w[k : k + n]) for k in range(max(1, len(w) - n + 1))}
+    of = {i: i for i in sets}
+
+    def top(i):
+        while of[i] != i:
+            i = of[i]
+        return i
+
+    for a in sets:
+        for b in sets:
+            if a < b and 100 * len(sets[a] & sets[b]) >= percent * len(sets[a] | sets[b]):
+                x, y = top(a), top(b)
+                of[max(x, y)] = min(x, y)
+    return {i: top(i) for i in sets}
+
+
+@pytest.mark.parametrize("n,percent", [(5, 80), (4, 85)])
+def test_jaccard_join_of_short_near_misses(spark, n, percent):
+    rows, first = [], 0
+    for size in range(n, n + 14):
+        base = [f"s{size}v{k}" for k in range(size)]
+        for words in (base, [*base[:-1], "other"], ["front", *base[1:]], [*base, "more"], base[:-1]):
+            rows.append((first, " ".join(words)))
+            first += 1
+        # Two of one size alone, without the text that they differ from.
+        for last in ("a", "b"):
+            rows.append((first, " ".join([*(f"t{size}v{k}" for k in range(size - 1)), last])))
+            first += 1
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: r.component_id for r in jaccard_join.jaccard_components(docs, n, percent).collect()}
+    assert got == jaccard_brute(rows, n, percent)
