@@ -1,8 +1,8 @@
-"""Benchmark decontamination: rare n-gram seeds, then Smith-Waterman alignment.
+"""Benchmark decontamination: n-gram seeds, then Smith-Waterman alignment.
 
-One pass over the texts finds passages that share an n-gram with a test item. Document counts of
-these n-grams tell rare seeds from phrases of the language; passages with a rare seed are aligned
-to the item, so that edited and paraphrased copies score by what is left of the item. Documents
+One pass over the texts finds passages that share an n-gram with a test item, however many documents
+hold that n-gram. Passages are aligned to the item, so that edited and paraphrased copies score by what
+is left of the item; left out are only those with too few words of the item to reach the least score. Documents
 are never shuffled; the items, whose size is checked, go along with the tasks in blocks.
 """
 
@@ -104,8 +104,9 @@ def find_leaks(
 ) -> DataFrame:
     """doc_id, item_id, score, n_seeds, start and end (words of the passage) per leaked item and document.
 
-    ``score`` is the local alignment score over that of the whole item. A seed is common, and left out,
-    if it is in more than ``common_factor`` times as many documents as the item's median seed. Items go
+    ``score`` is the local alignment score over that of the whole item; ``n_seeds`` counts the distinct
+    seeds of the passage, of which those in more than ``common_factor`` times as many documents as the
+    item's median seed that occurs are left out. Such seeds make passages as the others do. Items go
     in blocks of about ``most_bytes``. Null and empty texts on either side match nothing; items shorter
     than n words are their own seed; repeated rows of docs report once per doc_id, and null doc_ids not
     at all; empty tables give no rows.
@@ -164,7 +165,8 @@ def _find_block(docs: DataFrame, items: Items, min_score: float, common_factor:
     rare = np.zeros(len(df), bool)
     for k in range(len(items.ids)):
         own = items.item == k
-        rare[own] = df[own] <= common_factor * max(1.0, float(np.median(df[own])))
+        there = df[own][df[own] > 0]
+        rare[own] = df[own] <= common_factor * max(1.0, float(np.median(there)) if len(there) else 1.0)
     rare_of = [np.unique(items.seed[(items.item == k) & rare]) for k in range(len(items.ids))]
     item_ids, item_words = items.ids, items.words
     row = pa.schema([("doc_id", pa.int64()), ("item_id", pa.int64()), ("score", pa.float64()), ("n_seeds", pa.int64()), ("start", pa.int64()), ("end", pa.int64())])
@@ -173,9 +175,11 @@ def _find_block(docs: DataFrame, items: Items, min_score: float, common_factor:
         for batch in batches:
             todo = []
             for doc, item, seeds, start, words in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                hits = int(np.isin(np.array(seeds, np.int64).view(np.uint64), rare_of[item]).sum())
-                if hits:
-                    todo.append((doc, item, hits, start, np.frombuffer(words, np.uint64)))
+                own = np.frombuffer(words, np.uint64)
+                # A match takes a word of the item that the passage holds: no score exceeds these alone.
+                if np.isin(item_words[item], own).sum() / len(item_words[item]) >= min_score:
+                    hits = int(np.isin(np.array(seeds, np.int64).view(np.uint64), rare_of[item]).sum())
+                    todo.append((doc, item, hits, start, own))
             todo.sort(key=lambda t: len(t[4]))
             for a, b in slices([len(t[4]) for t in todo], 60_000):
                 part = todo[a:b]

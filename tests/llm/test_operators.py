@@ -174,6 +174,19 @@ def test_decontamination(spark, empty):
     assert decontaminate.find_leaks(empty, items).count() == 0
 
 
+def test_decontamination_of_an_edited_item_in_many_documents(spark):
+    rng = random.Random(5)
+    item = [f"i{k}" for k in range(30)]
+    edited = [f"e{k}" if k in (4, 9, 14, 19, 24) else w for k, w in enumerate(item)]
+    noise = lambda n: [rng.choice(WORDS) for _ in range(n)]
+    items = spark.createDataFrame([(9, " ".join(item))], "item_id long, text string")
+    for copies, exact in ((11, 0), (40, 0), (40, 2)):
+        rows = [(k, " ".join(noise(20) + edited + noise(20))) for k in range(copies)] + [(500 + k, " ".join(item)) for k in range(exact)]
+        rows += [(900 + k, " ".join(noise(20) + item[:4] + noise(20))) for k in range(60)]  # one phrase of the item alone
+        got = {r.doc_id: r.score for r in decontaminate.find_leaks(spark.createDataFrame(rows, "doc_id long, text string"), items).collect()}
+        assert got == {k: 0.75 if k < 500 else 1.0 for k, _ in rows[: copies + exact]}
+
+
 def test_packing(docs, empty):
     from tokenizers import Tokenizer
 
