@@ -1,7 +1,8 @@
 """URL filter: a rule list first, then gradient-boosted trees on lexical features.
 
-The trees are trained from labelled URLs. The bounded training sample (a parameter) is the only
-thing that reaches the driver; every URL is scored in its task with the small model shipped along.
+The trees are trained from labelled URLs, of which a bounded sample (a parameter) reaches the driver.
+Rates and counts of host suffixes are taken over all labelled URLs and joined to the rows; every URL is
+scored in its task with the small model shipped along.
 """
 
 from __future__ import annotations
@@ -16,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower
+from .common import ascii_lower, cut
 
 #: Fixed values: (verdict, host, path) of the rule list.
 RULES = (
@@ -64,14 +65,41 @@ def _entropy(s: str) -> float:
     return -sum(c / n * math.log2(c / n) for c in Counter(s).values()) if n else 0.0
 
 
-def host_suffix(host: str) -> str:
+def host_suffix(host):
     """The last two labels of a host."""
-    return ".".join(host.split(".")[-2:])
+    return F.substring_index(host, ".", -2)
 
 
-def lexical(url: str, host: str, path: str, suffixes: dict[str, tuple[float, float]]) -> list[float]:
+def smoothed(n, bad, overall: float):
+    """Share of bad urls, drawn towards the overall one."""
+    return (bad + 10 * overall) / (n + 10)
+
+
+def suffix_counts(labelled: DataFrame) -> DataFrame:
+    """(suffix, n, bad, n_odd, bad_odd): labelled urls of each host suffix, all and those of odd hash."""
+    odd = F.pmod(F.xxhash64("url"), F.lit(2))
+    rows = labelled.where("host <> ''").select(host_suffix(F.col("host")).alias("suffix"), F.col("label").cast("long").alias("bad"), odd.alias("odd"))
+    return rows.groupBy("suffix").agg(F.count("*").alias("n"), F.sum("bad").alias("bad"), F.sum("odd").alias("n_odd"), F.sum(F.col("bad") * F.col("odd")).alias("bad_odd"))
+
+
+def with_suffix(parts: DataFrame, counts: DataFrame, hot_share: int = 1000) -> DataFrame:
+    """parts with n and bad of their host suffix, null where no labelled url has it.
+
+    Suffixes of more than one in ``hot_share`` rows, fewer than that many, are joined by broadcast, the others by key.
+    """
+    parts = parts.withColumn("suffix", host_suffix(F.col("host")))
+    counts = counts.select("suffix", "n", "bad")
+    rows = cut(parts.groupBy("suffix").agg(F.count("*").alias("rows")))
+    total = rows.agg(F.sum("rows")).first()[0] or 0
+    hot = rows.where(F.col("rows") * hot_share > total).select("suffix")
+    hot = hot.join(counts, "suffix", "left").collect()
+    hot = F.broadcast(cut(parts.sparkSession.createDataFrame(hot, counts.schema)))
+    few = parts.join(hot, "suffix", "left_anti").join(counts, "suffix", "left")
+    return few.unionByName(parts.join(hot, "suffix"))
+
+
+def lexical(url: str, host: str, path: str, rate: float, count: float) -> list[float]:
     n, query = max(1, len(url)), url.partition("?")[2].partition("#")[0]
-    rate, count = suffixes.get(host_suffix(host), suffixes.get("", (0.0, 0.0)))
     return [
         len(url), len(host), len(path), host.count("."), sum(1 for x in path.split("/") if x),
         sum(c.isdigit() for c in url) / n, sum(c.isdigit() for c in host) / max(1, len(host)), _entropy(url), _entropy(host),
@@ -142,29 +170,26 @@ class BoostedTrees:
         return 1 / (1 + np.exp(-score))
 
 
-def train_urls(labelled: DataFrame, most: int = 20_000):
-    """(suffix statistics, trees) from rows (url, host, path, label).
+def train_urls(labelled: DataFrame, counts: DataFrame, most: int = 20_000):
+    """(overall rate, trees) from rows (url, host, path, label) and the counts of their suffixes.
 
-    At most ``most`` rows, those of the smallest hash of their url, are fetched; suffix rates are
-    smoothed towards the overall rate and taken from the other half of the sample.
+    At most ``most`` rows, those of the smallest hash of their url, are fetched; their suffix rates are
+    smoothed towards the overall rate and taken from the urls whose hash has the other parity.
     """
-    rows = labelled.where("host <> ''").orderBy(F.xxhash64("url"), "url").limit(most).select("url", "host", "path", "label").collect()
-    y = np.array([r.label for r in rows], float)
-    overall = float(y.mean()) if len(y) else 0.0
+    n, bad = counts.agg(F.sum("n"), F.sum("bad")).first()
+    overall = bad / n if n else 0.0
+    odd, suffix = F.pmod(F.xxhash64("url"), F.lit(2)), host_suffix(F.col("host"))
+    rows = labelled.where("host <> ''").orderBy(F.xxhash64("url"), "url").limit(most).select("url", "host", "path", "label", odd.alias("odd"), suffix.alias("suffix")).collect()
+    own = labelled.sparkSession.createDataFrame([(x,) for x in sorted({r.suffix for r in rows})], "suffix string")
+    known = {c.suffix: c for c in counts.join(F.broadcast(own), "suffix").collect()}  # no more than the sample
 
-    def stats(pick):
-        seen: dict[str, list] = {}
-        for k, r in enumerate(rows):
-            if pick(k):
-                s = seen.setdefault(host_suffix(r.host), [0, 0])
-                s[0] += 1
-                s[1] += r.label
-        return {k: ((p + 10 * overall) / (n + 10), math.log1p(n)) for k, (n, p) in seen.items()} | {"": (overall, 0.0)}
+    def told(r):
+        c = known[r.suffix]
+        n, bad = (c.n - c.n_odd, c.bad - c.bad_odd) if r.odd else (c.n_odd, c.bad_odd)
+        return lexical(r.url, r.host, r.path, smoothed(n, bad, overall), math.log1p(c.n))
 
-    halves = [stats(lambda k: k % 2 == 1), stats(lambda k: k % 2 == 0)]
-    x = np.array([lexical(r.url, r.host, r.path, halves[k % 2]) for k, r in enumerate(rows)], float).reshape(len(rows), len(FEATURES))
-    common = dict(sorted(stats(lambda k: True).items(), key=lambda kv: (kv[0] != "", -kv[1][1], kv[0]))[:5_000])
-    return common, BoostedTrees().fit(x, y)
+    x = np.array([told(r) for r in rows], float).reshape(len(rows), len(FEATURES))
+    return overall, BoostedTrees().fit(x, np.array([r.label for r in rows], float))
 
 
 def judge_urls(pages: DataFrame, labelled: DataFrame | None = None, rules=RULES, threshold: float = 0.5) -> DataFrame:
@@ -180,15 +205,18 @@ def judge_urls(pages: DataFrame, labelled: DataFrame | None = None, rules=RULES,
         train = parts.select("url", "host", "path", seed_label(F.col("host")).alias("label")).distinct()
     else:
         train = labelled.select("url", host.alias("host"), path.alias("path"), F.col("label").cast("int").alias("label")).dropna()
-    suffixes, trees = train_urls(train)
+    counts = cut(suffix_counts(train))
+    overall, trees = train_urls(train, counts)
+    rate = F.coalesce(smoothed(F.col("n"), F.col("bad"), overall), F.lit(overall))
+    rows = with_suffix(parts, counts).select("page_id", "url", "host", "path", rate.alias("rate"), F.log1p(F.coalesce("n", F.lit(0))).alias("count"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            url, h, p = (batch.column(k).to_pylist() for k in (1, 2, 3))
-            x = np.array([lexical(*row, suffixes) for row in zip(url, h, p, strict=True)], float).reshape(len(url), len(FEATURES))
+            url, *others = (batch.column(k).to_pylist() for k in range(1, 6))
+            x = np.array([lexical(*row) for row in zip(url, *others, strict=True)], float).reshape(len(url), len(FEATURES))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), batch.column(3), pa.array(trees.probability(x))], ["page_id", "host", "path", "score"])
 
-    scored = parts.mapInArrow(run, f"page_id {dict(parts.dtypes)['page_id']}, host string, path string, score double")
+    scored = rows.mapInArrow(run, f"page_id {dict(parts.dtypes)['page_id']}, host string, path string, score double")
     name, verdict = rule_of(F.col("host"), F.col("path"), rules)
     own = F.when(F.col("score") >= threshold, "block").otherwise("allow")
     return scored.select("page_id", "host", "path", name.alias("rule"), F.coalesce(verdict, own).alias("verdict"), "score")

@@ -92,6 +92,23 @@ def test_urls(spark):
     assert urls.judge_urls(spark.createDataFrame([], "page_id long, url string")).count() == 0
 
 
+def test_url_suffixes_are_counted_over_all_urls(spark):
+    rows = [(k, f"http://h{k % 3}.d{k % 6000}.example/{k}", f"h{k % 3}.d{k % 6000}.example", f"/{k}", k % 5 % 2) for k in range(6030)]
+    rows += [(7000 + k, f"http://big.site/{k}", "big.site", f"/{k}", 1) for k in range(300)]
+    train = spark.createDataFrame(rows, "page_id long, url string, host string, path string, label int")
+    counts = urls.suffix_counts(train)
+    pages = train.drop("label").unionByName(spark.createDataFrame([(8000, "", "", ""), (8001, "http://no.where/", "no.where", "/")], "page_id long, url string, host string, path string"))
+    want = {}
+    for *_, host, _, label in rows:
+        n, bad = want.get(host.split(".", host.count(".") - 1)[-1], (0, 0))
+        want[host.split(".", host.count(".") - 1)[-1]] = (n + 1, bad + label)
+    got = urls.with_suffix(pages, counts).collect()
+    assert len(got) == len(rows) + 2 and len(want) == 6001
+    assert all((r.n, r.bad) == want.get(".".join(r.host.split(".")[-2:]), (None, None)) for r in got)
+    overall, _ = urls.train_urls(train, counts, most=50)
+    assert overall == sum(r[4] for r in rows) / len(rows)
+
+
 def test_quality_rules(docs, spark, empty):
     for r in quality_rules.judge_texts(docs).collect():
         t = dict(texts())[r.doc_id] or ""
