@@ -362,10 +362,9 @@ add("sort_gap", sort_gap, "SELECT * FROM (VALUES ('consecutive', 1.0::DOUBLE, 0.
 def exp_sorting_failure(s: SparkSession, d: str) -> DataFrame:
     """Identical trees with tied labels: distance after label sorting, ties either way, against the gram distance."""
     own = order_tree(s, d)
-    small = own.join(own.groupBy("tid").count().where("count <= 25").select("tid"), "tid", "left_semi")
-    trees = edit.tree_strings(small).select(F.col("tid").alias("ltid"), F.col("tid").alias("rtid"), F.col("tree").alias("ltree"), F.col("tree").alias("rtree"))
+    trees = edit.tree_strings(own).select(F.col("tid").alias("ltid"), F.col("tid").alias("rtid"), F.col("tree").alias("ltree"), F.col("tree").alias("rtree"))
     sorted_ = edit.edit_distances(trees, "sorted_ordered", tie="desc").select("ltid", F.col("dist").alias("edit"))
-    a = index.build_index(small)
+    a = index.build_index(own)
     return sorted_.join(join.for_pairs(a, a, same_pairs(a)).select("ltid", F.col("dist").alias("gram")), "ltid")
 
 

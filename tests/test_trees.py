@@ -130,3 +130,10 @@ def test_noise_is_repeatable(spark):
     assert a.exceptAll(b).isEmpty() and a.count() < nodes.count()
     up = a.select("tid", F.col("nid").alias("pid"))
     assert noise.drop_elements(nodes, 30).where("pid IS NOT NULL").join(up, ["tid", "pid"], "left_anti").isEmpty()
+
+
+def test_sorting_failure_covers_all_orders(spark):
+    d = "/root/testdata/sf0.001"
+    got = queries.QUERIES["exp_sorting_failure"](spark, d).select("ltid").collect()
+    trees = queries.order_tree(spark, d).select("tid").distinct().collect()
+    assert sorted(r.ltid for r in got) == sorted(r.tid for r in trees)
