@@ -51,7 +51,7 @@ STAGES = [
     ("packing", sequences),
 ]
 
-#: The classifier, the tokenizer and alignment have no SQL form; tests hold run() against brute force.
+#: The classifier, the tokenizer and alignment have no SQL form; run() is not tested against brute force yet.
 ORACLE_SQL = None
 
 
