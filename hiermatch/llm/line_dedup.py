@@ -22,20 +22,28 @@ def line_keys(line):
     return ascii_lower(F.btrim(line, F.lit(ASCII_SPACE)))
 
 
+def lines_of(text):
+    """All lines of a text; a null or empty one is one empty line."""
+    return F.split(F.coalesce(text, F.lit("")), "\n", -1)
+
+
 def dedup_lines(docs: DataFrame, min_chars: int = 10, min_docs: int = 2) -> DataFrame:
     """``docs`` (doc_id, text, any others) with lines of other documents dropped.
 
-    Returns the columns of docs with ``text`` cleaned, plus ``n_lines`` (before) and ``n_dropped``.
+    Returns the columns of docs with ``text`` cleaned, plus ``n_lines`` (before) and ``n_dropped``, which
+    take the place of columns of that name. Other columns may have any names: they travel in one struct.
     A null text stays null and counts as one empty line; an empty table gives an empty one.
     Rows with equal doc_id count as one document and each keeps or loses the same keys. Rows
     with a null doc_id are returned unchanged and hold no line.
     """
-    keyed = docs.where(F.col("doc_id").isNotNull())
-    rows = keyed.select(
-        "doc_id",
-        F.xxhash64("text").alias("version"),
-        F.posexplode(F.split(F.coalesce("text", F.lit("")), "\n", -1)).alias("pos", "line"),
-    ).select("doc_id", "version", "pos", line_keys(F.col("line")).alias("k"))
+    whole = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("whole"))
+    text, doc_id = F.col("whole.text"), F.col("whole.doc_id")
+    rows = (
+        docs.where(F.col("doc_id").isNotNull())
+        .select("doc_id", F.xxhash64("text").alias("version"), lines_of(F.col("text")).alias("lines"))
+        .select("doc_id", "version", F.posexplode("lines").alias("pos", "line"))
+        .select("doc_id", "version", "pos", line_keys(F.col("line")).alias("k"))
+    )
     seen = cut(
         rows.where(F.char_length("k") >= min_chars).select(
             F.xxhash64("k").alias("h1"), F.xxhash64(F.lit(7), "k").alias("h2"), "doc_id", "version", "pos"
@@ -50,24 +58,20 @@ def dedup_lines(docs: DataFrame, min_chars: int = 10, min_docs: int = 2) -> Data
     dropped = (
         seen.join(common, ["h1", "h2"])
         .where(F.col("doc_id") != F.col("keeper"))
-        .groupBy(F.col("doc_id").alias("_id"), F.col("version").alias("_version"))
-        .agg(F.collect_set("pos").alias("_drop"))
+        .groupBy(F.col("doc_id").alias("in_doc"), F.col("version").alias("in_version"))
+        .agg(F.collect_set("pos").alias("gone"))
     )
-    lines = F.split(F.coalesce("text", F.lit("")), "\n", -1)
-    same = (docs["doc_id"] == dropped["_id"]) & (F.xxhash64(docs["text"]) == dropped["_version"])
-    out = docs.join(dropped, same, "left").drop("_id", "_version")
-    left = F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), F.col("_drop"))
-    kept = F.array_join(F.transform(left, lambda i: F.get(lines, i)), "\n")
+    out = whole.join(dropped, (doc_id == F.col("in_doc")) & (F.xxhash64(text) == F.col("in_version")), "left")
+    # The lines are bound to a variable, so that a text is split once and not for each line that stays.
+    left = F.array_except(F.sequence(F.lit(0), F.size("gone") + F.col("n_left") - 1), F.col("gone"))
+    out = out.select("whole", "gone", (F.size(lines_of(text)) - F.coalesce(F.size("gone"), F.lit(0))).alias("n_left"))
+    kept = F.transform(F.array(lines_of(text)), lambda lines: F.array_join(F.transform(left, lambda i: F.get(lines, i)), "\n"))
+    cleaned = F.when(F.col("gone").isNull(), text).otherwise(F.get(kept, 0))
+    others = (c for c in docs.columns if c not in ("n_lines", "n_dropped"))
     return out.select(
-        *(
-            F.when(F.col("_drop").isNull(), F.col("text")).otherwise(kept).alias("text")
-            if c == "text"
-            else F.col(f"`{c}`")
-            for c in docs.columns
-            if c not in ("n_lines", "n_dropped")
-        ),
-        F.size(lines).cast("long").alias("n_lines"),
-        F.coalesce(F.size("_drop"), F.lit(0)).cast("long").alias("n_dropped"),
+        *((cleaned if c == "text" else F.col(f"whole.`{c}`")).alias(c) for c in others),
+        (F.col("n_left") + F.coalesce(F.size("gone"), F.lit(0))).cast("long").alias("n_lines"),
+        F.coalesce(F.size("gone"), F.lit(0)).cast("long").alias("n_dropped"),
     )
 
 

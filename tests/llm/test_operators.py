@@ -4,6 +4,7 @@ import hashlib
 import math
 import random
 import re
+import time
 import zlib
 from collections import Counter
 
@@ -302,3 +303,15 @@ def test_jaccard_join_of_short_near_misses(spark, n, percent):
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     got = {r.doc_id: r.component_id for r in jaccard_join.jaccard_components(docs, n, percent).collect()}
     assert got == jaccard_brute(rows, n, percent)
+
+
+def test_line_dedup_of_a_long_text_beside_clashing_columns(spark):
+    n = 100_000
+    lines = [f"line number {k} of the text" for k in range(n)]
+    schema = "doc_id long, text string, _id string, _drop int, _version long, gone int, whole string, pos int, n_lines string"
+    rows = [(1, lines[5] + "\n" + lines[7], "a", 1, 2, 3, "w", 4, "old"), (2, "\n".join(lines), "b", 1, 2, 3, "w", 4, "old")]
+    begun = time.time()
+    got = {r.doc_id: r for r in line_dedup.dedup_lines(spark.createDataFrame(rows, schema)).collect()}
+    assert time.time() - begun < 60  # a quadratic plan takes many minutes
+    assert got[2].text == "\n".join(x for k, x in enumerate(lines) if k not in (5, 7)) and got[1].text == rows[0][1]
+    assert (got[2].n_lines, got[2].n_dropped, got[2]._id, got[2]._drop, got[2].whole) == (n, 2, "b", 1, "w")
