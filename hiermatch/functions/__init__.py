@@ -39,7 +39,8 @@ def windows(labels: Column, w: int) -> Column:
     return F.transform(F.sequence(F.lit(0), F.size(slots) - 1), lambda i: ring(slots, i, w))
 
 
-def _choices(w: int, q: int, anchor: str) -> list[tuple[int, ...]]:
+def choices(w: int, q: int, anchor: str) -> list[tuple[int, ...]]:
+    """Places of a base's labels within a window, counted from its start slot."""
     rest = list(permutations(range(1, w), q - 1))
     if anchor == "first":
         return [(0, *r) for r in rest]
@@ -49,7 +50,7 @@ def _choices(w: int, q: int, anchor: str) -> list[tuple[int, ...]]:
 def window_bases(labels: Column, w: int, q: int = 2, anchor: str = "first", padded: bool = True, wrap: bool = True) -> Column:
     """Bases of all windows: the start slot with every ordered choice of q - 1 further slots."""
     slots = pad(labels, w) if padded else labels
-    picks = _choices(w, q, anchor)
+    picks = choices(w, q, anchor)
 
     def at(i, d):
         k = i + F.lit(d)

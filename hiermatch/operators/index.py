@@ -7,7 +7,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions import (
-    BLANK, code_of, consecutive_bases, local_window_bases, md5_60, optimal_w, pad, permutation_bases, single_bases, window_bases, windows,
+    BLANK, choices, code_of, consecutive_bases, local_window_bases, md5_60, optimal_w, pad, permutation_bases, single_bases, window_bases, windows,
 )
 from ..spec import GramSpec
 
@@ -43,25 +43,27 @@ def window_positions(nodes: DataFrame, w: int) -> DataFrame:
     return rows.select("tid", "pid", F.col("start").cast("long").alias("start"), F.array_join("x", ",", BLANK).alias("window"))
 
 
+def made_bases(labels, spec: GramSpec):
+    """The bases of a sibling array by the spec's strategy, as an array."""
+    if spec.w == "local" and spec.base == "window":
+        return local_window_bases(labels)
+    if spec.base in ("window", "unsorted"):
+        return window_bases(labels, spec.w, spec.q, spec.anchor)
+    if spec.base == "nowrap":
+        return window_bases(labels, spec.w, spec.q, spec.anchor, wrap=False)
+    if spec.base == "nopad":
+        return window_bases(labels, spec.w, spec.q, spec.anchor, padded=False)
+    if spec.base == "single":
+        return single_bases(labels)
+    if spec.base == "consecutive":
+        return consecutive_bases(labels, spec.q)
+    return permutation_bases(labels, spec.q)
+
+
 def bases_of(nodes: DataFrame, spec: GramSpec) -> DataFrame:
     """(tid, nid, base): the bases of every inner node, nid being the parent of their labels."""
     arrays = sibling_arrays(nodes, "ord" if spec.base == "unsorted" else "label")
-    x = F.col("labels")
-    if spec.w == "local" and spec.base == "window":
-        made = local_window_bases(x)
-    elif spec.base in ("window", "unsorted"):
-        made = window_bases(x, spec.w, spec.q, spec.anchor)
-    elif spec.base == "nowrap":
-        made = window_bases(x, spec.w, spec.q, spec.anchor, wrap=False)
-    elif spec.base == "nopad":
-        made = window_bases(x, spec.w, spec.q, spec.anchor, padded=False)
-    elif spec.base == "single":
-        made = single_bases(x)
-    elif spec.base == "consecutive":
-        made = consecutive_bases(x, spec.q)
-    else:
-        made = permutation_bases(x, spec.q)
-    return arrays.select("tid", F.col("pid").alias("nid"), F.explode(made).alias("base"))
+    return arrays.select("tid", F.col("pid").alias("nid"), F.explode(made_bases(F.col("labels"), spec)).alias("base"))
 
 
 def base_rows(nodes: DataFrame, spec: GramSpec) -> DataFrame:
@@ -93,12 +95,16 @@ def window_bases_wide(nodes: DataFrame, w: int) -> DataFrame:
     return both.select("tid", "nid", F.concat_ws(",", F.coalesce("b.x", F.lit(BLANK)), F.coalesce("b.y", F.lit(BLANK))).alias("base"))
 
 
+def _stem_of_path(p: int):
+    n = F.size("path")
+    blanks = F.array_repeat(F.lit(None).cast("string"), F.greatest(F.lit(p) - n, F.lit(0)))
+    return F.concat(blanks, F.slice("path", F.greatest(n - p + 1, F.lit(1)), p))
+
+
 def stems(nodes: DataFrame, p: int) -> DataFrame:
     """(tid, nid, stem): the node's label after those of its p - 1 nearest ancestors, blanks above the root."""
     if "path" in nodes.columns:
-        n = F.size("path")
-        blanks = F.array_repeat(F.lit(None).cast("string"), F.greatest(F.lit(p) - n, F.lit(0)))
-        return nodes.select("tid", "nid", F.concat(blanks, F.slice("path", F.greatest(n - p + 1, F.lit(1)), p)).alias("stem"))
+        return nodes.select("tid", "nid", _stem_of_path(p).alias("stem"))
     out = nodes.select("tid", "nid", F.col("pid").alias("_up"), F.array("label").alias("stem"))
     up = nodes.select("tid", F.col("nid").alias("_up"), F.col("pid").alias("_next"), F.col("label").alias("_label"))
     for _ in range(p - 1):
@@ -110,13 +116,44 @@ def stem_rows(nodes: DataFrame, p: int) -> DataFrame:
     return stems(nodes, p).select("tid", "nid", F.array_join("stem", ".", BLANK).alias("stem"))
 
 
-def profile(nodes: DataFrame, spec: GramSpec) -> DataFrame:
+def node_sets(nodes: DataFrame, spec: GramSpec, whole_trees: bool = True) -> DataFrame:
+    """(tid, nid, stem, labels): every node's stem beside its children's labels in order. One shuffle, of nodes on tid.
+
+    A node is told twice, as itself and as a child of its parent, and both meet in one aggregate. All later steps group
+    within the tree and move nothing. ``whole_trees`` False deals single sibling sets instead, for forests in which one
+    tree holds a large share of all nodes.
+    """
+    if "path" in nodes.columns:
+        own = nodes.select("tid", "nid", "pid", "label", "ord", _stem_of_path(spec.p).alias("stem"))
+    else:
+        own = nodes.select("tid", "nid", "pid", "label", "ord").join(stems(nodes, spec.p), ["tid", "nid"])
+    kid = F.struct("ord", "nid", "label") if spec.base == "unsorted" else F.col("label")
+    none = F.lit(None)
+    kind = "struct<ord:int,nid:string,label:string>" if spec.base == "unsorted" else "string"
+    as_node = F.struct(F.col("nid").alias("at"), F.col("stem"), none.cast(kind).alias("kid"))
+    as_kid = F.struct(F.col("pid").alias("at"), none.cast("array<string>").alias("stem"), kid.cast(kind).alias("kid"))
+    rows = own.repartition("tid") if whole_trees else own
+    rows = rows.select("tid", F.inline(F.when(F.col("pid").isNull(), F.array(as_node)).otherwise(F.array(as_node, as_kid))))
+    sets = rows.groupBy("tid", "at").agg(F.first("stem", ignorenulls=True).alias("stem"), F.collect_list("kid").alias("kids"))
+    labels = F.array_sort("kids")
+    labels = F.transform(labels, lambda x: x["label"]) if spec.base == "unsorted" else labels
+    return sets.where("stem IS NOT NULL").select("tid", F.col("at").alias("nid"), "stem", labels.alias("labels"))
+
+
+def profile(nodes: DataFrame, spec: GramSpec, whole_trees: bool = True) -> DataFrame:
     """(tid, nid, stem, base): all grams of every tree; a leaf has one, of blanks."""
-    blank = F.array(*([F.lit(None).cast("string")] * (1 if spec.base == "single" else spec.q)))
-    kids = nodes.where("pid IS NOT NULL").select("tid", F.col("pid").alias("nid")).distinct()
-    leaves = nodes.join(kids, ["tid", "nid"], "left_anti").select("tid", "nid", blank.alias("base"))
-    all_bases = bases_of(nodes, spec).unionByName(leaves)
-    return stems(nodes, spec.p).join(all_bases, ["tid", "nid"]).select("tid", "nid", "stem", "base")
+    sets = node_sets(nodes, spec, whole_trees)
+    blank = F.array(F.array(*([F.lit(None).cast("string")] * (1 if spec.base == "single" else spec.q))))
+    if spec.w == "local" or spec.base not in ("window", "unsorted"):
+        made = F.when(F.size("labels") == 0, blank).otherwise(made_bases(F.col("labels"), spec))
+        return sets.select("tid", "nid", "stem", F.explode(made).alias("base"))
+    # Slots become rows before bases are formed: arrays of literal places stay within generated code, lambdas do not.
+    leaf = F.size("labels") == 0
+    slots = sets.select("tid", "nid", "stem", leaf.alias("leaf"), pad(F.col("labels"), F.when(leaf, 1).otherwise(spec.w)).alias("slots"))
+    at = slots.select("tid", "nid", "stem", "leaf", "slots", F.size("slots").alias("m"), F.posexplode("slots").alias("slot", "label"))
+    pick = lambda d: F.col("label") if d == 0 else F.get("slots", (F.col("slot") + d) % F.col("m"))
+    bases = F.array(*(F.array(*map(pick, c)) for c in choices(spec.w, spec.q, spec.anchor)))
+    return at.select("tid", "nid", "stem", F.explode(F.when(F.col("leaf"), blank).otherwise(bases)).alias("base"))
 
 
 def gram_text(stem, base):
@@ -130,9 +167,9 @@ def fingerprint(stem, base, code: str):
     return md5_60(gram_text(stem, base)) if code == "md5" else F.xxhash64(stem, F.lit(0), base)
 
 
-def grams(nodes: DataFrame, spec: GramSpec) -> DataFrame:
+def grams(nodes: DataFrame, spec: GramSpec, whole_trees: bool = True) -> DataFrame:
     """(tid, gram), one row per gram and occurrence."""
-    return profile(nodes, spec).select("tid", fingerprint(F.col("stem"), F.col("base"), spec.code).alias("gram"))
+    return profile(nodes, spec, whole_trees).select("tid", fingerprint(F.col("stem"), F.col("base"), spec.code).alias("gram"))
 
 
 def with_sizes(counted: DataFrame) -> DataFrame:
@@ -141,9 +178,9 @@ def with_sizes(counted: DataFrame) -> DataFrame:
     return counted.join(sizes, "tid")
 
 
-def build_index(nodes: DataFrame, spec: GramSpec = GramSpec()) -> DataFrame:
-    """idx(tid, gram, cnt, n): each tree's bag, counted; n is its size."""
-    counted = grams(nodes, spec).groupBy("tid", "gram").agg(F.count("*").alias("cnt"))
+def build_index(nodes: DataFrame, spec: GramSpec = GramSpec(), whole_trees: bool = True) -> DataFrame:
+    """idx(tid, gram, cnt, n): each tree's bag, counted; n is its size. Nodes move once, by tree."""
+    counted = grams(nodes, spec, whole_trees).groupBy("tid", "gram").agg(F.count("*").alias("cnt"))
     return counted.select("tid", "gram", "cnt", F.sum("cnt").over(W.partitionBy("tid")).alias("n"))
 
 
@@ -172,12 +209,12 @@ def sweep(nodes: DataFrame, specs: list[GramSpec]) -> DataFrame:
     return out
 
 
-def optimal_spec(nodes: DataFrame, stat: str = "max", most: int = 64, p: int = 2) -> GramSpec:
-    """A spec whose window suits the forest's fan-out (max, p99 or avg): one number reaches the driver."""
+def optimal_spec(nodes: DataFrame, stat: str = "max", most: int | None = None, p: int = 2) -> GramSpec:
+    """A spec whose window suits the forest's fan-out (max, p99 or avg): one number reaches the driver. ``most`` bounds it."""
     f = nodes.where("pid IS NOT NULL").groupBy("tid", "pid").agg(F.count("*").alias("f"))
     value = {"max": F.max("f"), "p99": F.percentile_approx("f", 0.99), "avg": F.round(F.avg("f"))}[stat]
     got = f.agg(value.alias("v")).select(optimal_w(F.col("v").cast("int")).alias("w")).first()["w"] or 2
-    return GramSpec(p=p, w=max(2, min(most, got)))
+    return GramSpec(p=p, w=max(2, got if most is None else min(most, got)))
 
 
 # --- bags -------------------------------------------------------------------------------------------

@@ -7,6 +7,9 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions import map_bag_overlap
+from ..spec import GramSpec
+from ..storage import store
+from .evaluate import precision_recall
 from .index import bag_maps, build_index
 
 
@@ -25,6 +28,8 @@ def sizes_of(idx: DataFrame) -> DataFrame:
 def overlaps(a: DataFrame, b: DataFrame, tau: int | None = None, hint: str | None = None, self_join: bool = False) -> DataFrame:
     """(ltid, rtid, ln, rn, overlap) of pairs with a gram in common: an equality join on grams, then a sum.
 
+    A baseline: a gram of many trees gives the product of both counts, and grams of schema labels are in nearly all
+    trees. join() meets the same pairs by their rarest grams.
     ``tau`` drops pairs whose sizes differ by more before the sum. ``hint``: merge, shuffle_hash or broadcast.
     """
     right = right_of(b).hint(hint) if hint else right_of(b)
@@ -49,21 +54,45 @@ def equi(a: DataFrame, b: DataFrame, tau: int, strategy: str | None = None, size
     return _matches(overlaps(a, b, tau if size_filter else None, hint)).where(F.col("dist") <= tau)
 
 
+def _small_classes(idx: DataFrame, tau: int) -> tuple[DataFrame, DataFrame]:
+    """((tid, n, bag), (n, bag, trees)) of trees of at most ``tau`` grams: members, and classes of equal gram sets and sizes."""
+    members = idx.where(F.col("n") <= tau).groupBy("tid").agg(F.max("n").cast("int").alias("n"), F.array_sort(F.collect_set("gram")).alias("bag"))
+    members = store(members)
+    return members, store(members.groupBy("n", "bag").agg(F.count("*").alias("trees")))
+
+
 def disjoint_pairs(a: DataFrame, b: DataFrame, tau: int, self_join: bool = False) -> DataFrame:
-    """Pairs within ``tau`` that share no gram: both are no larger than tau together. Few trees are so small."""
-    left = sizes_of(a).where(F.col("n") <= tau).select(F.col("tid").alias("ltid"), F.col("n").alias("ln"))
-    right = sizes_of(b).where(F.col("n") <= tau).select(F.col("tid").alias("rtid"), F.col("n").alias("rn"))
-    # Sizes up to tau are few values: an equality join on them, not on all pairs of trees.
-    fits = left.withColumn("rn", F.explode(F.sequence(F.lit(0), F.lit(tau) - F.col("ln")))).join(right.withColumn("rn", F.col("rn").cast("int")), "rn")
+    """Pairs within ``tau`` that share no gram: both are no larger than tau together. Few trees are so small.
+
+    Trees of equal gram sets are one class. Of two classes that hold the commonest gram none is looked at: where all
+    trees have one, as under a common root label, nothing is left. Classes meet by equality of size and of whether
+    they hold that gram; members come back for classes that are disjoint, and each such pair is a result.
+    """
+    left, left_classes = _small_classes(a, tau)
+    right, right_classes = (left, left_classes) if self_join else _small_classes(b, tau)
+    both = left_classes if self_join else left_classes.unionByName(right_classes)
+    common = both.select(F.explode("bag").alias("gram"), "trees").groupBy("gram").agg(F.sum("trees").alias("trees"))
+    common = common.agg(F.max_by("gram", F.struct("trees", "gram")).alias("common"))  # one row
+
+    def marked(classes: DataFrame) -> DataFrame:
+        return classes.select("n", "bag").crossJoin(F.broadcast(common)).withColumn("has", F.array_contains("bag", F.col("common"))).drop("common")
+
+    x = marked(left_classes).select(
+        F.col("n").alias("ln"), F.col("bag").alias("lbag"), F.explode(F.sequence(F.lit(0), F.lit(tau) - F.col("n"))).alias("rn"),
+        F.when(F.col("has"), F.array(F.lit(False))).otherwise(F.array(F.lit(False), F.lit(True))).alias("may"),
+    ).withColumn("has", F.explode("may")).drop("may")
+    y = marked(right_classes).select(F.col("n").alias("rn"), F.col("bag").alias("rbag"), "has")
+    apart = x.join(y, ["rn", "has"]).where(~F.arrays_overlap("lbag", "rbag")).select("ln", "lbag", "rn", "rbag")
+    out = apart.join(left.select(F.col("tid").alias("ltid"), F.col("n").alias("ln"), F.col("bag").alias("lbag")), ["ln", "lbag"])
+    out = out.join(right.select(F.col("tid").alias("rtid"), F.col("n").alias("rn"), F.col("bag").alias("rbag")), ["rn", "rbag"])
     if self_join:
-        fits = fits.where("ltid < rtid")
-    small_a, small_b = a.join(left.select(F.col("ltid").alias("tid")), "tid", "left_semi"), b.join(right.select(F.col("rtid").alias("tid")), "tid", "left_semi")
-    meet = left_of(small_a).join(right_of(small_b), "gram").select("ltid", "rtid").distinct()
-    return fits.join(meet, ["ltid", "rtid"], "left_anti").select("ltid", "rtid", F.lit(0).cast("long").alias("overlap"), (F.col("ln") + F.col("rn")).cast("long").alias("dist"))
+        out = out.where("ltid < rtid")
+    return out.select("ltid", "rtid", F.lit(0).cast("long").alias("overlap"), (F.col("ln") + F.col("rn")).cast("long").alias("dist"))
 
 
 def complete(a: DataFrame, b: DataFrame, tau: int, strategy: str | None = None) -> DataFrame:
     """All pairs within ``tau``: the equality join and the pairs that share nothing."""
+    a, b = store(a), store(b)
     return equi(a, b, tau, strategy).unionByName(disjoint_pairs(a, b, tau))
 
 
@@ -79,41 +108,73 @@ def nested_loop(a: DataFrame, b: DataFrame, tau: int, max_pairs: float = 5e8) ->
 
 def for_pairs(a: DataFrame, b: DataFrame, pairs: DataFrame) -> DataFrame:
     """Distances of given pairs (ltid, rtid); trees that the indexes lack give none."""
-    sized = pairs.join(sizes_of(a).select(F.col("tid").alias("ltid"), F.col("n").alias("ln")), "ltid").join(sizes_of(b).select(F.col("tid").alias("rtid"), F.col("n").alias("rn")), "rtid")
-    met = pairs.join(left_of(a).select("ltid", "gram", "lcnt"), "ltid").join(right_of(b).select("rtid", "gram", "rcnt"), ["rtid", "gram"])
-    got = met.groupBy("ltid", "rtid").agg(F.sum(F.least("lcnt", "rcnt")).alias("overlap"))
-    return _matches(sized.join(got, ["ltid", "rtid"], "left").withColumn("overlap", F.coalesce("overlap", F.lit(0).cast("long"))))
-
-
-def tokens(idx: DataFrame, frequency: DataFrame) -> DataFrame:
-    """(tid, gram, k, n, pos): occurrences k of each gram as single tokens, rarest first within the tree."""
-    single = idx.join(frequency, "gram").select("tid", "gram", "n", "df", F.explode(F.sequence(F.lit(1), F.col("cnt").cast("int"))).alias("k"))
-    return single.withColumn("pos", F.row_number().over(W.partitionBy("tid").orderBy("df", "gram", "k")))
-
-
-def prefix_candidates(a: DataFrame, b: DataFrame, tau: int, positional: bool = True, self_join: bool = False) -> DataFrame:
+    sized = pairs.select("ltid", "rtid").distinct().join(sizes_of(b).select(F.col("tid").alias("rtid"), F.col("n").alias("rn")), "rtid")
+    met = sized.join(left_of(a), "ltid").join(right_of(b).select("rtid", "gram", "rcnt"), ["rtid", "gram"], "left")
+    shared = F.sum(F.least("lcnt", F.coalesce("rcnt", F.lit(0))))
+    return _matches(met.groupBy("ltid", "rtid").agg(F.max("ln").alias("ln"), F.max("rn").alias("rn"), shared.alias("overlap")))
+
+
+def same_trees(a: DataFrame, b: DataFrame) -> DataFrame:
+    """Distances of the trees that have one id in both indexes: bags meet by tree and gram, and no pair is listed."""
+    x, y = left_of(a).withColumnRenamed("ltid", "tid"), right_of(b).withColumnRenamed("rtid", "tid")
+    met = x.join(y, ["tid", "gram"], "full_outer").groupBy("tid").agg(
+        F.max("ln").alias("ln"), F.max("rn").alias("rn"), F.sum(F.least(F.coalesce("lcnt", F.lit(0)), F.coalesce("rcnt", F.lit(0)))).alias("overlap")
+    )
+    return _matches(met.where("ln IS NOT NULL AND rn IS NOT NULL").select(F.col("tid").alias("ltid"), F.col("tid").alias("rtid"), "ln", "rn", "overlap"))
+
+
+def verified(a: DataFrame, b: DataFrame, pairs: DataFrame, tau: int) -> DataFrame:
+    """The pairs within ``tau`` of candidates that share a gram."""
+    met = pairs.join(left_of(a), "ltid").join(right_of(b), ["rtid", "gram"])
+    got = met.groupBy("ltid", "rtid").agg(F.max("ln").alias("ln"), F.max("rn").alias("rn"), F.sum(F.least("lcnt", "rcnt")).alias("overlap"))
+    return _matches(got).where(F.col("dist") <= tau)
+
+
+def tokens(idx: DataFrame, frequency: DataFrame, most: int | None = None) -> DataFrame:
+    """(tid, gram, k, n, pos): occurrences k of each gram as single tokens, rarest first within the tree; the first ``most``."""
+    rows = idx.join(frequency, "gram")
+    by_tree = W.partitionBy("tid").orderBy("df", "gram")
+    if most is not None:
+        rows = rows.withColumn("rank", F.row_number().over(by_tree)).where(F.col("rank") <= most)
+    upto = F.col("cnt").cast("int") if most is None else F.least(F.col("cnt").cast("int"), F.lit(most))
+    before = F.coalesce(F.sum("cnt").over(by_tree.rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    rows = rows.withColumn("before", before).select("tid", "gram", "n", "before", F.explode(F.sequence(F.lit(1), upto)).alias("k"))
+    rows = rows.select("tid", "gram", "k", "n", (F.col("before") + F.col("k")).cast("int").alias("pos"))
+    return rows if most is None else rows.where(F.col("pos") <= most)
+
+
+def prefixes(a: DataFrame, b: DataFrame | None, tau: int) -> tuple[DataFrame, DataFrame]:
+    """The tau + 1 rarest tokens of each tree of both indexes, under one order; b None: of one index, once."""
+    every = a.select("gram") if b is None else a.select("gram").unionAll(b.select("gram"))
+    df = every.groupBy("gram").agg(F.count("*").alias("df"))
+    left = store(tokens(a, df, tau + 1))
+    return left, left if b is None else store(tokens(b, df, tau + 1))
+
+
+def prefix_candidates(a: DataFrame, b: DataFrame | None, tau: int, positional: bool = True) -> DataFrame:
     """(ltid, rtid) that share one of their tau + 1 rarest tokens: any pair within tau that shares a token does.
 
-    ``positional``: drop pairs whose remaining tokens cannot make up the overlap needed.
+    ``b`` None: pairs ltid < rtid of one index. ``positional``: drop pairs whose remaining tokens cannot make up the
+    overlap needed.
     """
-    df = a.select("gram").unionAll(b.select("gram")).groupBy("gram").agg(F.count("*").alias("df"))
-    left = tokens(a, df).where(F.col("pos") <= tau + 1).select(F.col("tid").alias("ltid"), "gram", "k", F.col("n").alias("ln"), F.col("pos").alias("lp"))
-    right = tokens(b, df).where(F.col("pos") <= tau + 1).select(F.col("tid").alias("rtid"), "gram", "k", F.col("n").alias("rn"), F.col("pos").alias("rp"))
-    rows = left.join(right, ["gram", "k"]).where(F.abs(F.col("ln") - F.col("rn")) <= tau)
-    if self_join:
+    left, right = prefixes(a, b, tau)
+    x = left.select(F.col("tid").alias("ltid"), "gram", "k", F.col("n").alias("ln"), F.col("pos").alias("lp"))
+    y = right.select(F.col("tid").alias("rtid"), "gram", "k", F.col("n").alias("rn"), F.col("pos").alias("rp"))
+    rows = x.join(y, ["gram", "k"]).where(F.abs(F.col("ln") - F.col("rn")) <= tau)
+    if b is None:
         rows = rows.where("ltid < rtid")
-    if positional:
-        # Tokens before the first shared one are unshared, and so is the difference of what follows it.
-        rows = rows.groupBy("ltid", "rtid").agg(F.min(F.struct("lp", "rp", "ln", "rn")).alias("s"))
-        rest = F.abs((F.col("s.ln") - F.col("s.lp")) - (F.col("s.rn") - F.col("s.rp")))
-        rows = rows.where(F.col("s.lp") + F.col("s.rp") - 2 + rest <= tau)
-    return rows.select("ltid", "rtid").distinct()
+    if not positional:
+        return rows.select("ltid", "rtid").distinct()
+    # Tokens before the first shared one are unshared, and so is the difference of what follows it.
+    rows = rows.groupBy("ltid", "rtid").agg(F.min(F.struct("lp", "rp", "ln", "rn")).alias("s"))
+    rest = F.abs((F.col("s.ln") - F.col("s.lp")) - (F.col("s.rn") - F.col("s.rp")))
+    return rows.where(F.col("s.lp") + F.col("s.rp") - 2 + rest <= tau).select("ltid", "rtid")
 
 
 def prefix(a: DataFrame, b: DataFrame, tau: int, positional: bool = True, completed: bool = True) -> DataFrame:
-    """All pairs within ``tau`` by prefix candidates and exact verification."""
-    found = for_pairs(a, b, prefix_candidates(a, b, tau, positional)).where(F.col("dist") <= tau)
-    found = found.where("overlap > 0")
+    """All pairs within ``tau`` by prefix candidates and exact verification. Both indexes are read from storage."""
+    a, b = store(a), store(b)
+    found = verified(a, b, store(prefix_candidates(a, b, tau, positional)), tau)
     return found.unionByName(disjoint_pairs(a, b, tau)) if completed else found
 
 
@@ -124,7 +185,8 @@ def join(a: DataFrame, b: DataFrame, tau: int) -> DataFrame:
 
 def self_join(idx: DataFrame, tau: int, completed: bool = True) -> DataFrame:
     """Pairs ltid < rtid of one collection within ``tau``."""
-    found = for_pairs(idx, idx, prefix_candidates(idx, idx, tau, self_join=True)).where((F.col("dist") <= tau) & (F.col("overlap") > 0))
+    idx = store(idx)
+    found = verified(idx, idx, store(prefix_candidates(idx, None, tau)), tau)
     return found.unionByName(disjoint_pairs(idx, idx, tau, self_join=True)) if completed else found
 
 
@@ -134,10 +196,13 @@ def normalised(rows: DataFrame, limit: float | None = None) -> DataFrame:
     return out if limit is None else out.where(F.col("ndist") <= limit)
 
 
-def matrix(a: DataFrame, b: DataFrame) -> DataFrame:
-    """Distances of all pairs, through the overlaps rather than pair by pair."""
+def matrix(a: DataFrame, b: DataFrame, max_pairs: float = 5e8) -> DataFrame:
+    """Distances of all pairs, through the overlaps rather than pair by pair. The result has a row per pair: refused beyond ``max_pairs``."""
+    a, b = store(a), store(b)
     left = sizes_of(a).select(F.col("tid").alias("ltid"), F.col("n").alias("ln"))
     right = sizes_of(b).select(F.col("tid").alias("rtid"), F.col("n").alias("rn"))
+    if (pairs := left.count() * right.count()) > max_pairs:
+        raise ValueError(f"{pairs} pairs: use join() instead")
     rows = left.crossJoin(right).join(overlaps(a, b).select("ltid", "rtid", "overlap"), ["ltid", "rtid"], "left")
     return _matches(rows.withColumn("overlap", F.coalesce("overlap", F.lit(0).cast("long"))))
 
@@ -156,40 +221,56 @@ def mutual_best(matches: DataFrame) -> DataFrame:
     return ranked.where("a = 1 AND b = 1").drop("a", "b")
 
 
-def clusters(matches: DataFrame, rounds: int = 50) -> DataFrame:
-    """(tid, cluster): connected components of matches by the least id, with pointer jumping each round."""
+def clusters(matches: DataFrame, rounds: int = 200) -> DataFrame:
+    """(tid, cluster): connected components of matches by the least id, with pointer jumping each round.
+
+    Rounds grow with the logarithm of the longest chain; more than ``rounds`` raise, for labels would be unfinished.
+    """
     both = matches.select(F.col("ltid").alias("x"), F.col("rtid").alias("y"))
-    both = both.unionByName(both.select(F.col("y").alias("x"), F.col("x").alias("y"))).distinct()
-    state = both.groupBy("x").agg(F.min("y").alias("m")).select(F.col("x").alias("tid"), F.least("x", "m").alias("cluster")).checkpoint()
-    both = both.checkpoint()
+    both = store(both.unionByName(both.select(F.col("y").alias("x"), F.col("x").alias("y"))).distinct())
+    state = store(both.groupBy("x").agg(F.min("y").alias("m")).select(F.col("x").alias("tid"), F.least("x", "m").alias("cluster")))
     for _ in range(rounds):
         near = both.join(state.select(F.col("tid").alias("y"), "cluster"), "y").groupBy("x").agg(F.min("cluster").alias("c"))
         jump = state.select(F.col("tid").alias("cluster"), F.col("cluster").alias("up"))
-        new = state.join(near, state["tid"] == near["x"], "left").join(jump, "cluster", "left").select("tid", F.least("cluster", "c", "up").alias("cluster")).checkpoint()
-        same = new.join(state.withColumnRenamed("cluster", "old"), "tid").where("cluster <> old").isEmpty()
-        state = new
-        if same:
-            break
-    return state
+        new = state.join(near, state["tid"] == near["x"], "left").join(jump, "cluster", "left")
+        new = store(new.select("tid", F.least("cluster", "c", "up").alias("cluster"), (F.least("c", "up") < F.col("cluster")).alias("moved")))
+        state = new.select("tid", "cluster")
+        if new.where("moved").isEmpty():
+            return state
+    raise RuntimeError(f"components are unfinished after {rounds} rounds")
 
 
-def probe(idx: DataFrame, tree: DataFrame, tau: int, most_rows: int = 100_000) -> DataFrame:
-    """Matches of probe trees in a stored index: their grams, if few enough, go to the index instead of a shuffle of it."""
+def probe(idx: DataFrame, tree: DataFrame, tau: int, most_rows: int = 100_000, completed: bool = True) -> DataFrame:
+    """Matches (ltid: probe, rtid: stored) of probe trees in a stored index.
+
+    The probes' grams, if few enough, go to the index instead of a shuffle of it. Of an index that write_index()
+    partitioned (column ``part``), only the folders of those grams are read.
+    """
+    tree = store(tree)
     small = tree.limit(most_rows + 1).count() <= most_rows
-    return equi(tree, idx, tau, None) if not small else _matches(
-        left_of(tree).hint("broadcast").join(right_of(idx), "gram").where(F.abs(F.col("ln") - F.col("rn")) <= tau)
-        .groupBy("ltid", "rtid").agg(F.max("ln").alias("ln"), F.max("rn").alias("rn"), F.sum(F.least("lcnt", "rcnt")).alias("overlap"))
-    ).where(F.col("dist") <= tau)
+    within = idx
+    if small and "part" in idx.columns:
+        parts = int(idx.agg(F.max("part")).first()[0] or 0) + 1
+        wanted = [r["part"] for r in tree.select(F.pmod("gram", F.lit(parts)).alias("part")).distinct().collect()]  # no more than there are folders
+        within = idx.where(F.col("part").isin(wanted))
+    if small:
+        met = left_of(tree).hint("broadcast").join(right_of(within), "gram").where(F.abs(F.col("ln") - F.col("rn")) <= tau)
+        got = met.groupBy("ltid", "rtid").agg(F.max("ln").alias("ln"), F.max("rn").alias("rn"), F.sum(F.least("lcnt", "rcnt")).alias("overlap"))
+        found = _matches(got).where(F.col("dist") <= tau)
+    else:
+        found = prefix(tree, idx, tau, completed=False)
+    return found.unionByName(disjoint_pairs(tree, idx, tau)) if completed else found
 
 
 def join_work(a: DataFrame, b: DataFrame, tau: int) -> DataFrame:
     """(method, work): pairs of the nested loop, gram matches of the equality join, candidate rows of the prefix join."""
+    a, b = store(a), store(b)
     na, nb = (x.agg(F.count_distinct("tid").alias("n")) for x in (a, b))
     loop = na.crossJoin(nb.withColumnRenamed("n", "m")).select(F.lit("nested loop").alias("method"), (F.col("n") * F.col("m")).alias("work"))
     fa, fb = (x.groupBy("gram").agg(F.count("*").alias(c)) for x, c in ((a, "x"), (b, "y")))
     gram = fa.join(fb, "gram").agg(F.coalesce(F.sum(F.col("x") * F.col("y")), F.lit(0)).alias("work")).select(F.lit("gram join").alias("method"), "work")
     df = a.select("gram").unionAll(b.select("gram")).groupBy("gram").agg(F.count("*").alias("df"))
-    pa, pb = (tokens(x, df).where(F.col("pos") <= tau + 1).groupBy("gram", "k").agg(F.count("*").alias(c)) for x, c in ((a, "x"), (b, "y")))
+    pa, pb = (tokens(x, df, tau + 1).groupBy("gram", "k").agg(F.count("*").alias(c)) for x, c in ((a, "x"), (b, "y")))
     pre = pa.join(pb, ["gram", "k"]).agg(F.coalesce(F.sum(F.col("x") * F.col("y")), F.lit(0)).alias("work")).select(F.lit("prefix join").alias("method"), "work")
     return loop.unionByName(gram).unionByName(pre)
 
@@ -217,15 +298,28 @@ def path_bag_distance(nodes_a: DataFrame, nodes_b: DataFrame) -> DataFrame:
 
 
 class Forest:
-    """A collection of trees, to be indexed and joined."""
+    """A collection of trees, to be indexed, joined and judged: Forest(nodes).index(spec).join(other, tau).evaluate(truth)."""
+
+    def __init__(self, nodes: DataFrame, idx: DataFrame | None = None, spec: GramSpec | None = None):
+        self.nodes, self.idx, self.spec = nodes, idx, spec
+
+    def index(self, spec: GramSpec = GramSpec()) -> Forest:
+        return Forest(self.nodes, store(build_index(self.nodes, spec)), spec)
+
+    def join(self, other: Forest, tau: int) -> Matches:
+        if self.idx is None or other.idx is None or self.spec != other.spec:
+            raise ValueError("index both forests by one spec first")
+        return Matches(join(self.idx, other.idx, tau), tau)
+
 
-    def __init__(self, nodes: DataFrame, spec=None):
-        self.nodes, self.spec = nodes, spec
+class Matches:
+    """Pairs found within a threshold."""
 
-    def index(self, spec) -> Forest:
-        out = Forest(self.nodes, spec)
-        out.idx = build_index(self.nodes, spec)
-        return out
+    def __init__(self, rows: DataFrame, tau: int):
+        self.rows, self.tau = rows, tau
 
-    def join(self, other: Forest, tau: int) -> DataFrame:
-        return join(self.idx, other.idx, tau)
+    def evaluate(self, truth: DataFrame, taus: list[int] | None = None) -> DataFrame:
+        """Precision and recall against truth(ltid, rtid) at the thresholds, by default at the join's own."""
+        if taus and max(taus) > self.tau:
+            raise ValueError("pairs were joined up to a smaller threshold")
+        return precision_recall(self.rows, truth, taus or [self.tau])

@@ -13,6 +13,7 @@ from ..operators import edit, evaluate, index, join, noise, relops, strings, the
 from ..sources import NODE_SCHEMA, from_struct, load, markup
 from ..sources import customer_tree, dialogue_tree, document_tree, geo_tree, order_tree, part_tree, session_tree, supplier_tree, vector_tree  # noqa: I001
 from ..spec import GramSpec
+from ..storage import store
 from .. import streaming
 from . import sqltext as q
 
@@ -38,8 +39,9 @@ def nodes(recipe: str) -> Callable[[SparkSession, str], DataFrame]:
 
 
 def clean_and_noisy(s: SparkSession, d: str, recipe: str, rate: int = 20, spec: GramSpec = FAST) -> tuple[DataFrame, DataFrame]:
+    """Stored indexes of a forest and its noisy copy: built once, read by every step of a query."""
     own = nodes(recipe)(s, d)
-    return index.build_index(own, spec), index.build_index(noise.make_noisy(own, rate, rate)[0], spec)
+    return store(index.build_index(own, spec)), store(index.build_index(noise.make_noisy(own, rate, rate)[0], spec))
 
 
 def both_sql(recipe: str, rate: int = 20, kind: str = "window") -> list[str]:
@@ -115,15 +117,21 @@ def same_pairs(idx: DataFrame) -> DataFrame:
 
 
 def distance_pairs(s: SparkSession, d: str, recipe: str = "order") -> DataFrame:
-    a, b = clean_and_noisy(s, d, recipe)
-    return join.for_pairs(a, b, same_pairs(a))
+    return join.same_trees(*clean_and_noisy(s, d, recipe))
+
+
+def distance_given_pairs(s: SparkSession, d: str) -> DataFrame:
+    """Distances of a list of pairs: every tree with its noisy copy and with that of the next id."""
+    a, b = clean_and_noisy(s, d, "customer")
+    near = F.explode(F.array(F.col("tid"), F.col("tid") + 1)).alias("rtid")
+    return join.for_pairs(a, b, a.select(F.col("tid").alias("ltid"), near).distinct())
 
 
 _PAIR_SQL = """SELECT a.tid AS ltid, a.tid AS rtid, coalesce(o.overlap, 0)::BIGINT AS overlap, (a.n + b.n - 2 * coalesce(o.overlap, 0))::BIGINT AS dist
 FROM (SELECT tid, max(n) AS n FROM a_idx GROUP BY tid) a JOIN (SELECT tid, max(n) AS n FROM b_idx GROUP BY tid) b ON a.tid = b.tid
 LEFT JOIN (SELECT l.tid, sum(least(l.cnt, r.cnt))::BIGINT AS overlap FROM a_idx l JOIN b_idx r ON l.tid = r.tid AND l.gram = r.gram GROUP BY 1) o ON o.tid = a.tid"""
 add("distance_pairs", distance_pairs, pair_sql("order", _PAIR_SQL))
-add("distance_given_pairs", lambda s, d: distance_pairs(s, d, "customer"), pair_sql("customer", _PAIR_SQL))
+add("distance_given_pairs", distance_given_pairs, pair_sql("customer", "SELECT ltid, rtid, overlap, dist FROM pairs WHERE rtid - ltid IN (0, 1)"))
 
 
 def on_both(f: Callable[[DataFrame, DataFrame], DataFrame], recipe: str = "supplier", spec: GramSpec = FAST, rate: int = 20):
@@ -159,10 +167,12 @@ add("join_size_filter", on_both(lambda a, b: join.equi(a, b, TAU)), pair_sql("su
 add("join_overlaps", on_both(lambda a, b: join.overlaps(a, b).select("ltid", "rtid", "overlap")), pair_sql("supplier", "SELECT ltid, rtid, overlap FROM over_"))
 add("join_complete", on_both(lambda a, b: join.complete(a, b, 20)), pair_sql("supplier", _WITHIN.format("pairs", 20)))
 add("join_prefix", on_both(lambda a, b: join.join(a, b, 60), "customer"), pair_sql("customer", _WITHIN.format("pairs", 60)))
-add("join_prefix_orders", on_both(lambda a, b: join.join(a, b, TAU), "order"))
+ORDER_TAU = 20
+add("join_prefix_orders", on_both(lambda a, b: join.join(a, b, ORDER_TAU), "order"), q.query([*both_sql("order")[:-3], *q.prefix_join("a", "b", ORDER_TAU)], "SELECT * FROM joined"))
 add("join_self", lambda s, d: join.self_join(index.build_index(supplier_tree(s, d), FAST), 20),
     q.query([*q.index("a", q.supplier_nodes()), "b_idx AS (SELECT * FROM a_idx)", *q.SIZES, q.OVER, q.ALL_PAIRS], "SELECT * FROM pairs WHERE ltid < rtid AND dist <= 20"))
-add("join_self_orders", lambda s, d: join.self_join(index.build_index(order_tree(s, d), FAST), TAU))
+add("join_self_orders", lambda s, d: join.self_join(index.build_index(order_tree(s, d), FAST), ORDER_TAU),
+    q.query([*q.index("a", q.order_nodes()), *q.prefix_join("a", "a", ORDER_TAU)], "SELECT * FROM joined WHERE ltid < rtid"))
 add("join_topk", on_both(lambda a, b: join.topk(a, b, 3)), pair_sql("supplier", "SELECT ltid, rtid, overlap, dist, rank FROM (SELECT *, row_number() OVER (PARTITION BY ltid ORDER BY dist, rtid) AS rank FROM met) WHERE rank <= 3"))
 add("join_normalised", on_both(lambda a, b: join.normalised(join.overlaps(a, b), 0.4)), pair_sql("supplier", "SELECT * FROM (SELECT ltid, rtid, round((ln + rn - 2 * overlap) / (ln + rn)::DOUBLE, 6) AS ndist FROM over_) WHERE ndist <= 0.4"))
 _BEST = "SELECT ltid, rtid, overlap, dist FROM (SELECT *, row_number() OVER (PARTITION BY ltid ORDER BY dist, rtid) AS x, row_number() OVER (PARTITION BY rtid ORDER BY dist, ltid) AS y FROM met WHERE dist <= 20) WHERE x = 1 AND y = 1"
@@ -170,10 +180,6 @@ add("join_mutual_best", on_both(lambda a, b: join.mutual_best(join.equi(a, b, 20
 
 
 def join_clusters(s: SparkSession, d: str) -> DataFrame:
-    if not s.conf.get("spark.checkpoint.dir", None) and not s.sparkContext._jsc.sc().getCheckpointDir().isDefined():
-        import tempfile
-
-        s.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="hiermatch-"))  # a session without any, as in tests
     return join.clusters(join.self_join(index.build_index(supplier_tree(s, d), FAST), 20))
 
 
@@ -364,8 +370,8 @@ def exp_sorting_failure(s: SparkSession, d: str) -> DataFrame:
     own = order_tree(s, d)
     trees = edit.tree_strings(own).select(F.col("tid").alias("ltid"), F.col("tid").alias("rtid"), F.col("tree").alias("ltree"), F.col("tree").alias("rtree"))
     sorted_ = edit.edit_distances(trees, "sorted_ordered", tie="desc").select("ltid", F.col("dist").alias("edit"))
-    a = index.build_index(own)
-    return sorted_.join(join.for_pairs(a, a, same_pairs(a)).select("ltid", F.col("dist").alias("gram")), "ltid")
+    a = store(index.build_index(own))
+    return sorted_.join(join.same_trees(a, a).select("ltid", F.col("dist").alias("gram")), "ltid")
 
 
 add("exp_sorting_failure", exp_sorting_failure)
@@ -376,7 +382,7 @@ def rank_agreement(s: SparkSession, d: str) -> DataFrame:
     noisy = noise.make_noisy(own, 20, 20)[0]
     exact = edit.edit_distances(edit.paired(own, noisy), "unordered_exact").select("ltid", F.col("dist").alias("exact"))
     a, b = index.build_index(own), index.build_index(noisy)
-    rows = join.for_pairs(a, b, same_pairs(a)).select("ltid", F.col("dist").alias("gram")).join(exact, "ltid")
+    rows = join.same_trees(a, b).select("ltid", F.col("dist").alias("gram")).join(exact, "ltid")
     return edit.rank_agreement(rows, "exact", "gram")
 
 
@@ -545,7 +551,7 @@ def fuzzy_label_index(s: SparkSession, d: str) -> DataFrame:
     rows = []
     for name, x, y in (("raw", own, loud), ("normalised", plain(own), plain(loud))):
         a, b = index.build_index(x), index.build_index(y)
-        rows.append(join.for_pairs(a, b, same_pairs(a)).agg(F.sum("dist").alias("total")).select(F.lit(name).alias("labels"), (F.col("total") > 0).alias("apart")))
+        rows.append(join.same_trees(a, b).agg(F.sum("dist").alias("total")).select(F.lit(name).alias("labels"), (F.col("total") > 0).alias("apart")))
     return rows[0].unionByName(rows[1])
 
 

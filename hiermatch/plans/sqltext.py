@@ -129,11 +129,11 @@ def noisy(nodes: str, missing: int, spelling: int, seed: str = "n") -> str:
 
 
 def siblings(name: str) -> str:
-    return f"{name}_sib AS (SELECT tid, pid, row_number() OVER (PARTITION BY tid, pid ORDER BY label, nid) - 1 AS pos, label, count(*) OVER (PARTITION BY tid, pid) AS f FROM {name}_nodes WHERE pid IS NOT NULL)"
+    return f"{name}_sib AS MATERIALIZED (SELECT tid, pid, row_number() OVER (PARTITION BY tid, pid ORDER BY label, nid) - 1 AS pos, label, count(*) OVER (PARTITION BY tid, pid) AS f FROM {name}_nodes WHERE pid IS NOT NULL)"
 
 
 def rings(name: str, w: int) -> str:
-    return f"""{name}_ring AS (SELECT s.tid, s.pid, s.slot, b.label, s.m FROM
+    return f"""{name}_ring AS MATERIALIZED (SELECT s.tid, s.pid, s.slot, b.label, s.m FROM
       (SELECT tid, pid, m, unnest(range(m)) AS slot FROM (SELECT DISTINCT tid, pid, greatest(f, {w}) AS m FROM {name}_sib)) s
       LEFT JOIN {name}_sib b ON b.tid = s.tid AND b.pid = s.pid AND b.pos = s.slot)"""
 
@@ -175,22 +175,42 @@ def index(name: str, nodes: str, p: int = 2, q: int = 2, w: int = 3, kind: str =
     text = "stem || '|' || base"
     gram = h60(text) if code == "md5" else text
     return [
-        f"{name}_nodes AS ({nodes})", siblings(name), rings(name, w),
+        f"{name}_nodes AS MATERIALIZED ({nodes})", siblings(name), rings(name, w),
         window_bases(name, w, q) if kind == "window" else other_bases(name, kind, w, q), stems(name, p),
         f"""{name}_prof AS (SELECT s.tid, s.nid, stem, base FROM {name}_stems s JOIN (SELECT * FROM {name}_bases UNION ALL
           SELECT tid, nid, '{blank}' FROM {name}_nodes n WHERE NOT EXISTS (SELECT 1 FROM {name}_nodes k WHERE k.tid = n.tid AND k.pid = n.nid)) b
           ON b.tid = s.tid AND b.nid = s.nid)""",
         f"{name}_gram AS (SELECT tid, {gram} AS gram FROM {name}_prof)",
-        f"{name}_idx AS (SELECT tid, gram, count(*) AS cnt, (sum(count(*)) OVER (PARTITION BY tid))::BIGINT AS n FROM {name}_gram GROUP BY tid, gram)",
+        f"{name}_idx AS MATERIALIZED (SELECT tid, gram, count(*) AS cnt, (sum(count(*)) OVER (PARTITION BY tid))::BIGINT AS n FROM {name}_gram GROUP BY tid, gram)",
     ]
 
 
 OVERLAPS = "SELECT l.tid AS ltid, r.tid AS rtid, max(l.n) AS ln, max(r.n) AS rn, sum(least(l.cnt, r.cnt))::BIGINT AS overlap FROM a_idx l JOIN b_idx r USING (gram) GROUP BY 1, 2"
 SIZES = ["a_size AS (SELECT tid, max(n) AS n FROM a_idx GROUP BY tid)", "b_size AS (SELECT tid, max(n) AS n FROM b_idx GROUP BY tid)"]
-OVER = f"over_ AS ({OVERLAPS})"
+OVER = f"over_ AS MATERIALIZED ({OVERLAPS})"
 ALL_PAIRS = "pairs AS (SELECT a.tid AS ltid, b.tid AS rtid, coalesce(overlap, 0)::BIGINT AS overlap, (a.n + b.n - 2 * coalesce(overlap, 0))::BIGINT AS dist FROM a_size a CROSS JOIN b_size b LEFT JOIN over_ ON over_.ltid = a.tid AND over_.rtid = b.tid)"
 MET = "met AS (SELECT ltid, rtid, overlap, (ln + rn - 2 * overlap)::BIGINT AS dist FROM over_)"
 
 
+def prefix_join(left: str, right: str, tau: int) -> list[str]:
+    """CTEs up to ``joined``: pairs within tau of two indexes, met by their tau + 1 rarest tokens, with those that share none."""
+    token = """{0}_tok AS (SELECT tid, gram, k, n FROM (SELECT *, unnest(range(before + 1, before + cnt + 1)) AS pos, unnest(range(1, cnt + 1)) AS k FROM
+      (SELECT i.*, coalesce(sum(cnt) OVER (PARTITION BY tid ORDER BY df, i.gram ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS before FROM {0}_idx i JOIN freq USING (gram))
+      WHERE before <= {1}) WHERE pos <= {1} + 1)"""
+    every = f"SELECT gram FROM {left}_idx" + ("" if left == right else f" UNION ALL SELECT gram FROM {right}_idx")
+    small = f"SELECT tid, max(n) AS n FROM {{0}}_idx WHERE n <= {tau} GROUP BY tid"
+    return [
+        f"freq AS MATERIALIZED (SELECT gram, count(*) AS df FROM ({every}) GROUP BY gram)",
+        *(token.format(t, tau) for t in dict.fromkeys((left, right))),
+        f"cand AS MATERIALIZED (SELECT DISTINCT x.tid AS ltid, y.tid AS rtid FROM {left}_tok x JOIN {right}_tok y ON x.gram = y.gram AND x.k = y.k AND abs(x.n - y.n) <= {tau})",
+        f"""near AS (SELECT ltid, rtid, max(x.n) AS ln, max(y.n) AS rn, sum(least(x.cnt, y.cnt))::BIGINT AS overlap
+          FROM cand JOIN {left}_idx x ON x.tid = ltid JOIN {right}_idx y ON y.tid = rtid AND y.gram = x.gram GROUP BY 1, 2)""",
+        f"""apart AS (SELECT x.tid AS ltid, y.tid AS rtid, x.n + y.n AS dist FROM ({small.format(left)}) x JOIN ({small.format(right)}) y ON x.n + y.n <= {tau}
+          WHERE NOT EXISTS (SELECT 1 FROM {left}_idx l JOIN {right}_idx r ON l.gram = r.gram WHERE l.tid = x.tid AND r.tid = y.tid AND l.n <= {tau} AND r.n <= {tau}))""",
+        f"""joined AS (SELECT ltid, rtid, overlap, (ln + rn - 2 * overlap)::BIGINT AS dist FROM near WHERE ln + rn - 2 * overlap <= {tau}
+          UNION ALL SELECT ltid, rtid, 0::BIGINT, dist::BIGINT FROM apart)""",
+    ]
+
+
 def query(ctes: list[str], body: str, recursive: bool = False) -> str:
     return f"WITH {'RECURSIVE ' if recursive else ''}" + ",\n".join(ctes) + "\n" + body
