@@ -1,14 +1,18 @@
-"""Exact repeats of long byte strings, by a logarithmic family of suffix indexes.
+"""Exact repeats of long byte strings, by a logarithmic family of suffix arrays.
 
-A suffix counts by its first ``length`` bytes: two suffixes match if these are equal. The index of a
-batch is the sorted array of its suffixes' fingerprints with their owners; batches are merge-scanned
-against the levels that are there, and levels of like size merge, so that there are logarithmically
-many. Shards by fingerprint make the family distributed.
+A suffix counts by its first ``length`` bytes: two suffixes match if these are equal. A batch of texts gets a suffix
+array, its suffixes in the order of their bytes; the array is merge-scanned against those of earlier batches (levels),
+which tells the suffixes that occurred before; the new ones become a level, and levels of like size merge, so that
+there are logarithmically many. Batches come in document order: what a level holds starts earlier.
 
-Two things keep this small. First, only suffixes of strings that can repeat are indexed: every string
-of ``length`` bytes has one anchor, its least hashed stretch of ``length // 2`` bytes, and equal
-strings have equal anchors; anchors are indexed first, and strings whose anchor is found once are
-unique. Second, equal documents are indexed once: of later copies every byte is covered.
+Two things make the family distributed and small. First, every string of ``length`` bytes has one anchor, its least
+hashed stretch of ``length // 2`` bytes, and equal strings have equal anchors: suffixes are dealt to shards by anchor,
+neighbours of one anchor together as one segment of text. Anchors are counted first, and suffixes whose anchor is found
+once are unique and not dealt; those of very frequent anchors are dealt one by one, by all their bytes, so that no shard
+gets a frequent passage with all its surroundings. Second, equal documents are indexed once: of later copies every byte
+is covered. Hashes only deal and prune; that two suffixes match is decided by their bytes.
+
+StoredFamily keeps the levels in a shared folder, so that batches can be added from run to run.
 """
 
 from __future__ import annotations
@@ -18,11 +22,13 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
+from pyarrow import fs as pafs
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import byte_slices, cut, give_back, mix, pack_sorted, shard_bounds, text_bytes, unpack_sorted
-from .language_model import _narrow, _wide
+from .language_model import SharedFiles, _narrow, _wide
 
 _RNG = np.random.default_rng(17)
 #: A random odd number for each byte, and the odd base of the rolling fingerprint with its inverse mod 2**64.
@@ -49,12 +55,13 @@ class Prints:
         np.cumsum(BYTE[data] * _powers(BASE, n), out=self.sums[1:])
         self.back = _powers(INVERSE, n + 1)
 
-    def at(self, start: np.ndarray, size: int) -> np.ndarray:
+    def at(self, start: np.ndarray, size) -> np.ndarray:
+        """Fingerprints of the stretches of ``size`` bytes (a number, or one for each) from ``start`` on."""
         return mix((self.sums[start + size] - self.sums[start]) * self.back[start])
 
     def anchor(self, start: np.ndarray, size: int) -> np.ndarray:
-        """Keys of anchors: mixed once more, for the least of many hashes are no longer evenly spread."""
-        return mix(self.at(start, size) ^ np.uint64(0x5851F42D4C957F2D))
+        """Keys of anchors: mixed once more, for the least of many hashes are no longer evenly spread. The lowest bit is 0."""
+        return mix(self.at(start, size) ^ np.uint64(0x5851F42D4C957F2D)) & ~np.uint64(1)
 
     def all(self, size: int) -> np.ndarray:
         return mix((self.sums[size:] - self.sums[:-size]) * self.back[: len(self.sums) - size])
@@ -85,39 +92,84 @@ def anchors(raws: list[bytes], length: int):
     return starts, at[starts], prints, offset
 
 
-class IndexFamily:
-    """Levels of sorted fingerprints, each with the least and the greatest owner found so far.
-
-    add() scans a new batch against the levels and tells which of its entries they already hold;
-    levels merge while the newest is at least half as large as the one before, so sizes fall geometrically.
-    """
-
-    def __init__(self):
-        self.levels: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
-
-    def add(self, key: np.ndarray, least: np.ndarray, greatest: np.ndarray) -> np.ndarray:
-        found = np.zeros(len(key), bool)
-        for level, _, _ in self.levels:
-            at = np.searchsorted(level, key)
-            found |= level[np.minimum(at, len(level) - 1)] == key
-        if len(key):
-            self.levels.append((key, least, greatest))
-        while len(self.levels) > 1 and 2 * len(self.levels[-1][0]) >= len(self.levels[-2][0]):
-            self.levels.append(_merged(self.levels.pop(), self.levels.pop()))
-        return found
-
-    def whole(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        while len(self.levels) > 1:
-            self.levels.append(_merged(self.levels.pop(), self.levels.pop()))
-        return self.levels[0] if self.levels else (np.zeros(0, np.uint64),) * 3
-
-
-def _merged(a, b):
-    key = np.concatenate((a[0], b[0]))
+class SuffixArray:
+    """Suffixes of a text by their first ``length`` bytes, distinct and in the order of these bytes."""
+
+    def __init__(self, data: np.ndarray, at: np.ndarray, length: int):
+        self.data, self.at, self.length = data, at, length
+
+    def __len__(self) -> int:
+        return len(self.at)
+
+    def strings(self, begin: int = 0, end: int | None = None) -> np.ndarray:
+        return strings_at(self.data, self.at[begin:end], self.length)
+
+    def scan(self, others: np.ndarray, block: int = 100_000) -> tuple[np.ndarray, np.ndarray]:
+        """(whether it is here, its place here) for each of a sorted array of strings, both being passed through in order."""
+        here, place = np.zeros(len(others), bool), np.zeros(len(others), np.int64)
+        done = 0
+        for begin in range(0, len(self), block):
+            own = self.strings(begin, begin + block)
+            end = len(others) if begin + block >= len(self) else int(np.searchsorted(others, own[-1], side="right"))
+            part = others[done:end]
+            near = np.searchsorted(own, part)
+            place[done:end] = begin + near
+            here[done:end] = own[np.minimum(near, len(own) - 1)] == part
+            done = end
+        return here, place
+
+    def merged(self, other: SuffixArray) -> SuffixArray:
+        """One array of both, which hold no string in common."""
+        place = np.concatenate([self.scan(other.strings(k, k + 100_000))[1] for k in range(0, len(other), 100_000)] or [np.zeros(0, np.int64)])
+        at = np.empty(len(self) + len(other), np.int64)
+        theirs = place + np.arange(len(other))
+        ours = np.ones(len(at), bool)
+        ours[theirs] = False
+        at[theirs], at[ours] = other.at + len(self.data), self.at
+        return SuffixArray(np.concatenate((self.data, other.data)), at, self.length)
+
+
+def strings_at(data: np.ndarray, at: np.ndarray, length: int) -> np.ndarray:
+    """The ``length`` bytes from each place on, as fixed-width byte strings (compared byte by byte)."""
+    if not len(at):
+        return np.zeros(0, f"S{length}")
+    return np.lib.stride_tricks.sliding_window_view(data, length)[at].view(f"S{length}").ravel()
+
+
+class SuffixFamily:
+    """Suffix arrays of sizes that fall geometrically, over batches that were added in document order."""
+
+    def __init__(self, length: int, levels: list[SuffixArray] | None = None):
+        self.length, self.levels = length, levels or []
+
+    def add(self, data: np.ndarray, at: np.ndarray) -> np.ndarray:
+        """Whether each suffix of a batch, given in document order, occurred before: in an earlier batch or in this one."""
+        strings = strings_at(data, at, self.length)
+        order = np.argsort(strings, kind="stable")
+        strings = strings[order]
+        first = np.concatenate(([True], strings[1:] != strings[:-1])) if len(strings) else np.zeros(0, bool)
+        strings, earliest = strings[first], order[first]
+        known = np.zeros(len(strings), bool)
+        for level in self.levels:
+            known |= level.scan(strings)[0]
+        again = np.ones(len(at), bool)
+        again[earliest[~known]] = False
+        if not known.all():
+            self.levels.append(SuffixArray(data, at[earliest[~known]], self.length))
+        while len(self.levels) > 1 and 2 * len(self.levels[-1]) >= len(self.levels[-2]):
+            last = self.levels.pop()
+            self.levels[-1] = self.levels[-1].merged(last)
+        return again
+
+
+def _merged(key: np.ndarray, least: np.ndarray, greatest: np.ndarray, times: np.ndarray):
+    """Distinct keys, sorted, with the least, the greatest and the sum of what they have."""
     order = np.argsort(key, kind="stable")
     key = key[order]
-    first = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
-    return key[first], np.minimum.reduceat(np.concatenate((a[1], b[1]))[order], first), np.maximum.reduceat(np.concatenate((a[2], b[2]))[order], first)
+    first = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1]))) if len(key) else np.zeros(0, np.int64)
+    if not len(first):
+        return key, least, greatest, times
+    return key[first], np.minimum.reduceat(least[order], first), np.maximum.reduceat(greatest[order], first), np.add.reduceat(times[order], first)
 
 
 def _cols(raw: np.ndarray) -> bytes:
@@ -168,7 +220,7 @@ def index_anchors(docs: DataFrame, length: int, shards: int, most: int = 1_500_0
                 order = np.lexsort((key, doc))
                 key, doc = key[order], doc[order]
                 first = np.flatnonzero(np.concatenate(([True], (key[1:] != key[:-1]) | (doc[1:] != doc[:-1])))) if len(key) else np.zeros(0, np.int64)
-                often = np.diff(np.append(first, len(key))) > 1
+                often = np.diff(np.append(first, len(key)))
                 held.append((key[first], doc[first] + len(contents), often))
                 contents += [ids[k] for k in pick]
                 size += len(first)
@@ -184,27 +236,29 @@ def index_anchors(docs: DataFrame, length: int, shards: int, most: int = 1_500_0
     return docs.select("content", "text").mapInArrow(run, "shard int, keys binary, owners binary, doc binary, often binary")
 
 
-def repeated_anchors(rows: DataFrame, shards: int) -> DataFrame:
-    """(content, keys) of anchors that two different texts have, or one has twice; one row per content."""
+def repeated_anchors(rows: DataFrame, shards: int, frequent: int) -> DataFrame:
+    """(content, keys) of anchors that two different texts have, or one has twice; one row per content.
+
+    The lowest bit of a key is 1 if its anchor occurs more than ``frequent`` times in all texts together.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[int, list] = {}
         for batch in batches:
             for s, keys, owners, doc, often in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                held.setdefault(s, []).append((unpack_sorted(keys), np.frombuffer(owners, np.int64)[_uncols(doc)], _uncols(often) > 0))
+                held.setdefault(s, []).append((unpack_sorted(keys), np.frombuffer(owners, np.int64)[_uncols(doc)], _uncols(often)))
         while held:
             _, parts = held.popitem()
-            family = IndexFamily()
-            for key, owner, often in parts:
-                # An anchor that one text has twice counts as of two owners.
-                high = np.where(often, np.iinfo(np.int64).max, owner)
-                family.add(*_merged((key[:0], owner[:0], high[:0]), (key, owner, high)) if len(key) else (key, owner, high))
-            level, least, greatest = family.whole()
-            twice = level[least != greatest]
+            # An anchor that one text has twice counts as of two owners.
+            high = [np.where(often > 1, np.iinfo(np.int64).max, owner) for _, owner, often in parts]
+            key, least, greatest, times = _merged(*(np.concatenate(x) for x in zip(*((p[0], p[1], h, p[2]) for p, h in zip(parts, high, strict=True)), strict=True)))
+            twice, busy = key[least != greatest], times[least != greatest] > frequent
             found: dict[int, list] = {}
             for key, owner, _ in parts:
-                hit = np.flatnonzero(twice[np.minimum(np.searchsorted(twice, key), len(twice) - 1)] == key) if len(twice) else np.zeros(0, np.int64)
+                near = np.minimum(np.searchsorted(twice, key), len(twice) - 1)
+                hit = np.flatnonzero(twice[near] == key) if len(twice) else near[:0]
                 if len(hit):
+                    key = key | busy[np.maximum(near, 0)].astype(np.uint64) if len(twice) else key
                     deal = (mix(owner[hit].view(np.uint64)) % np.uint64(shards)).astype(np.int64)
                     order = np.argsort(deal, kind="stable")
                     edges = np.searchsorted(deal[order], np.arange(shards + 1))
@@ -214,7 +268,7 @@ def repeated_anchors(rows: DataFrame, shards: int) -> DataFrame:
             rows = [(k, *(np.concatenate(x).tobytes() for x in zip(*got, strict=True))) for k, got in found.items()]
             cols = list(zip(*rows, strict=True)) or [[], [], []]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int32(), pa.binary(), pa.binary()), strict=True)], ["bucket", "owners", "keys"])
-            del parts, family, level, least, greatest, found, rows, cols
+            del parts, high, key, least, greatest, times, found, rows, cols
             give_back()
 
     def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -260,43 +314,79 @@ def _pack_places(places: np.ndarray, ids: np.ndarray, contents: np.ndarray, buck
         yield int(deal[group[0]]), owners.tobytes(), _narrow(step[take])
 
 
-def index_windows(docs: DataFrame, length: int, shards: int, most: int = 1_500_000) -> DataFrame:
-    """Packed suffixes at the repeated anchors of (doc_id, content, text, keys) by shard, and, with empty keys, the
-    places of those repeated in the task itself."""
+SEGMENTS = "shard int, keys binary, owners binary, doc binary, start binary, many binary, bytes binary"
+
+
+def index_segments(docs: DataFrame, length: int, shards: int, every: bool = False, most: int = 12_000_000) -> DataFrame:
+    """Suffixes of (doc_id, content, text, keys) as packed segments by shard, and, with empty keys, places of those
+    repeated within a task's own texts.
+
+    A segment is a stretch of text whose suffixes, neighbours, have one anchor. ``every``: all suffixes, without keys.
+    """
+    kinds = [pa.int32(), *[pa.binary()] * 6]
+    names = [x.split()[0] for x in SEGMENTS.split(", ")]
+    half = length // 2
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, owners, size = [], [[], []], 0
+        held: list[tuple] = []
+        owners: list[list] = [[], []]
+        size = 0
 
         def flush():
-            key, doc, start = (np.concatenate(x) for x in zip(*held, strict=True))
+            base = np.cumsum([0, *(len(h[-1]) for h in held)])
+            key, prints, doc, start, many, begin = (np.concatenate(x) for x in zip(*((*h[:5], h[5] + b) for h, b in zip(held, base, strict=False)), strict=True))
+            data = np.concatenate([h[-1] for h in held])
             rank, id_, content = _ranked(*(np.array(o, np.int64) for o in owners))
             place = (rank[doc] << 32) | start
-            order = np.argsort(place, kind="stable")
-            key, place = key[order], place[order]
-            order = np.argsort(key, kind="stable")
-            key, place = key[order], place[order]
-            first = np.concatenate(([True], key[1:] != key[:-1])) if len(key) else np.zeros(0, bool)
-            # Equal places are one suffix of a row that came twice.
-            again = np.unique(place[1:][~first[1:] & (place[1:] != place[:-1])]) if len(key) else place
-            rows = list(_shard_rows(shards, key[first], place[first] >> 32, place[first] & 0xFFFFFFFF, owners=[id_, content]))
-            rows += [(k, b"", own, b"", starts) for k, own, starts in _pack_places(again, id_, content, shards)]
-            return _emit(rows, ["shard", "keys", "owners", "doc", "start"], [pa.int32(), *[pa.binary()] * 4])
+            # Equal segments lie side by side, the earliest first; equal places are one segment of a row that came twice.
+            order = np.lexsort((place, prints, key))
+            key, prints, place, many, begin = key[order], prints[order], place[order], many[order], begin[order]
+            first = np.concatenate(([True], (key[1:] != key[:-1]) | (prints[1:] != prints[:-1]))) if len(key) else np.zeros(0, bool)
+            new = ~first
+            new[1:] &= place[1:] != place[:-1]
+            again = np.unique(_spread(place[new], many[new]))
+            key, place, many, begin = key[first], place[first], many[first], begin[first]
+            yield from _emit(([k, b"", own, b"", starts, b"", b""] for k, own, starts in _pack_places(again, id_, content, shards)), names, kinds)
+            edges = shard_bounds(key, shards)
+            for s in np.flatnonzero(np.diff(edges)).tolist():
+                part = slice(edges[s], edges[s + 1])
+                mine, at = np.unique(place[part] >> 32, return_inverse=True)
+                raw = data[_spread(begin[part], many[part] + length - 1)].tobytes()
+                row = (s, pack_sorted(key[part]), id_[mine].tobytes() + content[mine].tobytes(), _narrow(at), _narrow(place[part] & 0xFFFFFFFF), _narrow(many[part]), raw)
+                yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, kinds, strict=True)], names)
 
         for batch in batches:
             ids, contents = (batch.column(k).to_pylist() for k in (0, 1))
-            keys = batch.column(3)
+            keys = None if every else batch.column(3)
             for a, b, raws in byte_slices(batch.column(2), 500_000):
                 starts, at, prints, offset = anchors(raws, length)
                 doc = np.searchsorted(offset, starts, side="right") - 1
-                salt = np.arange(b - a, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
-                own = np.sort(np.concatenate([mix(keys[a + k].values.to_numpy().view(np.uint64) ^ salt[k]) for k in range(b - a)] or [np.zeros(0, np.uint64)]))
-                mine = mix(prints.anchor(at, length // 2) ^ salt[doc])
-                hit = own[np.minimum(np.searchsorted(own, mine), len(own) - 1)] == mine if len(own) else np.zeros(len(mine), bool)
-                starts, doc = starts[hit], doc[hit]
-                held.append((prints.at(starts, length), doc + len(owners[0]), starts - offset[doc]))
+                frequent = np.zeros(len(starts), bool)
+                if not every:
+                    salt = np.arange(b - a, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+                    told = [keys[a + k].values.to_numpy().view(np.uint64) for k in range(b - a)] or [np.zeros(0, np.uint64)]
+                    busy = np.concatenate(told) & np.uint64(1) == 1
+                    own = np.concatenate([mix((t & ~np.uint64(1)) ^ salt[k]) for k, t in enumerate(told)])
+                    order = np.argsort(own, kind="stable")
+                    own, busy = own[order], busy[order]
+                    mine = mix(prints.anchor(at, half) ^ salt[doc])
+                    near = np.minimum(np.searchsorted(own, mine), len(own) - 1)
+                    hit = own[near] == mine if len(own) else np.zeros(len(mine), bool)
+                    starts, at, doc, frequent = starts[hit], at[hit], doc[hit], busy[near[hit]]
+                cut_here = np.concatenate(([True], (at[1:] != at[:-1]) | (starts[1:] != starts[:-1] + 1) | frequent[1:])) if len(at) else np.zeros(0, bool)
+                first = np.flatnonzero(cut_here)
+                many = np.diff(np.append(first, len(at)))
+                begin, frequent = starts[first], frequent[first]
+                whole = prints.at(begin, many + length - 1)
+                key = np.where(frequent, mix(whole ^ np.uint64(0x2545F4914F6CDD1D)), prints.anchor(at[first], half))
+                # Equal segments keep one text: a run of one letter has as many segments as bytes.
+                _, one, of = np.unique(np.stack((key, whole)), axis=1, return_index=True, return_inverse=True)
+                size_of = many[one] + length - 1
+                text = np.frombuffer(b"".join(raws), np.uint8)[_spread(begin[one], size_of)]
+                held.append((key, whole, doc[first] + len(owners[0]), begin - offset[doc[first]], many, (np.cumsum(size_of) - size_of)[of.ravel()], text))
                 owners[0] += ids[a:b]
                 owners[1] += contents[a:b]
-                size += len(starts)
+                size += len(held[-1][-1])
                 if size >= most:
                     yield from flush()
                     held, owners, size = [], [[], []], 0
@@ -306,42 +396,102 @@ def index_windows(docs: DataFrame, length: int, shards: int, most: int = 1_500_0
         held = []
         give_back()
 
-    return docs.select("doc_id", "content", "text", "keys").mapInArrow(run, "shard int, keys binary, owners binary, doc binary, start binary")
-
-
-def later_windows(rows: DataFrame, shards: int) -> DataFrame:
-    """(doc_id, content, starts): suffixes that also start earlier, by document order; one row per document."""
-
-    def told(rows):
-        cols = list(zip(*rows, strict=True)) or [[], [], []]
-        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int32(), pa.binary(), pa.binary()), strict=True)], ["bucket", "owners", "starts"])
+    cols = ["doc_id", "content", "text"] if every else ["doc_id", "content", "text", "keys"]
+    return docs.select(*cols).mapInArrow(run, SEGMENTS)
+
+
+def _spread(begin: np.ndarray, many: np.ndarray) -> np.ndarray:
+    """begin, begin + 1, ... of each entry, ``many`` of them."""
+    ends = np.cumsum(many)
+    total = int(ends[-1]) if len(ends) else 0
+    return np.repeat(begin - (ends - many), many) + np.arange(total)
+
+
+def _parts_of(parts: list[tuple], length: int):
+    """(key, rank and start as one place, suffixes, byte offset) of all segments of a shard, its text, ids and contents."""
+    owners = [np.frombuffer(p[1], np.int64).reshape(2, -1) for p in parts]
+    rank, id_, content = _ranked(*(np.concatenate([o[k] for o in owners]) for k in (0, 1)))
+    base = np.cumsum([0, *(o.shape[1] for o in owners)])
+    key = np.concatenate([unpack_sorted(p[0]) for p in parts])
+    place = np.concatenate([(rank[b : b + o.shape[1]][_wide(p[2]).astype(np.int64)] << 32) | _wide(p[3]).astype(np.int64) for p, o, b in zip(parts, owners, base, strict=False)])
+    many = np.concatenate([_wide(p[4]).astype(np.int64) for p in parts])
+    size = many + length - 1
+    return key, place, many, np.cumsum(size) - size, np.frombuffer(b"".join(p[5] for p in parts), np.uint8), id_, content
+
+
+def _later(family: SuffixFamily, place: np.ndarray, many: np.ndarray, begin: np.ndarray, data: np.ndarray, batch: int) -> np.ndarray:
+    """Add segments in document order to a family, ``batch`` suffixes at a time; the places of those that occurred before."""
+    order = np.argsort(place, kind="stable")
+    place, many, begin = place[order], many[order], begin[order]
+    late = []
+    for a, b in _cuts(many, batch):
+        size = many[a:b] + family.length - 1
+        own = data[_spread(begin[a:b], size)]
+        at, there = _spread(np.cumsum(size) - size, many[a:b]), _spread(place[a:b], many[a:b])
+        inside = np.argsort(there, kind="stable")  # segments of one text may overlap
+        at, there = at[inside], there[inside]
+        late.append(there[family.add(own, at)])
+    return np.concatenate(late) if late else place[:0]
+
+
+def _cuts(sizes: np.ndarray, most: int) -> Iterator[tuple[int, int]]:
+    """(from, to) ranges whose sizes sum to about ``most``."""
+    ends = np.cumsum(sizes)
+    begin = 0
+    while begin < len(sizes):
+        before = int(ends[begin - 1]) if begin else 0
+        end = max(begin + 1, int(np.searchsorted(ends, before + most, side="right")))
+        yield begin, end
+        begin = end
+
+
+def _told(rows):
+    cols = list(zip(*rows, strict=True)) or [[], [], []]
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int32(), pa.binary(), pa.binary()), strict=True)], ["bucket", "owners", "starts"])
+
+
+def _shard_parts(batches: Iterator[pa.RecordBatch], held: dict[int, list]) -> Iterator[pa.RecordBatch]:
+    """Gather a task's segments by shard into ``held``; pass on what was repeated where it stood."""
+    for batch in batches:
+        for s, keys, owners, doc, start, many, raw in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            if keys:
+                held.setdefault(s, []).append((keys, owners, doc, start, many, raw))
+            else:
+                yield _told([(s, owners, start)])
+
+
+def later_suffixes(rows: DataFrame, length: int, shards: int, batch: int = 50_000, most: int = 400_000) -> DataFrame:
+    """(doc_id, content, starts): suffixes that also start earlier, by document order; one row per document.
+
+    Within a shard, anchors are taken up to ``most`` suffixes at a time: those of one anchor are never parted.
+    """
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[int, list] = {}
-        for batch in batches:
-            for s, keys, owners, doc, start in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if keys:
-                    held.setdefault(s, []).append((unpack_sorted(keys), np.frombuffer(owners, np.int64).reshape(2, -1), _uncols(doc), _uncols(start)))
-                else:
-                    yield told([(s, owners, start)])
+        yield from _shard_parts(batches, held)
         while held:
             _, parts = held.popitem()
-            # The least place (document in order, then start) owns a suffix; all others start later.
-            rank, id_, content = _ranked(*(np.concatenate([p[1][k] for p in parts]) for k in (0, 1)))
-            family, at, places = IndexFamily(), 0, []
-            for key, own, doc, start in parts:
-                place = (rank[at : at + own.shape[1]][doc] << 32) | start
-                at += own.shape[1]
-                places.append(place)
-                family.add(key, place, place)
-            level, least, _ = family.whole()
-            late = [place[least[np.searchsorted(level, p[0])] != place] for p, place in zip(parts, places, strict=True)]
-            packed = list(_pack_places(np.unique(np.concatenate(late)), id_, content, shards))
+            key, place, many, begin, data, id_, content = _parts_of(parts, length)
+            order = np.argsort(key, kind="stable")
+            key, place, many, begin = key[order], place[order], many[order], begin[order]
+            first = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1]))) if len(key) else np.zeros(0, np.int64)
+            edges, late = np.append(first, len(key)), []
+            for a, b in _cuts(np.add.reduceat(many, first) if len(first) else first, most):
+                part = slice(edges[a], edges[b])
+                late.append(_later(SuffixFamily(length), place[part], many[part], begin[part], data, batch))
+            packed = list(_pack_places(np.unique(np.concatenate(late)) if late else place[:0], id_, content, shards))
             for k in range(0, len(packed), 64):
-                yield told(packed[k : k + 64])
-            del parts, family, level, least, places, late, packed
+                yield _told(packed[k : k + 64])
+            del parts, key, place, many, begin, data, late, packed
             give_back()
 
+    found = rows.repartition(shards, "shard").mapInArrow(scan, "bucket int, owners binary, starts binary")
+    return gathered(found, shards)
+
+
+def gathered(found: DataFrame, buckets: int) -> DataFrame:
+    """(doc_id, content, starts) of packed places that were dealt to buckets by document."""
+
     def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[int, list] = {}
         for batch in batches:
@@ -365,8 +515,7 @@ def later_windows(rows: DataFrame, shards: int) -> DataFrame:
             del parts, places, lists
             give_back()
 
-    found = rows.repartition(shards, "shard").mapInArrow(scan, "bucket int, owners binary, starts binary")
-    return found.repartition(shards, "bucket").mapInArrow(gather, "doc_id long, content long, starts binary")
+    return found.repartition(buckets, "bucket").mapInArrow(gather, "doc_id long, content long, starts binary")
 
 
 def _covered(size: int, starts: np.ndarray, length: int) -> np.ndarray:
@@ -377,26 +526,49 @@ def _covered(size: int, starts: np.ndarray, length: int) -> np.ndarray:
     return np.cumsum(change)[:-1] > 0
 
 
-def suffix_dedup(docs: DataFrame, length: int = 100, with_text: bool = True) -> DataFrame:
+def addressed(docs: DataFrame) -> DataFrame:
+    """doc_id, id (null last), text (null empty), content and content2 (two hashes of it) and n_bytes."""
+    kept = docs.select("doc_id", F.coalesce("doc_id", F.lit(2**63 - 1)).alias("id"), F.coalesce("text", F.lit("")).alias("text"))
+    return kept.withColumns({"content": F.xxhash64("text"), "content2": F.xxhash64(F.lit(3), "text"), "n_bytes": F.octet_length("text").cast("long")})
+
+
+def without(rows: DataFrame, length: int, with_text: bool) -> DataFrame:
+    """(i, c, removed, spans, left_sha, left) of rows (doc_id, content, text, starts): texts without the bytes of suffixes at starts."""
+
+    def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            ids, contents, starts = batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(3)
+            out = []
+            for a, _, raws in byte_slices(batch.column(2), 500_000):
+                for k, raw in enumerate(raws):
+                    gone = _covered(len(raw), unpack_sorted(starts[a + k].as_py()).astype(np.int64), length)
+                    left = np.frombuffer(raw, np.uint8)[~gone].tobytes()
+                    out.append((int(gone.sum()), int((np.diff(gone.astype(np.int8), prepend=0) == 1).sum()), hashlib.sha256(left).hexdigest(), left if with_text else None))
+            cols = list(zip(*out, strict=True)) or [[]] * 4
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(ids, pa.int64()), pa.array(contents, pa.int64()), *(pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.string(), pa.binary()), strict=True))],
+                ["i", "c", "removed", "spans", "left_sha", "left"],
+            )
+
+    return rows.mapInArrow(remove, "i long, c long, removed long, spans long, left_sha string, left binary")
+
+
+def suffix_dedup(docs: DataFrame, length: int = 100, with_text: bool = True, frequent: int = 4096) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 and kept bytes of every row of docs (doc_id, text).
 
     A byte goes if a string of ``length`` bytes that covers it also starts earlier: in a smaller doc_id, or
     before in the same text. Null texts are empty. Rows of one doc_id with different texts are taken in the
     order of a content hash; equal rows with equal doc_id are one document and each get its result. Null
     doc_ids come after all others. An empty table gives an empty one. Kept bytes may cut a code point.
+    ``frequent``: suffixes of anchors with more occurrences are dealt to shards one by one; results do not depend on it.
     """
-    kept = docs.select(
-        F.col("doc_id"),
-        F.coalesce("doc_id", F.lit(2**63 - 1)).alias("id"),
-        F.coalesce("text", F.lit("")).alias("text"),
-    )
-    kept = kept.withColumn("content", F.xxhash64("text")).withColumn("content2", F.xxhash64(F.lit(3), "text")).withColumn("n_bytes", F.octet_length("text").cast("long"))
+    kept = addressed(docs)
     long = kept.where(F.col("n_bytes") >= length)
     size = text_bytes(docs)
     shards = max(2, -(-size // 16_000_000))
     small = cut(kept.select("doc_id", "id", "content", "content2", "n_bytes", F.sha2(F.encode("text", "UTF-8"), 256).alias("sha")))
     firsts = cut(small.groupBy("content", "content2").agg(F.min("id").alias("first_id")))
-    repeats = repeated_anchors(index_anchors(long, length, shards), shards)
+    repeats = repeated_anchors(index_anchors(long, length, shards), shards, frequent)
     repeats = repeats.withColumnRenamed("content", "c")
     marked = firsts.join(repeats, F.col("content") == F.col("c")).select("first_id", "c", "content2", "keys")
     marked = marked.withColumnRenamed("content2", "c2")
@@ -405,26 +577,11 @@ def suffix_dedup(docs: DataFrame, length: int = 100, with_text: bool = True) ->
     )
     held = held.dropDuplicates(["id", "content", "content2"])
     held = cut(held.select(F.col("id").alias("doc_id"), "content", "text", "keys"), free=True)
-    late = later_windows(index_windows(held, length, shards), shards)
+    late = later_suffixes(index_segments(held, length, shards), length, shards)
     late = late.select(F.col("doc_id").alias("i"), F.col("content").alias("c"), "starts")
     joined = held.select("doc_id", "content", "text").join(late, (F.col("doc_id") == F.col("i")) & (F.col("content") == F.col("c")))
 
-    def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            ids, contents, starts = batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(3)
-            out = []
-            for a, _, raws in byte_slices(batch.column(2), 500_000):
-                for k, raw in enumerate(raws):
-                    gone = _covered(len(raw), unpack_sorted(starts[a + k].as_py()).astype(np.int64), length)
-                    left = np.frombuffer(raw, np.uint8)[~gone].tobytes()
-                    out.append((int(gone.sum()), int((np.diff(gone.astype(np.int8), prepend=0) == 1).sum()), hashlib.sha256(left).hexdigest(), left if with_text else None))
-            cols = list(zip(*out, strict=True)) or [[]] * 4
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(ids, pa.int64()), pa.array(contents, pa.int64()), *(pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.string(), pa.binary()), strict=True))],
-                ["i", "c", "removed", "spans", "left_sha", "left"],
-            )
-
-    cleaned = cut(joined.select("doc_id", "content", "text", "starts").mapInArrow(remove, "i long, c long, removed long, spans long, left_sha string, left binary"))
+    cleaned = cut(without(joined.select("doc_id", "content", "text", "starts"), length, with_text))
     copies = small.join(firsts, ["content", "content2"])
     copy = (F.col("id") > F.col("first_id")) & (F.col("n_bytes") >= length)
     out = copies.join(cleaned, (F.col("id") == F.col("i")) & (F.col("content") == F.col("c")) & (F.col("id") == F.col("first_id")), "left")
@@ -440,3 +597,81 @@ def suffix_dedup(docs: DataFrame, length: int = 100, with_text: bool = True) ->
         out = out.join(texts, (F.col("id") == F.col("k_id")) & (F.col("content") == F.col("k_content")))
         cols.append(F.when(copy, F.encode(F.lit(""), "UTF-8")).otherwise(F.coalesce("left", "raw")).alias("kept_bytes"))
     return out.select(*cols)
+
+
+class StoredFamily:
+    """A family of suffix arrays in a shared folder, to which batches of documents are added from run to run.
+
+    Batches come in document order: all documents of a batch are later than those of earlier ones. Every suffix is
+    indexed, for a later batch may repeat what was unique. Shards, by anchor, are fixed when the family is begun. A
+    manifest names each shard's levels after a batch; it is written last, so that a batch that failed can be added again.
+    """
+
+    def __init__(self, spark, path: str, length: int = 100, shards: int = 64):
+        self.spark, self.path = spark, path.rstrip("/")
+        place, base = SharedFiles(self.path)._place()
+        if place.get_file_info(f"{base}/about").type == pafs.FileType.NotFound:
+            SharedFiles(self.path).write("about", {"about": np.array([length, shards], np.int64)})
+        self.length, self.shards = (int(x) for x in SharedFiles(self.path).read("about")["about"])
+
+    def batches(self) -> int:
+        place, base = SharedFiles(self.path)._place()
+        names = [f.base_name for f in place.get_file_info(pafs.FileSelector(base))]
+        done = [int(n[9:]) for n in names if n.startswith("manifest-") and place.get_file_info(f"{base}/{n}/_SUCCESS").type != pafs.FileType.NotFound]
+        return max(done, default=0)
+
+    def add(self, docs: DataFrame, with_text: bool = True) -> DataFrame:
+        """Add a batch; the rows of suffix_dedup() for it, against all batches before and the batch itself.
+
+        Equal rows with one doc_id are one document. The rules for nulls and empty texts are those of suffix_dedup().
+        """
+        number, length, shards, files = self.batches() + 1, self.length, self.shards, SharedFiles(self.path)
+        kept = addressed(docs)
+        held = cut(kept.dropDuplicates(["id", "content", "content2"]).select(F.col("id").alias("doc_id"), "content", "text", "n_bytes"))
+        segments = index_segments(held.where(F.col("n_bytes") >= length), length, shards, every=True)
+        told = segments.select(*segments.columns, F.lit("").alias("levels"))
+        if number > 1:
+            none = [F.lit(b"").alias(c) for c in segments.columns[1:]]
+            told = told.unionByName(self.spark.read.parquet(f"{self.path}/manifest-{number - 1}").select("shard", *none, "levels"))
+
+        def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            parts: dict[int, list] = {}
+            names: dict[int, str] = {}
+            for batch in batches:
+                for s, name in zip(batch.column(0).to_pylist(), batch.column(7).to_pylist(), strict=True):
+                    if name:
+                        names[s] = name
+                rest = batch.filter(pc.equal(batch.column(7), ""))
+                for row in _shard_parts(iter([rest.select(range(7))]), parts):
+                    yield row.append_column("levels", pa.array([""] * row.num_rows))
+            for s in sorted({*parts, *names}):
+                old = [n for n in names.get(s, "").split(",") if n]
+                levels = [SuffixArray(t["data"], t["at"], length) for t in map(files.read, old)]
+                family = SuffixFamily(length, levels.copy())
+                if s in parts:
+                    _, place, many, begin, data, id_, content = _parts_of(parts.pop(s), length)
+                    late = np.unique(_later(family, place, many, begin, data, 50_000))
+                    for row in _pack_places(late, id_, content, shards):
+                        yield _told([row]).append_column("levels", pa.array([""]))
+                now = []
+                for k, level in enumerate(family.levels):
+                    at = next((old[j] for j, x in enumerate(levels) if x is level), None)
+                    if at is None:
+                        at = f"level-{s}-{number}-{k}"
+                        files.write(at, {"data": level.data, "at": level.at})
+                    now.append(at)
+                yield _told([(s, b"", b"")]).append_column("levels", pa.array([",".join(now)]))
+                files.maps.clear()
+                give_back()
+
+        found = cut(told.repartition(shards, "shard").mapInArrow(scan, "bucket int, owners binary, starts binary, levels string"))
+        found.where("levels <> ''").select(F.col("bucket").alias("shard"), "levels").write.mode("overwrite").parquet(f"{self.path}/manifest-{number}")
+        late = gathered(found.where("levels = ''").drop("levels"), shards).select(F.col("doc_id").alias("i"), F.col("content").alias("c"), "starts")
+        late = held.join(late, (F.col("doc_id") == F.col("i")) & (F.col("content") == F.col("c"))).select("doc_id", "content", "text", "starts")
+        cleaned = cut(without(late, length, with_text))
+        out = kept.join(cleaned, (F.col("id") == F.col("i")) & (F.col("content") == F.col("c")), "left")
+        cols = [
+            "doc_id", "n_bytes", F.coalesce("removed", F.lit(0)).cast("long").alias("n_removed"), F.coalesce("spans", F.lit(0)).cast("long").alias("n_spans"),
+            F.coalesce("left_sha", F.sha2(F.encode("text", "UTF-8"), 256)).alias("kept_sha256"),
+        ]
+        return out.select(*cols, *([F.coalesce("left", F.encode("text", "UTF-8")).alias("kept_bytes")] if with_text else []))

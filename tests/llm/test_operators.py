@@ -124,31 +124,66 @@ def test_quality_rules(docs, spark, empty):
     assert quality_rules.judge_texts(empty).count() == 0
 
 
-def test_suffix_dedup(docs, empty):
-    got = {r.doc_id: r for r in suffix_dedup.suffix_dedup(docs).collect()}
-    seen = set()
-    for i, t in sorted(texts()):
+def repeats(rows):
+    """doc_id -> (bytes removed, kept bytes), from all strings of 100 bytes."""
+    seen, out = set(), {}
+    for i, t in sorted(rows):
         b = (t or "").encode()
         gone = np.zeros(len(b), bool)
         for j in range(len(b) - 99):
             if b[j : j + 100] in seen:
                 gone[j : j + 100] = True
             seen.add(b[j : j + 100])
-        left = np.frombuffer(b, np.uint8)[~gone].tobytes()
-        assert (got[i].n_removed, got[i].kept_sha256, bytes(got[i].kept_bytes)) == (gone.sum(), hashlib.sha256(left).hexdigest(), left)
+        out[i] = (int(gone.sum()), np.frombuffer(b, np.uint8)[~gone].tobytes())
+    return out
+
+
+@pytest.mark.parametrize("frequent", [4096, 1])  # 1: all repeated anchors are frequent
+def test_suffix_dedup(docs, empty, frequent):
+    want = repeats(texts())
+    for r in suffix_dedup.suffix_dedup(docs, frequent=frequent).collect():
+        gone, left = want[r.doc_id]
+        assert (r.n_removed, r.kept_sha256, bytes(r.kept_bytes)) == (gone, hashlib.sha256(left).hexdigest(), left)
     assert suffix_dedup.suffix_dedup(empty).count() == 0
 
 
-def test_index_family():
-    family = suffix_dedup.IndexFamily()
+def test_suffix_dedup_of_long_and_periodic_texts(spark):
+    rng = random.Random(8)
+    passage = " ".join(rng.choice(WORDS) for _ in range(40))
+    rows = [(1, "a" * 300_000), (2, "ab" * 700 + passage), (3, "a" * 150 + passage + "b"), (4, "c" + passage * 3), (5, "ab" * 90), (6, "\x00" * 130 + "z")]
+    rows += [(10 + k, f"head {k} {rng.random()} {passage} tail {k} {rng.random()}") for k in range(40)]
+    want = repeats(rows)
+    for r in suffix_dedup.suffix_dedup(spark.createDataFrame(rows, "doc_id long, text string"), frequent=8).collect():
+        assert (r.n_removed, bytes(r.kept_bytes)) == want[r.doc_id]
+
+
+def test_suffix_batches_equal_one_run(docs, tmp_path):
+    family = suffix_dedup.StoredFamily(docs.sparkSession, f"file://{tmp_path}/family", shards=3)
+    got = {}
+    for a, b in ((0, 90), (90, 215), (215, 10_000)):
+        for r in family.add(docs.where(f"doc_id >= {a} AND doc_id < {b}")).collect():
+            got[r.doc_id] = (r.n_removed, bytes(r.kept_bytes))
+        family = suffix_dedup.StoredFamily(docs.sparkSession, f"file://{tmp_path}/family")  # as a later run finds it
+    assert got == repeats(texts()) and family.batches() == 3
+
+
+def test_suffix_family():
     rng = np.random.default_rng(1)
-    seen: set = set()
-    for _ in range(12):
-        key = np.unique(rng.integers(0, 500, 60).astype(np.uint64))
-        assert family.add(key, key, key).tolist() == [int(k) in seen for k in key]
-        seen |= set(map(int, key))
-    sizes = [len(x[0]) for x in family.levels]
-    assert all(a > 2 * b for a, b in zip(sizes, sizes[1:], strict=False))
+    family, seen, texts_seen = suffix_dedup.SuffixFamily(5), set(), 0
+    for size in (400, 30, 30, 200, 1, 700, 60, 60, 60):
+        data = rng.integers(0, 3, size + 4).astype(np.uint8)  # zero bytes too
+        at = np.sort(rng.permutation(size)[: size // 2 + 1])
+        want = []
+        for x in at.tolist():
+            want.append(data[x : x + 5].tobytes() in seen)
+            seen.add(data[x : x + 5].tobytes())
+        assert family.add(data, at).tolist() == want
+        texts_seen += 1
+    for level in family.levels:
+        own = [level.data[x : x + 5].tobytes() for x in level.at]
+        assert own == sorted(set(own))
+    sizes = [len(x) for x in family.levels]
+    assert sum(sizes) == len(seen) and all(a > 2 * b for a, b in zip(sizes, sizes[1:], strict=False))
 
 
 def test_line_dedup(docs, spark, empty):
