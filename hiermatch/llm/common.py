@@ -2,16 +2,12 @@
 
 from __future__ import annotations
 
-import atexit
 import contextlib
 import ctypes
 import gc
-import shutil
 import sys
-import tempfile
 import time
 import types
-import uuid
 
 import numpy as np
 import pyarrow as pa
@@ -20,31 +16,20 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..storage import drop_at_end, shared_folder
+
 #: The ASCII white space that separates words, and the letters that are folded.
 ASCII_SPACE = " \t\n\x0b\x0c\r"
 UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 LOWER = UPPER.lower()
 
-_own_dir: list[str] = []
-
-
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """A new folder under the one that all executors share (``spark.checkpoint.dir``).
-
-    Only where that setting is absent (a single-machine session, as in tests) is a
-    temporary folder used instead.
-    """
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if not base:
-        if not _own_dir:
-            _own_dir.append(tempfile.mkdtemp(prefix="hiermatch-"))
-            atexit.register(shutil.rmtree, _own_dir[0], ignore_errors=True)
-        base = f"file://{_own_dir[0]}"
-    return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
+    """A new folder under the one that all executors share; a cluster session without one raises."""
+    return shared_folder(spark)
 
 
 def cut(df: DataFrame, free: bool = False) -> DataFrame:
@@ -56,6 +41,7 @@ def cut(df: DataFrame, free: bool = False) -> DataFrame:
     spark = df.sparkSession
     path = shared_dir(spark)
     df.write.parquet(path)
+    drop_at_end(spark, path)
     if free:
         for _ in range(2):
             gc.collect()

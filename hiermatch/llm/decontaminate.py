@@ -90,6 +90,22 @@ def align(pairs: list[tuple[np.ndarray, np.ndarray]], match: int = 2, other: int
     return best.astype(float)
 
 
+def rare_seeds(items: Items, df: np.ndarray, common_factor: float) -> list[np.ndarray]:
+    """Each item's distinct seeds in at most ``common_factor`` times as many documents as its median seed that occurs."""
+    n = len(items.ids)
+    there = np.flatnonzero(df > 0)
+    there = there[np.lexsort((df[there], items.item[there]))]
+    many = np.bincount(items.item[there], minlength=n)
+    first = np.cumsum(many) - many
+    median = np.ones(n)
+    some = many > 0
+    low, high = (df[there[first[some] + (many[some] + d) // 2]] for d in (-1, 0))
+    median[some] = (low + high) / 2
+    rare = np.flatnonzero(df <= common_factor * np.maximum(1.0, median)[items.item])
+    rare = rare[np.lexsort((items.seed[rare], items.item[rare]))]
+    return [np.unique(x) for x in np.split(items.seed[rare], np.cumsum(np.bincount(items.item[rare], minlength=n))[:-1])]
+
+
 def _blocks(items: DataFrame, most_bytes: int) -> Iterator[list[tuple[int, str]]]:
     rows = items.select("item_id", "text").where(F.col("item_id").isNotNull())
     total = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
@@ -160,14 +176,13 @@ def _find_block(docs: DataFrame, items: Items, min_score: float, common_factor:
     found = cut(docs.mapInArrow(seed_pass, "doc_id long, item int, seeds array<long>, start long, words binary"))
     # Counts of the items' own n-grams alone: bounded by the block of items.
     counts = found.select("doc_id", F.explode("seeds").alias("seed")).distinct().groupBy("seed").count().collect()
-    known = {np.uint64(r.seed % 2**64): r["count"] for r in counts}
-    df = np.array([known.get(s, 0) for s in items.seed], float)
-    rare = np.zeros(len(df), bool)
-    for k in range(len(items.ids)):
-        own = items.item == k
-        there = df[own][df[own] > 0]
-        rare[own] = df[own] <= common_factor * max(1.0, float(np.median(there)) if len(there) else 1.0)
-    rare_of = [np.unique(items.seed[(items.item == k) & rare]) for k in range(len(items.ids))]
+    seed, times = np.array([r.seed for r in counts], np.int64).view(np.uint64), np.array([r["count"] for r in counts], float)
+    df = np.zeros(len(items.seed))
+    if len(seed):
+        order = np.argsort(seed)
+        near = np.minimum(np.searchsorted(seed[order], items.seed), len(seed) - 1)
+        df = np.where(seed[order][near] == items.seed, times[order][near], 0.0)
+    rare_of = rare_seeds(items, df, common_factor)
     item_ids, item_words = items.ids, items.words
     row = pa.schema([("doc_id", pa.int64()), ("item_id", pa.int64()), ("score", pa.float64()), ("n_seeds", pa.int64()), ("start", pa.int64()), ("end", pa.int64())])
 

@@ -355,8 +355,11 @@ def quick_labels(links: DataFrame) -> DataFrame:
     return cut(least.join(up, "label", "left").select("node", F.coalesce("upper", "label").alias("label")))
 
 
-def components(links: DataFrame, rounds: int = 60) -> DataFrame:
-    """(node, component) of all nodes with links, component being the least node: alternating star contraction."""
+def components(links: DataFrame, rounds: int = 200) -> DataFrame:
+    """(node, component) of all nodes with links, component being the least node: alternating star contraction.
+
+    Rounds grow with the logarithm of the longest chain; more than ``rounds`` raise, for components would be unfinished.
+    """
     edges = cut(links.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
     last = None
     for _ in range(rounds):
@@ -373,6 +376,8 @@ def components(links: DataFrame, rounds: int = 60) -> DataFrame:
         if now == last:
             break
         last = now
+    else:
+        raise RuntimeError(f"components are unfinished after {rounds} rounds")
     leaves = edges.groupBy("a").agg(F.min("b").alias("component")).select(F.col("a").alias("node"), "component")
     return leaves.unionByName(leaves.select(F.col("component").alias("node"), "component").distinct())
 
@@ -382,7 +387,7 @@ def _ordered(pairs: DataFrame) -> DataFrame:
 
 
 def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80, most_docs: int = 32) -> DataFrame:
-    """doc_id, n_shingles, component_id and links (counts of classes linked directly and checked) per row of docs.
+    """doc_id, n_shingles, component_id and links_checked (classes that were compared with the row's and are linked) per row of docs.
 
     Two documents link when 100 * intersection >= percent * union of their sets of n-word shingles. Texts
     with fewer words are one shingle; null and empty texts have none and link with nothing. A null doc_id
@@ -462,9 +467,9 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80, most_docs
         tested = tested.unionByName(fresh)
 
     final = cut(components(links))
-    degree = _both_ways(links.distinct()).groupBy(F.col("a").alias("node")).agg(F.count_distinct("b").alias("links"))
+    degree = _both_ways(links.distinct()).groupBy(F.col("a").alias("node")).agg(F.count_distinct("b").alias("links_checked"))
     classes = reps.select("fp1", "fp2", "n", "rep").join(final, F.col("rep") == F.col("node"), "left").drop("node").join(degree, F.col("rep") == F.col("node"), "left")
-    classes = cut(classes.select("fp1", "fp2", F.col("n").alias("n2"), F.coalesce("component", "rep").alias("component_id"), F.coalesce("links", F.lit(0)).alias("links")))
+    classes = cut(classes.select("fp1", "fp2", F.col("n").alias("n2"), F.coalesce("component", "rep").alias("component_id"), F.coalesce("links_checked", F.lit(0)).alias("links_checked")))
     out = members.select("doc_id", "n", "fp1", "fp2").join(classes, ["fp1", "fp2"], "left")
     linked = F.col("doc_id").isNotNull() & (F.col("n") > 0)
-    return out.select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.when(linked, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"), F.when(linked, F.col("links")).otherwise(F.lit(0)).alias("links"))
+    return out.select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.when(linked, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"), F.when(linked, F.col("links_checked")).otherwise(F.lit(0)).alias("links_checked"))

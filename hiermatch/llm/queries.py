@@ -48,7 +48,7 @@ def op9_quality_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return jaccard_join.jaccard_components(read(spark, sf_dir, "documents"), 4, 85).drop("links")
+    return jaccard_join.jaccard_components(read(spark, sf_dir, "documents"), 4, 85).drop("links_checked")
 
 
 QUERIES = {

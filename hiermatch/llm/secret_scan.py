@@ -1,22 +1,23 @@
 """Secret scan over an incremental blob ledger.
 
-Every version of a text is addressed by its content. A ledger remembers which (blob, rule version)
-pairs were scanned; only unseen pairs are scanned, once each, and findings are joined back to
-every row (path) that holds the blob.
+Every version of a text is addressed by its content. A ledger, kept as Parquet in a shared folder,
+remembers which (blob, rule version) pairs were scanned; only unseen pairs are scanned, once each,
+and findings are joined back to every row (path and version) that holds the blob.
 """
 
 from __future__ import annotations
 
 import math
 import re
+import uuid
 from collections import Counter
 from collections.abc import Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import shared_dir
 
 RULES_VERSION = "1"
 #: The kinds in their order, base kinds first, then those that the method adds.
@@ -59,11 +60,6 @@ def find_secrets(text: str) -> list[tuple[str, int, int]]:
     return sorted(found, key=lambda f: (f[1], KINDS.index(f[0]), f[2]))
 
 
-def blobs_of(docs: DataFrame, key: str = "doc_id") -> DataFrame:
-    """Content address of every row's text (null counts as empty)."""
-    return docs.select(F.col(key), F.sha2(F.encode(F.coalesce("text", F.lit("")), "UTF-8"), 256).alias("blob"))
-
-
 FINDING = "array<struct<kind:string,start:long,end:long>>"
 
 
@@ -79,31 +75,64 @@ def scan_blobs(texts: DataFrame) -> DataFrame:
     return texts.select("blob", "text").mapInArrow(run, f"blob string, findings {FINDING}")
 
 
-def scan_documents(docs: DataFrame, ledger: DataFrame | None = None, version: str = RULES_VERSION) -> tuple[DataFrame, DataFrame]:
-    """(rows of docs with ``findings``, the ledger after this run).
+LEDGER = f"blob string, rule_version string, findings {FINDING}"
+
+
+class Ledger:
+    """Scanned (blob, rule_version) pairs with their findings, in a shared folder that outlives the session."""
+
+    def __init__(self, spark: SparkSession, path: str):
+        self.spark, self.path = spark, path.rstrip("/")
+
+    def _runs(self) -> list[str]:
+        place = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(self.path)
+        system = place.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration())
+        found = [s.getPath() for s in system.listStatus(place)] if system.exists(place) else []
+        done = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path
+        return [p.toString() for p in found if system.exists(done(p, "_SUCCESS"))]
 
-    The ledger holds blob, rule_version and findings; blobs that it has under this version are not
-    scanned again. A blob is scanned at one row that holds it, the one of the smallest doc_id. Rows
-    with a null doc_id or equal doc_ids are scanned and reported like others (a null text is empty).
+    def read(self) -> DataFrame:
+        """blob, rule_version, findings; pairs that two runs scanned at one time appear once."""
+        runs = self._runs()
+        if not runs:
+            return self.spark.createDataFrame([], LEDGER)
+        rows = self.spark.read.schema(LEDGER).parquet(*runs)
+        return rows if len(runs) == 1 else rows.groupBy("blob", "rule_version").agg(F.first("findings").alias("findings"))
+
+    def append(self, found: DataFrame) -> None:
+        """A run that fails leaves a folder without its mark, which read() passes over."""
+        found.select("blob", "rule_version", "findings").write.parquet(f"{self.path}/run-{uuid.uuid4().hex}")
+
+
+def scan_versions(versions: DataFrame, ledger: Ledger, version: str = RULES_VERSION, key: list[str] | None = None) -> DataFrame:
+    """``key`` columns (default doc_id) of every row of versions (key, text), with its blob and findings.
+
+    Rows are any historical versions: of a path, a commit or a document. Blobs that the ledger has under this rule
+    version are not scanned again; others are scanned at one row that holds them and appended to the ledger. Null
+    texts are empty, null and repeated keys are reported row by row, and an empty table gives an empty one.
     """
-    at = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
+    key = key or ["doc_id"]
+    at = versions.select(F.struct(*key).alias("at"), F.coalesce("text", F.lit("")).alias("text"))
     at = at.withColumn("blob", F.sha2(F.encode("text", "UTF-8"), 256))
-    paths = at.select("doc_id", "blob")
-    fresh = paths.groupBy("blob").agg(F.min("doc_id").alias("holder"))
-    if ledger is not None:
-        fresh = fresh.join(ledger.where(F.col("rule_version") == version).select("blob"), "blob", "left_anti")
-    fresh = fresh.select(F.col("blob").alias("_blob"), "holder")
-    one = at.join(fresh, F.col("doc_id").eqNullSafe(F.col("holder")) & (F.col("blob") == F.col("_blob")))
+    paths = at.select("at", "blob")
+    seen = ledger.read().where(F.col("rule_version") == version).select("blob")
+    fresh = paths.groupBy("blob").agg(F.min("at").alias("holder")).join(seen, "blob", "left_anti")
+    fresh = fresh.select(F.col("blob").alias("new_blob"), "holder")
+    one = at.join(fresh, F.col("at").eqNullSafe(F.col("holder")) & (F.col("blob") == F.col("new_blob")))
     found = scan_blobs(one).groupBy("blob").agg(F.first("findings").alias("findings"))
-    found = cut(found.withColumn("rule_version", F.lit(version)))
-    after = found if ledger is None else ledger.select("blob", "rule_version", "findings").unionByName(found.select("blob", "rule_version", "findings"))
-    hits = after.where((F.col("rule_version") == version) & (F.size("findings") > 0)).select("blob", "findings")
-    out = paths.join(hits, "blob", "left").select("doc_id", "blob", F.coalesce("findings", F.array().cast(FINDING)).alias("findings"))
-    return out, after
+    ledger.append(found.withColumn("rule_version", F.lit(version)))
+    hits = ledger.read().where((F.col("rule_version") == version) & (F.size("findings") > 0)).select("blob", "findings")
+    out = paths.join(hits, "blob", "left")
+    return out.select(*(F.col(f"at.`{k}`").alias(k) for k in key), "blob", F.coalesce("findings", F.array().cast(FINDING)).alias("findings"))
+
+
+def scan_documents(docs: DataFrame, ledger: Ledger | None = None, version: str = RULES_VERSION) -> DataFrame:
+    """doc_id, blob and findings of every row of docs; without a ledger, a new one for this run alone."""
+    return scan_versions(docs, ledger or Ledger(docs.sparkSession, shared_dir(docs.sparkSession)), version)
 
 
 def secrets_digest(docs: DataFrame) -> DataFrame:
-    found, _ = scan_documents(docs)
+    found = scan_documents(docs)
     base = F.filter("findings", lambda f: f["kind"].isin(*BASE_KINDS))
     told = lambda spans: F.array_join(F.transform(spans, lambda f: F.concat_ws(":", f["kind"], f["start"].cast("string"), f["end"].cast("string"))), ",")
     count = lambda kind: F.size(F.filter("findings", lambda f: f["kind"] == kind)).cast("long").alias(f"n_{kind}")
