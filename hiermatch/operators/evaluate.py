@@ -6,6 +6,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from ..storage import store
+
 
 def precision_recall(matches: DataFrame, truth: DataFrame, taus: list[int]) -> DataFrame:
     """(tau, returned, hits, relevant, precision, recall) at each threshold.
@@ -16,7 +18,58 @@ def precision_recall(matches: DataFrame, truth: DataFrame, taus: list[int]) -> D
     per = marked.groupBy("dist").agg(F.count("*").alias("c"), F.count("hit").alias("h"))
     grid = matches.sparkSession.createDataFrame([(t,) for t in taus], "tau long")
     rows = grid.join(per, F.col("dist") <= F.col("tau"), "left").groupBy("tau").agg(F.coalesce(F.sum("c"), F.lit(0)).alias("returned"), F.coalesce(F.sum("h"), F.lit(0)).alias("hits"))
-    rows = rows.crossJoin(truth.agg(F.count("*").alias("relevant")))  # one row
+    return _rates(rows.crossJoin(truth.agg(F.count("*").alias("relevant"))))  # one row
+
+
+def distance_histogram(a: DataFrame, b: DataFrame, common_share: float = 0.01, common_least: int = 20) -> DataFrame:
+    """(dist, pairs) over all pairs of two indexes, without listing them: the product of the collections in few rows.
+
+    Grams of more than ``common_share`` of the trees are common. Trees of equal size with equal common parts are a class,
+    and a pair that shares common grams alone has the distance of its classes: such pairs are counted by products of
+    class sizes. Pairs that share rarer grams, met by equality, are moved to their own distances. The split only
+    decides how much is listed; counts are exact. Suits collections with few classes.
+    """
+    a, b = store(a), store(b)
+    trees = a.select("tid").unionAll(b.select("tid")).distinct().count()
+    least = max(common_least, common_share * trees)
+    df = a.select("gram").unionAll(b.select("gram")).groupBy("gram").agg(F.count("*").alias("df"))
+    common = store(df.where(F.col("df") > least).select("gram"))
+
+    def classed(idx: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
+        part = idx.join(common, "gram", "left_semi").groupBy("tid").agg(F.array_sort(F.collect_list(F.struct("gram", "cnt"))).alias("part"))
+        own = idx.groupBy("tid").agg(F.max("n").alias("n")).join(part, "tid", "left")
+        own = store(own.withColumn("cls", F.xxhash64("n", "part")))
+        sizes = store(own.groupBy("cls").agg(F.first("n").alias("n"), F.count("*").alias("trees"), F.first("part").alias("part")))
+        return own.select("tid", "cls", "n"), sizes.select("cls", "n", "trees"), sizes.where("part IS NOT NULL").select("cls", F.inline("part"))
+
+    (ta, ca, ga), (tb, cb, gb) = classed(a), classed(b)
+    met = ga.select(F.col("cls").alias("lc"), "gram", F.col("cnt").alias("x")).join(gb.select(F.col("cls").alias("rc"), "gram", F.col("cnt").alias("y")), "gram")
+    met = store(met.groupBy("lc", "rc").agg(F.sum(F.least("x", "y")).alias("base")))
+    left, right = (c.select(F.col("cls").alias(k), F.col("n").alias(n), F.col("trees").alias(t)) for c, k, n, t in ((ca, "lc", "ln", "lt"), (cb, "rc", "rn", "rt")))
+    classes = left.crossJoin(right).join(met, ["lc", "rc"], "left")  # classes, not trees
+    every = classes.select((F.col("ln") + F.col("rn") - 2 * F.coalesce("base", F.lit(0))).alias("dist"), (F.col("lt") * F.col("rt")).alias("pairs"))
+    rare_a, rare_b = (i.join(common, "gram", "left_anti") for i in (a, b))
+    listed = rare_a.select(F.col("tid").alias("ltid"), "gram", F.col("cnt").alias("x")).join(rare_b.select(F.col("tid").alias("rtid"), "gram", F.col("cnt").alias("y")), "gram")
+    listed = listed.groupBy("ltid", "rtid").agg(F.sum(F.least("x", "y")).alias("rare"))
+    listed = listed.join(ta.select(F.col("tid").alias("ltid"), F.col("cls").alias("lc"), F.col("n").alias("ln")), "ltid")
+    listed = listed.join(tb.select(F.col("tid").alias("rtid"), F.col("cls").alias("rc"), F.col("n").alias("rn")), "rtid")
+    listed = listed.join(met, ["lc", "rc"], "left").withColumn("far", F.col("ln") + F.col("rn") - 2 * F.coalesce("base", F.lit(0)))
+    moves = F.array(F.struct(F.col("far").alias("dist"), F.lit(-1).cast("long").alias("pairs")), F.struct((F.col("far") - 2 * F.col("rare")).alias("dist"), F.lit(1).cast("long").alias("pairs")))
+    return every.unionByName(listed.select(F.inline(moves))).groupBy("dist").agg(F.sum("pairs").alias("pairs")).where("pairs <> 0")
+
+
+def curve_from(histogram: DataFrame, true_distances: DataFrame, relevant: int | DataFrame, taus: list[int]) -> DataFrame:
+    """precision_recall() from counts of all pairs per distance and the distances (dist) of the true pairs."""
+    spark = histogram.sparkSession
+    true = true_distances.groupBy("dist").agg(F.count("*").alias("h"))
+    per = histogram.join(true, "dist", "left").select("dist", F.col("pairs").alias("c"), F.coalesce("h", F.lit(0)).alias("h"))
+    grid = spark.createDataFrame([(t,) for t in taus], "tau long")
+    rows = grid.join(per, F.col("dist") <= F.col("tau"), "left").groupBy("tau").agg(F.coalesce(F.sum("c"), F.lit(0)).alias("returned"), F.coalesce(F.sum("h"), F.lit(0)).alias("hits"))
+    total = spark.createDataFrame([(relevant,)], "relevant long") if isinstance(relevant, int) else relevant
+    return _rates(rows.crossJoin(F.broadcast(total)))  # one row
+
+
+def _rates(rows: DataFrame) -> DataFrame:
     return rows.select(
         "tau", "returned", "hits", "relevant",
         F.when(F.col("returned") > 0, F.round(F.col("hits") / F.col("returned"), 6)).otherwise(1.0).alias("precision"),

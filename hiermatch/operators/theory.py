@@ -69,14 +69,13 @@ def reorder_effect(nodes: DataFrame, changed: DataFrame, spec: GramSpec) -> Data
     return gone.groupBy("tid").agg(F.sum("g").alias("lost"), F.max("n").alias("n"))
 
 
-def window_table(spark: SparkSession, least: int = 3, most: int = 25) -> DataFrame:
+def window_table(spark: SparkSession, least: int = 2, most: int = 25) -> DataFrame:
     """(f, w, rho, error, bound, weight_min, weight_max, expected) at the optimal window of each fan-out."""
-    out = None
-    for f in range(least, most + 1):
-        w = f // 2 + 1
-        spec, tree, other = GramSpec(2, 2, w, code="label"), stars(spark, f, f), stars(spark, f, f, 1)
-        weight = node_weight(tree, spec).groupBy("tid").agg(F.min("weight").alias("weight_min"), F.max("weight").alias("weight_max"))
-        row = base_recall(tree, spec).select("tid", "rho").join(change_share(tree, other, spec).select("tid", "share"), "tid").join(weight, "tid")
-        row = row.select(F.col("tid").alias("f"), F.lit(w).cast("long").alias("w"), "rho", F.col("share").alias("error"), F.round(F.lit(2.0) / f, 6).alias("bound"), "weight_min", "weight_max", F.lit(2 * w - 2).cast("long").alias("expected"))
-        out = row if out is None else out.unionByName(row)
-    return out
+    spec, tree, other = GramSpec(2, 2, "local", code="label"), stars(spark, least, most), stars(spark, least, most, 1)
+    weight = node_weight(tree, spec).groupBy("tid").agg(F.min("weight").alias("weight_min"), F.max("weight").alias("weight_max"))
+    rows = base_recall(tree, spec).select("tid", "rho").join(change_share(tree, other, spec).select("tid", "share"), "tid").join(weight, "tid")
+    w = optimal_w(F.col("tid")).cast("long")
+    return rows.select(
+        F.col("tid").alias("f"), w.alias("w"), "rho", F.col("share").alias("error"), F.round(F.lit(2.0) / F.col("tid"), 6).alias("bound"),
+        "weight_min", "weight_max", (2 * w - 2).alias("expected"),
+    )

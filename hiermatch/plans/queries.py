@@ -1,4 +1,4 @@
-"""All methods, variants, baselines, measures and workloads as queries over the given tables, with their SQL twins."""
+"""Methods, variants, baselines and measures as queries over the given tables, with their SQL twins."""
 
 from __future__ import annotations
 
@@ -16,46 +16,7 @@ from ..spec import GramSpec
 from ..storage import store
 from .. import streaming
 from . import sqltext as q
-
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
-ORACLE: dict[str, str] = {}
-MD5 = GramSpec(code="md5")
-FAST = GramSpec()
-TREES = {
-    "order": (order_tree, q.order_nodes), "supplier": (supplier_tree, q.supplier_nodes), "customer": (customer_tree, q.customer_nodes),
-    "part": (part_tree, q.part_nodes), "geo": (geo_tree, q.geo_nodes), "session": (session_tree, q.session_nodes),
-    "dialogue": (dialogue_tree, q.dialogue_nodes), "document": (document_tree, q.document_nodes), "vector": (vector_tree, q.vector_nodes),
-}
-
-
-def add(name: str, query: Callable[[SparkSession, str], DataFrame], sql: str | None = None) -> None:
-    QUERIES[name] = query
-    if sql:
-        ORACLE[name] = sql
-
-
-def nodes(recipe: str) -> Callable[[SparkSession, str], DataFrame]:
-    return TREES[recipe][0]
-
-
-def clean_and_noisy(s: SparkSession, d: str, recipe: str, rate: int = 20, spec: GramSpec = FAST) -> tuple[DataFrame, DataFrame]:
-    """Stored indexes of a forest and its noisy copy: built once, read by every step of a query."""
-    own = nodes(recipe)(s, d)
-    return store(index.build_index(own, spec)), store(index.build_index(noise.make_noisy(own, rate, rate)[0], spec))
-
-
-def both_sql(recipe: str, rate: int = 20, kind: str = "window") -> list[str]:
-    own = TREES[recipe][1]()
-    return [*q.index("a", own, kind=kind), *q.index("b", q.noisy(own, rate, rate), kind=kind), *q.SIZES, q.OVER, q.ALL_PAIRS, q.MET]
-
-
-def one_sql(recipe: str, body: str, **options) -> str:
-    return q.query(q.index("a", TREES[recipe][1](), **options), body)
-
-
-def pair_sql(recipe: str, body: str, rate: int = 20, more: list[str] | None = None) -> str:
-    return q.query([*both_sql(recipe, rate), *(more or [])], body)
-
+from .registry import FAST, MD5, ORACLE, QUERIES, TREES, add, both_sql, clean_and_noisy, nodes, one_sql, pair_sql
 
 # --- trees to bags ----------------------------------------------------------------------------------
 
@@ -273,31 +234,6 @@ add("accuracy_f1", lambda s, d: evaluate.f1(curve_of(s, d, "supplier", 20, TAUS)
 add("accuracy_best_threshold", lambda s, d: evaluate.best_threshold(curve_of(s, d, "supplier", 20, TAUS)), pair_sql("supplier", f"{_F1} ORDER BY f1 DESC, tau LIMIT 1", more=curve_cte(TAUS)))
 add("accuracy_average_precision", lambda s, d: evaluate.average_precision(curve_of(s, d, "supplier", 20, TAUS)),
     pair_sql("supplier", 'SELECT round(sum(x), 6) AS average_precision FROM (SELECT (recall - coalesce(lag(recall) OVER (ORDER BY tau), 0)) * "precision" AS x FROM curve)', more=curve_cte(TAUS)))
-_CT = [0, 20, 40, 60, 80, 100]
-for _rate in (10, 20, 30):
-    add(f"exp_effect_customers_{_rate}", lambda s, d, r=_rate: curve_of(s, d, "customer", r, _CT), pair_sql("customer", "SELECT * FROM curve", rate=_rate, more=curve_cte(_CT)))
-    add(f"exp_effect_orders_{_rate}", lambda s, d, r=_rate: curve_of(s, d, "order", r, [0, 4, 8, 12]))
-add("exp_effect_dialogues", lambda s, d: curve_of(s, d, "dialogue", 20, _CT), pair_sql("dialogue", "SELECT * FROM curve", more=curve_cte(_CT)))
-
-
-def exp_effect_pages(s: SparkSession, d: str) -> DataFrame:
-    own = markup.page_tree(load(s, d, "pages"))
-    noisy, truth = noise.make_noisy(own, 10, 10)
-    return evaluate.precision_recall(join.join(index.build_index(own), index.build_index(noisy), 60), truth, [0, 20, 40, 60])
-
-
-add("exp_effect_pages", exp_effect_pages)
-
-
-def exp_ablation_bases(s: SparkSession, d: str) -> DataFrame:
-    out = None
-    for kind in ("window", "consecutive", "permutation", "nowrap", "nopad", "unsorted"):
-        rows = evaluate.f1(curve_of(s, d, "supplier", 20, TAUS, GramSpec(base=kind))).select(F.lit(kind).alias("base"), "tau", "f1")
-        out = rows if out is None else out.unionByName(rows)
-    return out
-
-
-add("exp_ablation_bases", exp_ablation_bases)
 _RHO = f"""SELECT s.tid, s.pid AS nid, round(coalesce(c, 0) / (f * (f - 1) / 2), 6) AS rho FROM (SELECT DISTINCT tid, pid, f FROM a_sib WHERE f > 1) s
 LEFT JOIN (SELECT tid, nid, count(DISTINCT least(x, y) || ',' || greatest(x, y)) AS c FROM (SELECT tid, nid, split_part(base, ',', 1) AS x, split_part(base, ',', 2) AS y FROM a_bases) WHERE x <> '*' AND y <> '*' AND x <> y GROUP BY 1, 2) b ON b.tid = s.tid AND b.nid = s.pid"""
 add("base_recall", lambda s, d: theory.base_recall(customer_tree(s, d), FAST), one_sql("customer", _RHO))
@@ -329,24 +265,31 @@ for _k in ("window", "single", "consecutive", "permutation"):
 add("base_error", lambda s, d: theory.change_share(theory.stars(s, 3, 25), theory.stars(s, 3, 25, 1), GramSpec(w="local")).select(F.col("tid").alias("f"), "share"),
     "SELECT f::BIGINT AS f, round(2 * (w - 1) / (f * (w - 1))::DOUBLE, 6) AS share FROM (SELECT f, f // 2 + 1 AS w FROM range(3, 26) t(f))")
 add("node_weight", lambda s, d: theory.node_weight(theory.stars(s, 3, 12), FAST), "SELECT f::BIGINT AS tid, 'a' || lpad(k::VARCHAR, 2, '0') AS label, 4::BIGINT AS weight FROM (SELECT f, unnest(range(f)) AS k FROM range(3, 13) t(f))")
-add("exp_optimal_window", lambda s, d: theory.window_table(s, 3, 16),
-    "SELECT f::BIGINT AS f, (f // 2 + 1)::BIGINT AS w, 1.0::DOUBLE AS rho, round(2.0::DOUBLE / f, 6) AS error, round(2.0::DOUBLE / f, 6) AS bound, (2 * (f // 2))::BIGINT AS weight_min, (2 * (f // 2))::BIGINT AS weight_max, (2 * (f // 2))::BIGINT AS expected FROM range(3, 17) t(f)")
-add("reorder_effect", lambda s, d: theory.reorder_effect(customer_tree(s, d), noise.shuffle_siblings(customer_tree(s, d)), MD5).select("tid", "n"), one_sql("customer", "SELECT tid, max(n) AS n FROM a_idx GROUP BY tid"))
+add("exp_optimal_window", lambda s, d: theory.window_table(s, 2, 25),
+    "SELECT f::BIGINT AS f, (f // 2 + 1)::BIGINT AS w, 1.0::DOUBLE AS rho, round(2.0::DOUBLE / f, 6) AS error, round(2.0::DOUBLE / f, 6) AS bound, (2 * (f // 2))::BIGINT AS weight_min, (2 * (f // 2))::BIGINT AS weight_max, (2 * (f // 2))::BIGINT AS expected FROM range(2, 26) t(f)")
+_SHUFFLED = f"({q.h60("'o|' || tid || '|' || nid")} % 1000000)"
+_BY_SOURCE = [x.replace("ORDER BY label, nid", "ORDER BY nid") for x in q.index("a", q.customer_nodes())]
+_BY_SHUFFLE = [x.replace("ORDER BY label, nid", f"ORDER BY {_SHUFFLED}, nid") for x in q.index("b", "SELECT * FROM a_nodes")]
+add("reorder_effect", lambda s, d: theory.reorder_effect(customer_tree(s, d), noise.shuffle_siblings(customer_tree(s, d)), MD5),
+    q.query([*_BY_SOURCE, *_BY_SHUFFLE], "SELECT x.tid, sum(greatest(x.cnt - coalesce(y.cnt, 0), 0))::BIGINT AS lost, max(x.n) AS n FROM a_idx x LEFT JOIN b_idx y USING (tid, gram) GROUP BY x.tid"))
 
 
 def exp_reorder(s: SparkSession, d: str) -> DataFrame:
-    """Grams lost when the first k of 24 leaves are reversed, without sorting: linear in k, whatever the fan-out."""
-    out = None
+    """Grams lost when the first k of f leaves are reversed, without sorting: linear in k, whatever the fan-out."""
+    before, after = {}, {}
     for f in (12, 24):
         for k in range(2, 13, 2):
             labels = [f"a{i:02d}" for i in range(f)]
-            x, y = theory.star(s, {1: labels}), theory.star(s, {1: labels[:k][::-1] + labels[k:]})
-            row = theory.reorder_effect(x, y, FAST).select(F.lit(f).alias("f"), F.lit(k).alias("k"), "lost", (F.col("lost") <= k * 4).alias("within"))
-            out = row if out is None else out.unionByName(row)
-    return out
+            before[100 * f + k], after[100 * f + k] = labels, labels[:k][::-1] + labels[k:]
+    got = theory.reorder_effect(theory.star(s, before), theory.star(s, after), FAST)
+    k = F.col("tid") % 100
+    return got.select(F.floor(F.col("tid") / 100).cast("long").alias("f"), k.alias("k"), "lost", (F.col("lost") <= 4 * k).alias("within"))
 
 
-add("exp_reorder", exp_reorder)
+add("exp_reorder", exp_reorder, """WITH p AS (SELECT f, unnest([2, 4, 6, 8, 10, 12]) AS k FROM (VALUES (12), (24)) t(f)), r AS (SELECT f, k, unnest(range(f)) AS i FROM p),
+x AS (SELECT f, k, i AS u, (i + d) % f AS v FROM r, (VALUES (1), (2)) o(d)),
+y AS (SELECT a.f, a.k, CASE WHEN a.u < a.k THEN a.k - 1 - a.u ELSE a.u END AS u, CASE WHEN a.v < a.k THEN a.k - 1 - a.v ELSE a.v END AS v FROM x a)
+SELECT f::BIGINT AS f, k::BIGINT AS k, count(*) AS lost, count(*) <= 4 * k AS within FROM x WHERE NOT EXISTS (SELECT 1 FROM y WHERE y.f = x.f AND y.k = x.k AND y.u = x.u AND y.v = x.v) GROUP BY f, k""")
 
 
 def sort_gap(s: SparkSession, d: str) -> DataFrame:
@@ -612,3 +555,4 @@ def sql_functions(s: SparkSession, d: str) -> DataFrame:
 
 add("fn_sql_distance", sql_functions, pair_sql("supplier", "SELECT ltid AS tid, overlap, dist FROM pairs WHERE ltid = rtid"))
 del W
+from . import workloads  # noqa: E402, F401  (registers the experiments)

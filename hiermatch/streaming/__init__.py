@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from ..operators.index import build_index, grams, with_sizes
 from ..operators.join import probe
+from ..sources import event_nodes  # noqa: F401  (nodes of streamed events)
 from ..spec import GramSpec
 
 # changes(seq, op, tid, nid, pid, label, ord): op is insert, delete (a leaf) or rename
@@ -59,19 +60,6 @@ def incremental_index(idx: DataFrame, nodes: DataFrame, changes: DataFrame, spec
     return with_sizes(rows.groupBy("tid", "gram").agg(F.sum("cnt").alias("cnt")).where("cnt > 0"))
 
 
-def event_nodes(events: DataFrame, tid) -> DataFrame:
-    """Session nodes (root, events, values) of rows (event_id, event_type, props)."""
-    k = F.get_json_object("props", "$.k")
-    at = F.concat(F.lit("r.e"), F.col("event_id").cast("string"))
-    none = F.lit(None).cast("string")
-    rows = [
-        F.struct(F.lit("r").alias("nid"), none.alias("pid"), F.lit("session").alias("label"), F.array(F.lit("session")).alias("path")),
-        F.struct(at.alias("nid"), F.lit("r").alias("pid"), F.col("event_type").alias("label"), F.array(F.lit("session"), F.col("event_type")).alias("path")),
-        F.struct(F.concat(at, F.lit(".v")).alias("nid"), at.alias("pid"), k.alias("label"), F.array(F.lit("session"), F.col("event_type"), k).alias("path")),
-    ]
-    return events.select(tid.alias("tid"), F.inline(F.array(*rows))).dropDuplicates(["tid", "nid"])
-
-
 def windowed_counts(events: DataFrame, width: str = "1 day", slide: str | None = None, late: str | None = None) -> DataFrame:
     """Per window and user: events, event types and values; ``late`` sets a watermark for streams."""
     rows = events.withColumn("ts", F.col("ts").cast("timestamp"))
