@@ -1,18 +1,20 @@
-"""Interpolated modified Kneser-Ney bigram model.
+"""Interpolated modified Kneser-Ney n-gram model of any order from two up.
 
-Counting: tasks emit sorted, counted word pairs, one packed row per shard; shards are merged into
-sorted hash arrays in files of the shared folder. Shards are dealt by context and spread over several
-by the following word, so that a frequent context does not meet in one task. A second, much smaller
-exchange gathers what each word needs as context and as continuation. Scoring: workers map the files
-into memory and look up each slice's distinct words and pairs.
+Counting: tasks emit sorted, counted n-grams, one packed row per shard; shards are merged into sorted hash arrays in
+files of the shared folder. The highest order holds counts in the text. From its distinct n-grams each lower order is
+made in turn: an n-gram's count there is the number of distinct words before it. Shards are dealt by context and spread
+by the following word, so that a frequent context does not meet in one task. What a context needs (its total, and how
+many words follow it once, twice and more often) is summed in a smaller exchange, as is what each word needs.
+Scoring: workers map the files into memory and look up each slice's distinct words, contexts and n-grams.
 
-Words are identified by 48 bits of their hash, pairs by 64.
+Words are identified by 48 bits of their hash, n-grams and contexts of several words by 64.
 """
 
 from __future__ import annotations
 
 import os
 import tempfile
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -23,7 +25,7 @@ from pyarrow import fs as pafs
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ROLL, Hashes, lower_words_of, mix, pack_sorted, shared_dir, slices, text_bytes, unpack_sorted
+from .common import ROLL, Hashes, cut, lower_words_of, mix, pack_sorted, shared_dir, slices, text_bytes, unpack_sorted
 
 END = np.uint64(xxhash.xxh3_64_intdigest(b"") >> 16)
 START = np.uint64(xxhash.xxh3_64_intdigest(b"\n<s>") >> 16)
@@ -34,28 +36,41 @@ def pair_key(context: np.ndarray, word: np.ndarray) -> np.ndarray:
     return mix(mix(context) * ROLL + word)
 
 
+def context_id(words: list[np.ndarray]) -> np.ndarray:
+    """Identity of runs of words, given place by place; of one word it is the word."""
+    out = words[0]
+    for w in words[1:]:
+        out = pair_key(out, w)
+    return out
+
+
 @dataclass(frozen=True)
 class Layout:
-    """How many shards there are, and over how many of them the pairs of one context are spread."""
+    """The order, how many shards n-grams and words have, and over how many the n-grams of one context are spread."""
 
-    pairs: int
+    order: int
+    grams: int
     words: int
-    spread: int = 16
+    spread: int
 
     @classmethod
-    def of(cls, n_bytes: int) -> Layout:
-        return cls(max(2, -(-n_bytes // 8_000_000)), max(2, -(-n_bytes // 32_000_000)))
+    def of(cls, n_bytes: int, order: int = 2) -> Layout:
+        if order < 2:
+            raise ValueError("the order must be at least 2")
+        grams = max(2, -(-n_bytes // 8_000_000))
+        return cls(order, grams, max(2, -(-n_bytes // 32_000_000)), max(16, grams // 8))
 
-    def pair_shard(self, context: np.ndarray, word: np.ndarray) -> np.ndarray:
-        there = (context % np.uint64(self.pairs)) + (mix(word) % np.uint64(min(self.spread, self.pairs)))
-        return (there % np.uint64(self.pairs)).astype(np.int64)
+    def gram_shard(self, context: np.ndarray, word: np.ndarray) -> np.ndarray:
+        there = (context % np.uint64(self.grams)) + (mix(word) % np.uint64(min(self.spread, self.grams)))
+        return (there % np.uint64(self.grams)).astype(np.int64)
 
     def word_shard(self, word: np.ndarray) -> np.ndarray:
         return (mix(word) % np.uint64(self.words)).astype(np.int64)
 
 
-def token_stream(texts: list[str | None], hashes: Hashes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(contexts, words, tokens per text): each text is its words and one end token, begun by a start context."""
+def token_stream(texts: list[str | None], hashes: Hashes, order: int = 2) -> tuple[list[np.ndarray], np.ndarray, np.ndarray]:
+    """(the order - 1 words before each token, farthest first; tokens; tokens per text): each text is its words and one
+    end token, begun by start words."""
     docs = [lower_words_of(t) for t in texts]
     sizes = np.array([len(d) + 1 for d in docs], np.int64)
     ends = np.cumsum(sizes) - 1
@@ -63,10 +78,14 @@ def token_stream(texts: list[str | None], hashes: Hashes) -> tuple[np.ndarray, n
     inside = np.ones(len(word), bool)
     inside[ends] = False
     word[inside] = hashes.array([w for d in docs for w in d]) >> _S16
-    context = np.empty_like(word)
-    context[1:] = word[:-1]
-    context[ends - sizes + 1] = START
-    return context, word, sizes
+    place = np.arange(len(word)) - np.repeat(ends - sizes + 1, sizes)
+    before = []
+    for back in range(order - 1, 0, -1):
+        c = np.full(len(word), START)
+        c[back:] = word[:-back] if back < len(word) else c[back:]
+        c[place < back] = START
+        before.append(c)
+    return before, word, sizes
 
 
 def summed(key: np.ndarray, *values: np.ndarray):
@@ -102,63 +121,91 @@ def _wide(raw: bytes) -> np.ndarray:
     return _from_planes(raw[1:], raw[0])
 
 
-PAIR_ROWS = "shard int, contexts binary, runs binary, words binary, counts binary"
-WORD_ROWS = "shard int, words binary, numbers binary"
+#: ``kind`` is the order of n-grams, 0 for words and 100 + order for contexts; what the blobs hold depends on it.
+ROWS = "kind int, shard int, contexts binary, runs binary, words binary, counts binary"
+_KINDS = (pa.int32(), pa.int32(), pa.binary(), pa.binary(), pa.binary(), pa.binary())
+
+
+def _row(kind: int, shard: int, *blobs: bytes) -> pa.RecordBatch:
+    row = (kind, shard, *blobs, *[b""] * (4 - len(blobs)))
+    return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, _KINDS, strict=True)], [c.split()[0] for c in ROWS.split(", ")])
 
 
-def _pair_rows(context, word, count, layout: Layout, hashes_kept: int = 0) -> Iterator[pa.RecordBatch]:
-    shard = layout.pair_shard(context, word)
+def distinct_grams(before: list[np.ndarray], word: np.ndarray, count: np.ndarray):
+    """(key, before, word, sum of counts) of distinct n-grams, by key."""
+    key = pair_key(context_id(before), word)
+    order = np.argsort(key, kind="stable")
+    key = key[order]
+    first = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1]))) if len(key) else np.zeros(0, np.int64)
+    return key[first], [b[order][first] for b in before], word[order][first], np.add.reduceat(count[order], first) if len(first) else count[:0]
+
+
+def _gram_rows(before: list[np.ndarray], word: np.ndarray, count: np.ndarray, layout: Layout) -> Iterator[pa.RecordBatch]:
+    """N-grams packed by shard: contexts sorted and told once, with how many words follow each."""
+    context = context_id(before)
+    shard = layout.gram_shard(context, word)
     order = np.lexsort((context, shard))
     shard, context, word, count = shard[order], context[order], word[order], count[order]
-    edges = np.searchsorted(shard, np.arange(layout.pairs + 1))
+    before = [b[order] for b in before]
+    edges = np.searchsorted(shard, np.arange(layout.grams + 1))
     for s in np.flatnonzero(np.diff(edges)).tolist():
         part = slice(edges[s], edges[s + 1])
         own, runs = _runs(context[part])
-        row = (s, pack_sorted(own), _narrow(runs), _planes(word[part], 6), _narrow(count[part]))
-        yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), *(pa.array([b], pa.binary()) for b in row[1:])], ["shard", "contexts", "runs", "words", "counts"])
+        first = edges[s] + np.cumsum(runs) - runs
+        told = pack_sorted(own) if len(before) == 1 else b"".join(_planes(b[first], 6) for b in before)
+        yield _row(len(before) + 1, s, told, _narrow(runs), _planes(word[part], 6), _narrow(count[part]))
+
 
+def _unpacked(n: int, contexts: bytes, runs: bytes, words: bytes, counts: bytes):
+    many = _wide(runs).astype(np.int64)
+    if n == 2:
+        before = [unpack_sorted(contexts)]
+    else:
+        size = len(contexts) // (n - 1)
+        before = [_from_planes(contexts[k * size : (k + 1) * size], 6) for k in range(n - 1)]
+    return [np.repeat(b, many) for b in before], _from_planes(words, 6), _wide(counts).astype(np.int64)
 
-def count_pairs(docs: DataFrame, layout: Layout, most: int = 8_000_000) -> DataFrame:
-    """Packed, counted pairs of each task's texts; a task holds at most about ``most`` tokens at a time."""
+
+def count_grams(docs: DataFrame, layout: Layout, most: int = 8_000_000) -> DataFrame:
+    """Packed, counted n-grams of each task's texts; a task holds at most about ``most`` tokens at a time."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes, held, size = Hashes(), [], 0
 
         def flush():
-            c, w, n = (np.concatenate(x) for x in zip(*held, strict=True))
-            key = pair_key(c, w)
-            order = np.argsort(key, kind="stable")
-            key = key[order]
-            first = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
-            return _pair_rows(c[order][first], w[order][first], np.add.reduceat(n[order], first), layout)
+            before = [np.concatenate([h[0][k] for h in held]) for k in range(layout.order - 1)]
+            word = np.concatenate([h[1] for h in held])
+            _, before, word, count = distinct_grams(before, word, np.ones(len(word), np.int64))
+            yield from _gram_rows(before, word, count, layout)
 
         for batch in batches:
             texts = batch.column(0).to_pylist()
             for a, b in slices([len(t or "") for t in texts]):
-                c, w, _ = token_stream(texts[a:b], hashes)
-                held.append((c, w, np.ones(len(c), np.int64)))
-                size += len(c)
+                before, word, _ = token_stream(texts[a:b], hashes, layout.order)
+                held.append((before, word))
+                size += len(word) * (layout.order - 1)
                 if size >= most:
                     yield from flush()
                     held, size = [], 0
         if held:
             yield from flush()
 
-    return docs.select("text").mapInArrow(run, PAIR_ROWS)
+    return docs.select("text").mapInArrow(run, ROWS)
 
 
 class SharedFiles:
     """Array files in the shared folder: written under another name and moved, read by memory mapping.
 
-    Where the folder is not a mounted one, a file is fetched once by a worker, mapped and unlinked.
+    Where the folder is not a mounted one, a file is fetched once by a worker, mapped and unlinked. A process keeps
+    ``most`` maps at a time, the latest used, for systems bound their number.
     """
 
-    def __init__(self, uri: str):
-        self.uri = uri
+    def __init__(self, uri: str, most: int = 8192):
+        self.uri, self.most = uri, most
         self.maps: dict[str, dict[str, np.ndarray]] = {}
 
     def __getstate__(self):
-        return {"uri": self.uri, "maps": {}}
+        return {"uri": self.uri, "most": self.most, "maps": {}}
 
     def _place(self):
         return pafs.FileSystem.from_uri(self.uri)
@@ -166,7 +213,7 @@ class SharedFiles:
     def write(self, name: str, arrays: dict[str, np.ndarray]) -> None:
         system, base = self._place()
         system.create_dir(base, recursive=True)
-        head = ";".join(f"{k},{v.dtype.str},{len(v)}" for k, v in arrays.items()).encode().ljust(1024)
+        head = ";".join(f"{k},{v.dtype.str},{len(v)}" for k, v in arrays.items()).encode().ljust(4096)
         part = f"{base}/.{name}-{os.getpid()}-{os.urandom(4).hex()}"
         with system.open_output_stream(part) as out:
             out.write(head)
@@ -176,7 +223,11 @@ class SharedFiles:
         system.move(part, f"{base}/{name}")
 
     def read(self, name: str) -> dict[str, np.ndarray]:
-        if name not in self.maps:
+        if name in self.maps:
+            self.maps[name] = self.maps.pop(name)
+        else:
+            while len(self.maps) >= self.most:
+                del self.maps[next(iter(self.maps))]
             system, base = self._place()
             if system.get_file_info(f"{base}/{name}").type == pafs.FileType.NotFound:
                 self.maps[name] = {}
@@ -189,8 +240,8 @@ class SharedFiles:
                         own.write(piece)
                     own.flush()
                     raw = np.memmap(own.name, np.uint8, "r")
-            arrays, at = {}, 1024
-            for x in raw[:1024].tobytes().strip().decode().split(";"):
+            arrays, at = {}, 4096
+            for x in raw[:4096].tobytes().strip().decode().split(";"):
                 key, kind, n = x.split(",")
                 size = np.dtype(kind).itemsize * int(n)
                 arrays[key] = raw[at : at + size].view(kind)
@@ -199,83 +250,121 @@ class SharedFiles:
         return self.maps[name]
 
 
-COUNTS = "n1 long, n2 long, n3 long, n4 long, total long, kinds long, one long, two long, more long"
+def squeezed(**numbers: np.ndarray) -> dict[str, np.ndarray]:
+    """Numbers as bytes, those over 254 beside them with their places: most are small."""
+    out = {}
+    for name, a in numbers.items():
+        over = np.flatnonzero(a > 254)
+        out |= {name: np.minimum(a, 255).astype(np.uint8), f"{name} at": over, f"{name} is": a[over]}
+    return out
+
+
+def picked(table: dict[str, np.ndarray], name: str, at: np.ndarray) -> np.ndarray:
+    """The numbers at the given places of a squeezed array."""
+    out = table[name][at].astype(np.int64)
+    full = np.flatnonzero(out == 255)
+    if len(full):
+        out[full] = table[f"{name} is"][np.searchsorted(table[f"{name} at"], at[full])]
+    return out
+
+
+def _summary(kind: int, names: np.ndarray, numbers: np.ndarray, shard: np.ndarray, shards: int) -> Iterator[pa.RecordBatch]:
+    """Rows of numbers (one array each) per name, by shard."""
+    order = np.lexsort((names, shard))
+    edges = np.searchsorted(shard[order], np.arange(shards + 1))
+    for k in np.flatnonzero(np.diff(edges)).tolist():
+        own = order[edges[k] : edges[k + 1]]
+        blobs = [_narrow(n[own]) for n in numbers]
+        yield _row(kind, k, pack_sorted(names[own]), b"".join(len(x).to_bytes(8, "little") + x for x in blobs))
 
 
-def merge_pairs(rows: DataFrame, layout: Layout, files: SharedFiles) -> DataFrame:
-    """Merge the packed pairs of each shard into a file; tell what its words are as context and continuation."""
+def _numbers(raw: bytes) -> np.ndarray:
+    out, at = [], 0
+    while at < len(raw):
+        n = int.from_bytes(raw[at : at + 8], "little")
+        out.append(_wide(raw[at + 8 : at + 8 + n]).astype(np.int64))
+        at += 8 + n
+    return np.stack(out)
+
+
+_WORD = ("total", "one", "two", "more", "before", "count")
+
+
+def _word_rows(layout: Layout, **given: tuple[np.ndarray, np.ndarray]) -> Iterator[pa.RecordBatch]:
+    """Word rows of numbers by name: each a pair of sorted words and values."""
+    names = np.unique(np.concatenate([w for w, _ in given.values()]))
+    numbers = np.zeros((len(_WORD), len(names)), np.int64)
+    for k, (w, values) in given.items():
+        numbers[_WORD.index(k), np.searchsorted(names, w)] = values
+    yield from _summary(0, names, numbers, layout.word_shard(names), layout.words)
+
+
+def merge_grams(rows: DataFrame, layout: Layout, files: SharedFiles, n: int) -> DataFrame:
+    """Merge the packed n-grams of each shard into a file. Tells the n-grams of the next lower order, or the words, what
+    its contexts are, and counts of counts (shard -1)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shards: dict[int, list] = {}
         for batch in batches:
-            for s, *blobs in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            for _, s, *blobs in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 shards.setdefault(s, []).append(blobs)
         while shards:
             s, parts = shards.popitem()
-            context = np.concatenate([np.repeat(unpack_sorted(c), _wide(r).astype(np.int64)) for c, r, _, _ in parts])
-            word = np.concatenate([_from_planes(w, 6) for _, _, w, _ in parts])
-            count = np.concatenate([_wide(n) for _, _, _, n in parts]).astype(np.int64)
-            key = pair_key(context, word)
-            order = np.argsort(key, kind="stable")
-            key = key[order]
-            first = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
-            key, context, word = key[first], context[order][first], word[order][first]
-            count = np.add.reduceat(count[order], first)
-            over = np.flatnonzero(count > 254)
-            files.write(f"pairs-{s}", {"key": key, "count": np.minimum(count, 255).astype(np.uint8), "over": over, "large": count[over]})
+            parts = [_unpacked(n, *p) for p in parts]
+            before = [np.concatenate([p[0][k] for p in parts]) for k in range(n - 1)]
+            key, before, word, count = distinct_grams(before, np.concatenate([p[1] for p in parts]), np.concatenate([p[2] for p in parts]))
+            del parts
+            files.write(f"grams{n}-{s}", {"key": key, **squeezed(count=count)})
+            yield _row(n, -1, np.array([(count == k).sum() for k in (1, 2, 3, 4)], np.int64).tobytes())
             small = [(count == k).astype(np.int64) for k in (1, 2)]
-            ctx = summed(context, count, *small, (count > 2).astype(np.int64))
-            con = summed(word, np.ones(len(word), np.int64))
-            of_count = np.array([(count == k).sum() for k in (1, 2, 3, 4)])
-            names = np.unique(np.concatenate((ctx[0], con[0])))
-            numbers = np.zeros((5, len(names)), np.int64)
-            numbers[:4, np.searchsorted(names, ctx[0])] = np.stack(ctx[1:])
-            numbers[4, np.searchsorted(names, con[0])] = con[1]
-            shard = layout.word_shard(names)
-            order = np.lexsort((names, shard))
-            edges = np.searchsorted(shard[order], np.arange(layout.words + 1))
-            out = [(-1, b"", of_count.tobytes())]
-            for k in np.flatnonzero(np.diff(edges)).tolist():
-                own = order[edges[k] : edges[k + 1]]
-                out.append((k, pack_sorted(names[own]), b"".join((x := _narrow(n[own])) and len(x).to_bytes(8, "little") + x for n in numbers)))
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), (pa.int32(), pa.binary(), pa.binary()), strict=True)], ["shard", "words", "numbers"])
-
-    return rows.repartition(layout.pairs, "shard").mapInArrow(run, WORD_ROWS)
-
-
-def merge_words(rows: DataFrame, layout: Layout, files: SharedFiles) -> DataFrame:
-    """Sum the words' numbers of each shard into a file; return counts of counts, which are a few numbers a shard."""
-
-    def numbers_of(raw: bytes) -> np.ndarray:
-        out, at = [], 0
-        for _ in range(5):
-            n = int.from_bytes(raw[at : at + 8], "little")
-            out.append(_wide(raw[at + 8 : at + 8 + n]).astype(np.int64))
-            at += 8 + n
-        return np.stack(out)
+            context = summed(context_id(before), count, *small, (count > 2).astype(np.int64))
+            given = {}
+            if n == 2:
+                given = {k: (context[0], v) for k, v in zip(_WORD, context[1:], strict=False)}
+                given["before"] = summed(word, np.ones(len(word), np.int64))
+            else:
+                yield from _summary(100 + n, context[0], np.stack(context[1:]), layout.word_shard(context[0]), layout.words)
+                _, lower, after, kinds = distinct_grams(before[1:], word, np.ones(len(word), np.int64))
+                yield from _gram_rows(lower, after, kinds, layout)
+            if n == layout.order:
+                given["count"] = summed(word, count)
+            if given:
+                yield from _word_rows(layout, **given)
+
+    return rows.where(F.col("kind") == n).repartition(layout.grams, "shard").mapInArrow(run, ROWS)
+
+
+def merge_numbers(rows: DataFrame, layout: Layout, files: SharedFiles) -> DataFrame:
+    """Sum the numbers of words and of contexts into files; returns (kind, name, value), a few numbers a shard."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shards: dict[int, list] = {}
-        of_pairs = np.zeros(4, np.int64)
+        held: dict[tuple[int, int], list] = {}
+        told: Counter = Counter()
         for batch in batches:
-            for s, words, numbers in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            for kind, s, names, numbers, *_ in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if s < 0:
-                    of_pairs += np.frombuffer(numbers, np.int64)
+                    for k, v in enumerate(np.frombuffer(names, np.int64).tolist(), 1):
+                        told[kind, f"n{k}"] += v
                 else:
-                    shards.setdefault(s, []).append((words, numbers))
-        told = [(True, *of_pairs.tolist(), 0, 0)]
-        while shards:
-            s, parts = shards.popitem()
-            got = summed(np.concatenate([unpack_sorted(w) for w, _ in parts]), *np.concatenate([numbers_of(n) for _, n in parts], axis=1))
-            word, count, one, two, more, before = got
-            real = word != START
-            files.write(f"words-{s}", {"word": word, "count": count, "one": one, "two": two, "more": more, "before": before})
-            told.append((False, *(int((before == k).sum()) for k in (1, 2, 3, 4)), int(before.sum()), int((count[real] > 0).sum())))
-            told.append((False, 0, 0, int((before > 2).sum()), 0, 0, -int(count.sum())))
-        kind = [pa.bool_(), *[pa.int64()] * 6]
-        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*told, strict=True), kind, strict=True)], ["pairs", "n1", "n2", "n3", "n4", "total", "kinds"])
-
-    return rows.repartition(layout.words + 1, "shard").mapInArrow(run, "pairs boolean, n1 long, n2 long, n3 long, n4 long, total long, kinds long")
+                    held.setdefault((kind, s), []).append((names, numbers))
+        while held:
+            (kind, s), parts = held.popitem()
+            name, *sums = summed(np.concatenate([unpack_sorted(w) for w, _ in parts]), *np.concatenate([_numbers(x) for _, x in parts], axis=1))
+            if kind:
+                files.write(f"contexts{kind - 100}-{s}", {"name": name, **squeezed(**dict(zip(_WORD, sums, strict=False)))})
+                continue
+            files.write(f"words-{s}", {"name": name, **squeezed(**dict(zip(_WORD, sums, strict=True)))})
+            preceded, count = sums[_WORD.index("before")], sums[_WORD.index("count")]
+            for k in (1, 2, 3, 4):
+                told[1, f"n{k}"] += int((preceded == k).sum())
+            told[1, "often"] += int((preceded > 2).sum())
+            told[1, "grams"] += int(preceded.sum())
+            told[1, "tokens"] += int(count.sum())
+            told[1, "kinds"] += int((count > 0).sum())
+        cols = list(zip(*((k, x, v) for (k, x), v in told.items()), strict=True)) or [[], [], []]
+        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int32(), pa.string(), pa.int64()), strict=True)], ["kind", "name", "value"])
+
+    return rows.repartition(layout.words + 1, "kind", "shard").mapInArrow(run, "kind int, name string, value long")
 
 
 def discounts(n1: float, n2: float, n3: float, n4: float) -> tuple[float, float, float]:
@@ -293,80 +382,85 @@ class Model:
     layout: Layout
     tokens: int  # training tokens
     kinds: int  # distinct ones
-    pair_discounts: tuple
-    word_discounts: tuple
-    continuations: int  # distinct pairs
+    discounts: dict[int, tuple]  # of each order, 1 for words
+    bigrams: int  # distinct ones
     word_backoff: float  # mass that the lowest order leaves to the uniform distribution
 
-    def words(self, word: np.ndarray) -> np.ndarray:
-        """Rows count, one, two, more, before of distinct, sorted words; zeros for unknown ones."""
-        out = np.zeros((5, len(word)), np.int64)
-        shard = self.layout.word_shard(word)
+    def numbers(self, table: str, names: np.ndarray, wanted: tuple[str, ...]) -> np.ndarray:
+        """Rows of numbers of distinct names; zeros for unknown ones."""
+        out = np.zeros((len(wanted), len(names)), np.int64)
+        shard = self.layout.word_shard(names)
         for s in np.unique(shard).tolist():
-            if table := self.files.read(f"words-{s}"):
+            if len((found := self.files.read(f"{table}-{s}")).get("name", ())):
                 own = np.flatnonzero(shard == s)
-                at = np.minimum(np.searchsorted(table["word"], word[own]), len(table["word"]) - 1)
-                hit = table["word"][at] == word[own]
-                for k, name in enumerate(("count", "one", "two", "more", "before")):
-                    out[k, own[hit]] = table[name][at[hit]]
+                at = np.minimum(np.searchsorted(found["name"], names[own]), len(found["name"]) - 1)
+                hit = found["name"][at] == names[own]
+                for k, name in enumerate(wanted):
+                    out[k, own[hit]] = picked(found, name, at[hit])
         return out
 
-    def pairs(self, context: np.ndarray, word: np.ndarray) -> np.ndarray:
+    def counts(self, n: int, context: np.ndarray, word: np.ndarray) -> np.ndarray:
+        """Counts of n-grams."""
         out = np.zeros(len(word), np.int64)
-        shard, key = self.layout.pair_shard(context, word), pair_key(context, word)
+        shard, key = self.layout.gram_shard(context, word), pair_key(context, word)
         order = np.lexsort((key, shard))
-        edges = np.searchsorted(shard[order], np.arange(self.layout.pairs + 1))
+        edges = np.searchsorted(shard[order], np.arange(self.layout.grams + 1))
         for s in np.flatnonzero(np.diff(edges)).tolist():
-            if table := self.files.read(f"pairs-{s}"):
+            if len((table := self.files.read(f"grams{n}-{s}")).get("key", ())):
                 own = order[edges[s] : edges[s + 1]]
                 at = np.minimum(np.searchsorted(table["key"], key[own]), len(table["key"]) - 1)
                 hit = table["key"][at] == key[own]
-                at, own = at[hit], own[hit]
-                count = table["count"][at].astype(np.int64)
-                full = np.flatnonzero(count == 255)
-                if len(full):
-                    count[full] = table["large"][np.searchsorted(table["over"], at[full])]
-                out[own] = count
+                out[own[hit]] = picked(table, "count", at[hit])
         return out
 
     def lowest(self, before: np.ndarray) -> np.ndarray:
         """Continuation probability of words."""
-        if not self.continuations:
+        if not self.bigrams:
             return np.full(len(before), 1 / (self.kinds + 1))
-        d = np.array([0.0, *self.word_discounts])[np.minimum(before, 3)]
-        return (before - d) / self.continuations + self.word_backoff / (self.kinds + 1)
+        d = np.array([0.0, *self.discounts[1]])[np.minimum(before, 3)]
+        return (before - d) / self.bigrams + self.word_backoff / (self.kinds + 1)
 
-    def log10(self, context: np.ndarray, word: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    def log10(self, before: list[np.ndarray], word: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(log10 probability, training count of the word) of every token."""
-        names, at = np.unique(np.concatenate((context, word)), return_inverse=True)
-        count, one, two, more, before = self.words(names)
-        known = count.copy()
-        known[names == END] = count[names == START] if (names == START).any() else 0
-        c, w = at[: len(context)], at[len(context) :]
-        below = self.lowest(before)[w]
-        pair, back = np.unique(c * len(names) + w, return_inverse=True)
-        times = self.pairs(names[pair // len(names)], names[pair % len(names)])[back]
-        d1, d2, d3 = self.pair_discounts
-        total = count[c]
-        left = (d1 * one + d2 * two + d3 * more)[c]
-        d = np.array([0.0, d1, d2, d3])[np.minimum(times, 3)]
-        with np.errstate(divide="ignore", invalid="ignore"):
-            p = np.where(total > 0, (times - d + left * below) / total, below)
-        return np.log10(p), known[w]
-
-
-def train(docs: DataFrame) -> Model:
+        names, at = np.unique(np.concatenate((before[-1], word)), return_inverse=True)
+        *follow, preceded, count = self.numbers("words", names, _WORD)
+        c, w = at[: len(word)], at[len(word) :]
+        p = self.lowest(preceded)[w]
+        follow = np.stack(follow)[:, c]
+        for n in range(2, self.layout.order + 1):
+            context = context_id(before[len(before) - n + 1 :])
+            if n > 2:
+                own, c = np.unique(context, return_inverse=True)
+                follow = self.numbers(f"contexts{n}", own, _WORD[:4])[:, c]
+            gram, first, back = np.unique(c.astype(np.int64) * len(names) + w, return_index=True, return_inverse=True)
+            times = self.counts(n, context[first], word[first])[back]
+            total, *many = follow
+            d1, d2, d3 = self.discounts[n]
+            left = d1 * many[0] + d2 * many[1] + d3 * many[2]
+            with np.errstate(divide="ignore", invalid="ignore"):
+                p = np.where(total > 0, (times - np.array([0.0, d1, d2, d3])[np.minimum(times, 3)] + left * p) / total, p)
+        return np.log10(p), count[w]
+
+
+def train(docs: DataFrame, order: int = 2) -> Model:
     """Count all texts of ``docs`` (text) and write the model to the shared folder."""
     spark = docs.sparkSession
-    layout, files = Layout.of(text_bytes(docs)), SharedFiles(shared_dir(spark))
-    told = merge_words(merge_pairs(count_pairs(docs, layout), layout, files), layout, files)
-    n = {r.pairs: r for r in told.withColumn("tokens", F.when(F.col("kinds") < 0, -F.col("kinds")).otherwise(0)).withColumn("kinds", F.greatest("kinds", F.lit(0))).withColumn("three", F.when(F.col("tokens") > 0, F.col("n3")).otherwise(0)).withColumn("n3", F.when(F.col("tokens") > 0, 0).otherwise(F.col("n3"))).groupBy("pairs").agg(*(F.sum(c).alias(c) for c in ("n1", "n2", "n3", "n4", "total", "kinds", "tokens", "three"))).collect()}
-    if False not in n:
-        return Model(files, layout, 0, 0, (0.5, 1.0, 1.5), (0.5, 1.0, 1.5), 0, 1.0)
-    w, p = n[False], n[True]
-    word_d = discounts(w.n1, w.n2, w.n3, w.n4)
-    backoff = (word_d[0] * w.n1 + word_d[1] * w.n2 + word_d[2] * w.three) / w.total
-    return Model(files, layout, w.tokens, w.kinds + 1, discounts(p.n1, p.n2, p.n3, p.n4), word_d, w.total, backoff)
+    layout, files = Layout.of(text_bytes(docs), order), SharedFiles(shared_dir(spark))
+    rows, numbers = count_grams(docs, layout), None
+    for n in range(order, 1, -1):
+        # Orders above two are read again for the next one: written, so that their files are made once.
+        rows = merge_grams(rows, layout, files, n)
+        rows = cut(rows, free=True) if n > 2 else rows
+        own = rows.where((F.col("kind") == 0) | (F.col("kind") > 100) | (F.col("shard") < 0))
+        numbers = own if numbers is None else numbers.unionByName(own)
+    told = merge_numbers(numbers, layout, files).groupBy("kind", "name").agg(F.sum("value").alias("value"))
+    of = {(r.kind, r.name): r.value for r in told.collect()}  # eight numbers, and four an order
+    counts = {n: discounts(*(of.get((n, f"n{k}"), 0) for k in (1, 2, 3, 4))) for n in range(1, order + 1)}
+    tokens = of.get((1, "tokens"), 0)
+    if not tokens:
+        return Model(files, layout, 0, 0, counts, 0, 1.0)
+    kept = counts[1][0] * of[1, "n1"] + counts[1][1] * of[1, "n2"] + counts[1][2] * of[1, "often"]
+    return Model(files, layout, tokens, of[1, "kinds"], counts, of[1, "grams"], kept / of[1, "grams"])
 
 
 def score_texts(docs: DataFrame, model: Model) -> DataFrame:
@@ -381,8 +475,8 @@ def score_texts(docs: DataFrame, model: Model) -> DataFrame:
         for batch in batches:
             texts = batch.column(1).to_pylist()
             for a, b in slices([len(t or "") for t in texts]):
-                context, word, sizes = token_stream(texts[a:b], hashes)
-                log, known = model.log10(context, word)
+                before, word, sizes = token_stream(texts[a:b], hashes, model.layout.order)
+                log, known = model.log10(before, word)
                 starts = np.cumsum(sizes) - sizes
                 base = np.log10((known + 1) / (model.tokens + model.kinds + 1))
                 score = np.add.reduceat(log, starts)
@@ -398,6 +492,7 @@ def held_out(col, modulus: int = 7, remainder: int = 2):
     return F.coalesce(F.crc32(col.cast("string")) % modulus == remainder, F.lit(False))
 
 
-def score_corpus(docs: DataFrame) -> DataFrame:
-    scored = score_texts(docs, train(docs.where(~held_out(F.col("doc_id")))))
+def score_corpus(docs: DataFrame, order: int = 2) -> DataFrame:
+    """score_texts() of all rows by a model of those that are not held out."""
+    scored = score_texts(docs, train(docs.where(~held_out(F.col("doc_id"))), order))
     return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score", "perplexity")

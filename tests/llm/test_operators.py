@@ -48,41 +48,62 @@ def lower_words(t):
     return (t or "").encode().lower().split()
 
 
-def test_language_model(docs, empty):
-    got = {r.doc_id: r for r in language_model.score_corpus(docs).collect()}
-    count, pairs = Counter(), Counter()
-    for i, t in texts():
-        if zlib.crc32(str(i).encode()) % 7 != 2:
-            w = [*lower_words(t), None]
-            count.update(w)
-            pairs.update(zip([0, *w[:-1]], w, strict=True))
+def kneser_ney(train, order):
+    """log10 probabilities of the tokens of a text, by dictionaries: a plain reading of the interpolated model."""
+    grams = [Counter() for _ in range(order + 1)]
+    for w in train:
+        padded = [0] * (order - 1) + w
+        grams[order].update(tuple(padded[i : i + order]) for i in range(len(w)))
+    for k in range(order - 1, 0, -1):
+        grams[k].update(g[1:] for g in grams[k + 1])
+    v = len({x for w in train for x in w})
+    found = [None] + [language_model.discounts(*(sum(1 for x in grams[k].values() if x == c) for c in (1, 2, 3, 4))) for k in range(1, order + 1)]
+    off = lambda k, c: found[k][min(c, 3) - 1] if c else 0
+    totals, kept = [Counter() for _ in range(order + 1)], [Counter() for _ in range(order + 1)]
+    for k in range(1, order + 1):
+        for g, c in grams[k].items():
+            totals[k][g[:-1]] += c
+            kept[k][g[:-1]] += off(k, c)
+
+    def p(context, w):
+        out = 1 / (v + 1)
+        for k in range(1, order + 1):
+            h = tuple(context[len(context) - k + 1 :]) if k > 1 else ()
+            if totals[k][h]:
+                c = grams[k][*h, w]
+                out = (c - off(k, c) + kept[k][h] * out) / totals[k][h]
+        return out
+
+    def score(w):
+        padded = [0] * (order - 1) + w
+        return sum(math.log10(p(padded[i : i + order - 1], x)) for i, x in enumerate(w))
+
+    return score, p
+
+
+@pytest.mark.parametrize("order", [2, 3, 4])
+def test_language_model(docs, empty, order):
+    got = {r.doc_id: r for r in language_model.score_corpus(docs, order).collect()}
+    train = [[*lower_words(t), None] for i, t in texts() if zlib.crc32(str(i).encode()) % 7 != 2]
+    count = Counter(x for w in train for x in w)
     n, v = sum(count.values()), len(count)
-    context, before = {}, Counter()
-    for (u, w), c in pairs.items():
-        k = context.setdefault(u, [0, 0, 0, 0])
-        k[0] += c
-        k[min(c, 3)] += 1
-        before[w] += 1
-    times = lambda c: [sum(1 for x in c.values() if x == k) for k in (1, 2, 3, 4)]
-    dp, dw, total = language_model.discounts(*times(pairs)), language_model.discounts(*times(before)), sum(before.values())
-    back = sum(dw[min(c, 3) - 1] for c in before.values()) / total
-
-    def low(w):
-        c = before.get(w, 0)
-        return (c - dw[min(c, 3) - 1] if c else 0) / total + back / (v + 1)
-
-    assert abs(sum(low(w) for w in before) + back / (v + 1) - 1) < 1e-9
+    score, p = kneser_ney(train, order)
+    context = [train[0][0]] * (order - 1)
+    assert abs(sum(p(context, x) for x in count) + p(context, "never seen") - 1) < 1e-9
     for i, t in texts():
-        w, score = [*lower_words(t), None], 0.0
-        for u, x in zip([0, *w[:-1]], w, strict=True):
-            p = low(x)
-            if u in context:
-                c, k = pairs.get((u, x), 0), context[u]
-                p = ((c - dp[min(c, 3) - 1] if c else 0) + (dp[0] * k[1] + dp[1] * k[2] + dp[2] * k[3]) * p) / k[0]
-            score += math.log10(p)
-        assert got[i].n_tokens == len(w) and abs(got[i].score - score) < 1e-6 * max(1, abs(score))
-        assert abs(got[i].base_score - sum(math.log10((count.get(x, 0) + 1) / (n + v + 1)) for x in w)) < 1e-6 * max(1, abs(score))
-    assert language_model.score_corpus(empty).count() == 0
+        w = [*lower_words(t), None]
+        assert got[i].n_tokens == len(w) and got[i].train_tokens == n and got[i].n_known == sum(x in count for x in w)
+        assert abs(got[i].score - score(w)) < 1e-6 * max(1, abs(got[i].score))
+        assert abs(got[i].base_score - sum(math.log10((count.get(x, 0) + 1) / (n + v + 1)) for x in w)) < 1e-6 * max(1, abs(got[i].score))
+    assert language_model.score_corpus(empty, order).count() == 0
+
+
+def test_maps_are_let_go(tmp_path):
+    files = language_model.SharedFiles(f"file://{tmp_path}", most=3)
+    for k in range(10):
+        files.write(f"f{k}", {"x": np.array([k])})
+    assert [int(files.read(f"f{k % 10}")["x"][0]) for k in range(20)] == [k % 10 for k in range(20)] and len(files.maps) == 3
+    assert files.read("none") == {}
 
 
 def test_urls(spark):
