@@ -124,6 +124,19 @@ def num_bases(f: Column, w, q: int = 2) -> Column:
     return out
 
 
+def falling_factorial(n: Column, k: int) -> Column:
+    """n (n - 1) ... (n - k + 1): ordered choices of k of n."""
+    out = F.lit(1).cast("long")
+    for j in range(k):
+        out = out * F.greatest(n - j, F.lit(0))
+    return out
+
+
+def variant_label(text: Column, path: str) -> Column:
+    """The value at a path of JSON text as a label; null where the text is no JSON or lacks it."""
+    return F.try_variant_get(F.try_parse_json(text), path, "string")
+
+
 def bag_counts(array: Column) -> Column:
     """Distinct elements of an array with their counts, as a map."""
     return F.map_from_entries(F.transform(F.array_distinct(array), lambda x: F.struct(x.alias("key"), F.size(F.filter(array, lambda y: y == x)).cast("long").alias("value"))))

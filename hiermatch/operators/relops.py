@@ -6,6 +6,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from ..storage import store
+
 
 def filter_by_label(nodes: DataFrame, labels: list[str]) -> DataFrame:
     return nodes.where(F.col("label").isin(labels)).select("tid", "nid", "label")
@@ -30,13 +32,31 @@ def subtree_of(nodes: DataFrame, nid: str) -> DataFrame:
 
 
 def validate_forest(nodes: DataFrame) -> DataFrame:
-    """(fault, trees): trees without one root, with an orphan, with a key twice, or with a path unlike their depth."""
+    """(fault, trees): trees without one root, with an orphan, with a key twice, with nodes in a cycle, or with a path
+    unlike their depth."""
     root = nodes.groupBy("tid").agg(F.count(F.when(F.col("pid").isNull(), 1)).alias("c")).where("c <> 1").select(F.lit("roots").alias("fault"), "tid")
     up = nodes.select("tid", F.col("nid").alias("pid"))
     orphan = nodes.where("pid IS NOT NULL").join(up, ["tid", "pid"], "left_anti").select(F.lit("orphan").alias("fault"), "tid").distinct()
     twice = nodes.groupBy("tid", "nid").count().where("count > 1").select(F.lit("twice").alias("fault"), "tid").distinct()
-    depth = nodes.where(F.size("path") != F.col("depth") + 1).select(F.lit("depth").alias("fault"), "tid").distinct()
-    return root.unionByName(orphan).unionByName(twice).unionByName(depth).groupBy("fault").agg(F.count("*").alias("trees"))
+    cycle = in_cycles(nodes).select(F.lit("cycle").alias("fault"), "tid").distinct()
+    out = root.unionByName(orphan).unionByName(twice).unionByName(cycle)
+    if "path" in nodes.columns:
+        out = out.unionByName(nodes.where(F.size("path") != F.col("depth") + 1).select(F.lit("depth").alias("fault"), "tid").distinct())
+    return out.groupBy("fault").agg(F.count("*").alias("trees"))
+
+
+def in_cycles(nodes: DataFrame) -> DataFrame:
+    """(tid, nid) of nodes whose pointers upwards never end: after as many doublings as the largest tree's size has bits,
+    every other node has come to a root or to a missing parent."""
+    most = nodes.groupBy("tid").count().agg(F.max("count")).first()[0] or 1
+    state = store(nodes.where("pid IS NOT NULL").select("tid", "nid", F.col("pid").alias("up")).distinct())
+    for _ in range(int(most).bit_length()):
+        if state.isEmpty():
+            break
+        # What has no pointer of its own is a root or missing: who points there is done.
+        hop = state.select("tid", F.col("nid").alias("up"), F.col("up").alias("next"))
+        state = store(state.join(hop, ["tid", "up"]).select("tid", "nid", F.col("next").alias("up")).distinct())
+    return state.select("tid", "nid")
 
 
 def nav_parent(nodes: DataFrame) -> DataFrame:
@@ -60,15 +80,15 @@ def nav_descendants(nodes: DataFrame) -> DataFrame:
     return nav_ancestors(nodes).groupBy("tid", F.col("ancestor").alias("nid")).agg(F.count("*").alias("descendants"))
 
 
-def depth_recursive(nodes: DataFrame, rounds: int = 20) -> DataFrame:
-    """(tid, nid, depth) from parent pointers alone: each round doubles the length of the pointers."""
-    state = nodes.select("tid", "nid", F.col("pid").alias("up"), F.when(F.col("pid").isNull(), 0).otherwise(1).cast("long").alias("depth"))
+def depth_recursive(nodes: DataFrame, rounds: int = 64) -> DataFrame:
+    """(tid, nid, depth) from parent pointers alone: each round doubles the length of the pointers. Cycles raise."""
+    state = store(nodes.select("tid", "nid", F.col("pid").alias("up"), F.when(F.col("pid").isNull(), 0).otherwise(1).cast("long").alias("depth")))
     for _ in range(rounds):
         if state.where("up IS NOT NULL").isEmpty():
-            break
+            return state.select("tid", "nid", "depth")
         hop = state.select("tid", F.col("nid").alias("up"), F.col("up").alias("next"), F.col("depth").alias("more"))
-        state = state.join(hop, ["tid", "up"], "left").select("tid", "nid", F.col("next").alias("up"), (F.col("depth") + F.coalesce("more", F.lit(0))).alias("depth"))
-    return state.select("tid", "nid", "depth")
+        state = store(state.join(hop, ["tid", "up"], "left").select("tid", "nid", F.col("next").alias("up"), (F.col("depth") + F.coalesce("more", F.lit(0))).alias("depth")))
+    raise RuntimeError("pointers never end: the forest has cycles")
 
 
 def join_size_band(a: DataFrame, b: DataFrame, tau: int) -> DataFrame:

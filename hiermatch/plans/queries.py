@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from .. import functions as fn
 from ..operators import edit, evaluate, index, join, noise, relops, strings, theory
-from ..sources import NODE_SCHEMA, from_struct, load, markup
+from ..sources import NODE_SCHEMA, from_struct, load, markup, udtf
 from ..sources import customer_tree, dialogue_tree, document_tree, geo_tree, order_tree, part_tree, session_tree, supplier_tree, vector_tree  # noqa: I001
 from ..spec import GramSpec
 from ..storage import store
@@ -368,7 +368,20 @@ add("roots", on_nodes(relops.roots), _n("SELECT tid, nid, label FROM n WHERE pid
 add("inner_nodes", on_nodes(relops.inner_nodes), _n("SELECT tid, nid, label FROM n WHERE EXISTS (SELECT 1 FROM n k WHERE k.tid = n.tid AND k.pid = n.nid)"))
 add("leaves", on_nodes(relops.leaves), _n("SELECT tid, nid, label FROM n WHERE NOT EXISTS (SELECT 1 FROM n k WHERE k.tid = n.tid AND k.pid = n.nid)"))
 add("subtree_of", on_nodes(lambda n: relops.subtree_of(n, "r.customer")), _n("SELECT tid, nid, label FROM n WHERE nid = 'r.customer' OR nid LIKE 'r.customer.%'"))
-add("validate_forest", on_nodes(relops.validate_forest), _n("SELECT 'roots' AS fault, count(*) AS trees FROM (SELECT tid FROM n GROUP BY tid HAVING count(*) FILTER (pid IS NULL) <> 1) HAVING count(*) > 0 UNION ALL SELECT 'orphan', count(*) FROM (SELECT DISTINCT tid FROM n WHERE pid IS NOT NULL AND NOT EXISTS (SELECT 1 FROM n u WHERE u.tid = n.tid AND u.nid = n.pid)) HAVING count(*) > 0"))
+def broken_forest(s: SparkSession, d: str) -> DataFrame:
+    """The orders with faults drawn by hash: two roots, an orphan, a cycle, a key twice."""
+    own = order_tree(s, d)
+    kind = fn.md5_60(F.concat_ws("|", F.lit("broken"), F.col("tid").cast("string"))) % 10
+    pid = F.when((kind == 0) & (F.col("nid") == "r.date"), None).when((kind == 1) & (F.col("nid") == "r.date"), F.lit("r.gone"))
+    pid = pid.when((kind == 2) & (F.col("nid") == "r.date"), F.lit("r.date.v")).otherwise(F.col("pid"))
+    nid = F.when((kind == 3) & (F.col("nid") == "r.priority"), F.lit("r.date")).otherwise(F.col("nid"))
+    return own.select("tid", nid.alias("nid"), pid.alias("pid"), "label", "depth", "ord", "path")
+
+
+_FAULTS = {"roots": 0, "orphan": 1, "cycle": 2, "twice": 3}
+_KIND = q.h60("'broken|' || tid") + " % 10"
+add("validate_forest", lambda s, d: relops.validate_forest(broken_forest(s, d)), " UNION ALL ".join(
+    f"SELECT * FROM (SELECT '{f}' AS fault, count(*) AS trees FROM (SELECT DISTINCT tid FROM ({_O}) WHERE nid = 'r.date') WHERE {_KIND} IN ({', '.join(map(str, (k, 3) if f == 'orphan' else (k,)))})) WHERE trees > 0" for f, k in _FAULTS.items()))
 add("nav_parent", on_nodes(relops.nav_parent), _n("SELECT n.tid, n.nid, n.label, u.label AS parent FROM n JOIN n u ON u.tid = n.tid AND u.nid = n.pid"))
 add("nav_children", on_nodes(relops.nav_children), _n("SELECT n.tid, n.nid, count(k.nid) AS children FROM n LEFT JOIN n k ON k.tid = n.tid AND k.pid = n.nid GROUP BY 1, 2"))
 add("nav_ancestors", on_nodes(relops.nav_ancestors, "customer"), _n("SELECT n.tid, n.nid, array_to_string(string_split(n.nid, '.')[1:k], '.') AS ancestor FROM (SELECT tid, nid, unnest(range(1, len(string_split(nid, '.')))) AS k FROM n) n", "customer"))
@@ -531,6 +544,8 @@ add("fn_soundex", on_table("part", _key("p_partkey"), lambda: F.soundex("p_brand
 add("fn_labels_of_dates", on_table("orders", _key("o_orderkey"), lambda: fn.year_label(F.col("o_orderdate")).alias("y"), lambda: fn.month_label(F.col("o_orderdate")).alias("m"), lambda: fn.date_label(F.col("o_orderdate")).alias("d")), "SELECT o_orderkey, strftime(o_orderdate, '%Y') AS y, strftime(o_orderdate, '%Y-%m') AS m, strftime(o_orderdate, '%Y-%m-%d') AS d FROM orders")
 add("fn_bucket", on_table("supplier", _key("s_suppkey"), lambda: fn.bucket(F.col("s_acctbal"), 500).alias("b")), "SELECT s_suppkey, floor(s_acctbal / 500)::BIGINT AS b FROM supplier")
 add("fn_num_bases", lambda s, d: s.range(1, 30).select("id", fn.num_bases(F.col("id"), 4, 3).alias("n"), fn.optimal_w(F.col("id")).alias("w")), "SELECT id, greatest(id, 4) * 3 * 2 AS n, ceil((id + 1) / 2.0)::INT AS w FROM range(1, 30) t(id)")
+add("fn_falling_factorial", lambda s, d: s.range(0, 12).select("id", fn.falling_factorial(F.col("id"), 3).alias("n")), "SELECT id, greatest(id, 0) * greatest(id - 1, 0) * greatest(id - 2, 0) AS n FROM range(0, 12) t(id)")
+add("fn_variant_label", on_table("events", _key("event_id"), lambda: fn.variant_label(F.col("props"), "$.k").alias("k")), "SELECT event_id, json_extract_string(props, '$.k') AS k FROM events")
 add("fn_md5_60", on_table("part", _key("p_partkey"), lambda: fn.md5_60(F.col("p_name")).alias("h")), f"SELECT p_partkey, {q.h60('p_name')} AS h FROM part")
 
 
@@ -553,6 +568,20 @@ def sql_functions(s: SparkSession, d: str) -> DataFrame:
     return rows.select("tid", F.expr("tree_overlap(x, y)").alias("overlap"), F.expr("tree_distance(x, y)").alias("dist"))
 
 
+def udtf_nodes(s: SparkSession, d: str) -> DataFrame:
+    """Nodes of pages by a table function in SQL."""
+    udtf.register(s)
+    return s.sql("SELECT t.tid, t.nid, t.pid, t.label, t.depth FROM {pages} p, LATERAL html_nodes(p.page_id, p.html) t", pages=load(s, d, "pages"))
+
+
+def udtf_grams(s: SparkSession, d: str) -> DataFrame:
+    """Grams of trees in bracket text by a table function in SQL."""
+    udtf.register(s)
+    return s.sql("SELECT f.tid, t.gram, t.cnt FROM {forest} f, LATERAL tree_grams(f.tree, 2, 2, 3) t", forest=edit.tree_strings(part_tree(s, d)))
+
+
+add("udtf_page_nodes", udtf_nodes)
+add("udtf_tree_grams", udtf_grams, one_sql("part", "SELECT tid, gram, cnt FROM a_idx", code="label"))
 add("fn_sql_distance", sql_functions, pair_sql("supplier", "SELECT ltid AS tid, overlap, dist FROM pairs WHERE ltid = rtid"))
 del W
 from . import workloads  # noqa: E402, F401  (registers the experiments)

@@ -220,3 +220,17 @@ def read_nodes(spark: SparkSession, path: str, fmt: str = "parquet") -> DataFram
         rows = spark.read.schema(NODE_SCHEMA.replace("array<string>", "string")).option("header", "true").csv(path)
         return rows.withColumn("path", F.from_json("path", "array<string>"))
     return spark.read.schema(NODE_SCHEMA).format(fmt).load(path)
+
+
+def write_matches(matches: DataFrame, path: str, fmt: str = "parquet") -> None:
+    """Matches (ltid, rtid, overlap, dist) in any of Spark's formats."""
+    matches.write.mode("overwrite").format(fmt).option("header", "true").save(path)
+
+
+def read_matches(spark: SparkSession, path: str, fmt: str = "parquet") -> DataFrame:
+    return spark.read.schema("ltid long, rtid long, overlap long, dist long").option("header", "true").format(fmt).load(path)
+
+
+def node_stream(spark: SparkSession, path: str, fmt: str = "parquet") -> DataFrame:
+    """Nodes as a stream of the files that appear in a folder."""
+    return spark.readStream.schema(NODE_SCHEMA).format(fmt).load(path)

@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+import json
+from collections import Counter
+
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..operators.index import build_index, grams, with_sizes
 from ..operators.join import probe
+from ..operators.plain import bag_of, code_of_gram
 from ..sources import event_nodes  # noqa: F401  (nodes of streamed events)
 from ..spec import GramSpec
 
@@ -74,6 +78,42 @@ def session_counts(events: DataFrame, gap: str = "6 hours", late: str | None = N
     return rows.groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("events")).select(F.col("w.start").alias("start"), "user_id", "events")
 
 
+DELTAS = "tid long, gram long, cnt long"
+
+
+def index_deltas(changes: DataFrame, spec: GramSpec) -> DataFrame:
+    """A stream of changes (seq, op, tid, nid, pid, label) to one of index deltas (tid, gram, cnt), by a state per tree.
+
+    The state holds a tree's nodes as JSON; changes of a batch count in the order of seq. Sums of deltas by (tid, gram)
+    are the index, with md5 codes. A tree and its changes within one batch must fit a task's memory.
+    """
+    import pandas as pd
+
+    def step(key, frames, state):
+        nodes = json.loads(state.get[0]) if state.exists else {}
+        before = bag_of(((n, *v) for n, v in nodes.items()), spec) if nodes else Counter()
+        rows = pd.concat(list(frames)).sort_values("seq", kind="stable")
+        for op, nid, pid, label in zip(rows["op"], rows["nid"], rows["pid"], rows["label"], strict=True):
+            if op == "delete":
+                nodes.pop(nid, None)
+            elif op == "rename" and nid in nodes:
+                nodes[nid][1] = label
+            elif op == "insert" and nid not in nodes:
+                nodes[nid] = [None if pd.isna(pid) else pid, label]
+        after = bag_of(((n, *v) for n, v in nodes.items()), spec) if nodes else Counter()
+        state.update((json.dumps(nodes),))
+        changed = [(key[0], code_of_gram(g), after[g] - before[g]) for g in {*before, *after} if after[g] != before[g]]
+        yield pd.DataFrame(changed, columns=["tid", "gram", "cnt"]).astype("int64")
+
+    rows = changes.select("tid", "seq", "op", "nid", "pid", "label")
+    return rows.groupBy("tid").applyInPandasWithState(step, DELTAS, "nodes string", "append", "NoTimeout")
+
+
+def dropped_late(query) -> int:
+    """Rows that a streaming query has left out as later than its watermark, of the progress it still remembers."""
+    return sum(o.get("numRowsDroppedByWatermark", 0) for p in query.recentProgress for o in json.loads(p.json)["stateOperators"])
+
+
 def index_stream(nodes: DataFrame, spec: GramSpec, path: str, checkpoint: str):
     """A stream of whole trees' nodes to index rows: each batch is indexed and appended under its number, so that a
     repeated batch replaces itself. ``checkpoint`` is a shared folder."""
