@@ -231,7 +231,7 @@ def matching_heuristic(a, b) -> int:
 
 
 def with_moves_upper(a, b) -> int:
-    """Upper bound with subtree moves at cost 1: equal subtrees pair off wherever they are, the rest by labels."""
+    """Upper bound with subtree moves at cost 1: equal subtrees pair off wherever they are, the rest by labels; or a script without moves."""
 
     def subtrees(t, depth=0):
         yield canonical(t)
@@ -271,7 +271,7 @@ def with_moves_upper(a, b) -> int:
     walk_b(b)
     lost, gained = sum((left - right).values()), sum((right - left).values())
     kept = sum((left & right).values())
-    return min(moved + kept + lost + gained, size(a) + size(b))
+    return min(moved + kept + lost + gained, matching_heuristic(a, b))
 
 
 MEASURES: dict[str, Callable] = {

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from ..functions import md5_60
 from ..storage import store
 
 
@@ -197,14 +198,13 @@ def forest_union(*forests: DataFrame) -> DataFrame:
 
 def sample_trees(nodes: DataFrame, percent: int, seed: str = "t") -> DataFrame:
     """A sample of whole trees by hash of their id: the same trees in every run and engine."""
-    from ..functions import md5_60
-
     return nodes.where(md5_60(F.concat_ws("|", F.lit(seed), F.col("tid").cast("string"))) % 100 < percent)
 
 
-def sample_stratified(idx: DataFrame, width: int, percent: int, seed: int = 7) -> DataFrame:
+def sample_stratified(idx: DataFrame, width: int, percent: int, seed: str = "u") -> DataFrame:
+    """(tid, n, stratum) of about ``percent`` of the trees of each size class of ``width`` grams, drawn by hash."""
     n = idx.groupBy("tid").agg(F.max("n").alias("n")).withColumn("stratum", F.floor(F.col("n") / width))
-    return n.where(F.pmod(F.xxhash64("tid", F.lit(seed), "stratum"), F.lit(100)) < percent)
+    return n.where(md5_60(F.concat_ws("|", F.lit(seed), F.col("tid").cast("string"), F.col("stratum").cast("string"))) % 100 < percent)
 
 
 def implode_index(idx: DataFrame) -> DataFrame:

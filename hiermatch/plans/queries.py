@@ -443,9 +443,12 @@ add("hot_grams", lambda s, d: relops.hot_grams(index.build_index(order_tree(s, d
 add("closest_pairs", on_both(lambda a, b: relops.closest_pairs(join.equi(a, b, 20))), pair_sql("supplier", "SELECT ltid, rtid, dist FROM met WHERE dist <= 20 ORDER BY dist, ltid, rtid LIMIT 20"))
 add("forest_union", lambda s, d: _five(relops.forest_union(supplier_tree(s, d), part_tree(s, d))), f"SELECT tid * 2 AS tid, nid, pid, label, depth FROM ({_S}) UNION ALL SELECT tid * 2 + 1, nid, pid, label, depth FROM ({q.part_nodes()})")
 add("sample_trees", lambda s, d: _five(relops.sample_trees(order_tree(s, d), 10)), _N5.format(_O) + f" WHERE {q.h60(chr(39) + 't|' + chr(39) + ' || tid')} % 100 < 10")
-add("sample_stratified", lambda s, d: relops.sample_stratified(index.build_index(order_tree(s, d)), 20, 10))
+add("sample_stratified", lambda s, d: relops.sample_stratified(index.build_index(order_tree(s, d), MD5), 20, 10),
+    one_sql("order", f"SELECT tid, n, floor(n / 20)::BIGINT AS stratum FROM (SELECT tid, max(n) AS n FROM a_idx GROUP BY tid) WHERE {q.h60("'u|' || tid || '|' || floor(n / 20)::BIGINT")} % 100 < 10"))
 add("implode_index", lambda s, d: relops.explode_index(relops.implode_index(index.build_index(part_tree(s, d), MD5))), one_sql("part", "SELECT * FROM a_idx"))
-add("tree_strings", lambda s, d: edit.tree_strings(supplier_tree(s, d)))
+_FIELDS = "'{nation{' || n_name || '}}{region{' || r_name || '}}{balance{' || floor(s_acctbal / 1000)::BIGINT || '}}{name{' || s_name || '}}'"
+add("tree_strings", lambda s, d: edit.tree_strings(supplier_tree(s, d)),
+    f"SELECT s_suppkey::BIGINT AS tid, '{{supplier' || {_FIELDS} || '}}' AS tree, 9::BIGINT AS nodes FROM supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey")
 
 
 def version_asof(s: SparkSession, d: str) -> DataFrame:
@@ -518,7 +521,9 @@ def docs_near_copies(s: SparkSession, d: str) -> DataFrame:
     return join.self_join(index.build_index(document_tree(s, d)), 40, completed=False)
 
 
-add("docs_near_copies", docs_near_copies)
+_COPIES = [*q.index("a", q.document_nodes()), *q.prefix_join("a", "a", 40)]
+_NEAR = "SELECT ltid, rtid, overlap, ln + rn - 2 * overlap AS dist FROM near WHERE ltid < rtid AND ln + rn - 2 * overlap <= 40"
+add("docs_near_copies", docs_near_copies, q.query(_COPIES, _NEAR))
 
 
 def copies_by_quality(s: SparkSession, d: str) -> DataFrame:
@@ -527,7 +532,7 @@ def copies_by_quality(s: SparkSession, d: str) -> DataFrame:
     return pairs.join(docs, "ltid").cube("lang", "quality").agg(F.count("*").alias("copies"))
 
 
-add("copies_by_quality", copies_by_quality)
+add("copies_by_quality", copies_by_quality, q.query(_COPIES, f"SELECT lang, quality, count(*) AS copies FROM ({_NEAR}) JOIN documents ON doc_id = ltid LEFT JOIN labels ON labels.doc_id = ltid GROUP BY CUBE (lang, quality)"))
 
 # --- scalar functions -------------------------------------------------------------------------------
 
