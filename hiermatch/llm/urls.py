@@ -26,8 +26,8 @@ RULES = (
     ("block", "example.com", "/de/"),
     ("allow", "org", "/fr/"),
 )
-#: Words of unwanted hosts, which label the training URLs where no labels are given.
-UNWANTED = ("casino", "bets", "betting", "pills", "viagra", "poker", "loans", "ads", "adserver", "tracker", "porn", "xxx")
+#: Words of unwanted hosts, which label the training URLs where no labels are given. No feature has words.
+UNWANTED = ("casino", "bets", "betting", "pills", "viagra", "poker", "loans", "ads", "adserver", "tracker", "porn", "xxx", "adult", "spam", "warez")
 
 
 def url_parts(url):
@@ -196,7 +196,7 @@ def judge_urls(pages: DataFrame, labelled: DataFrame | None = None, rules=RULES,
     """page_id, host, path, rule, verdict and ``score`` (probability that the method blocks) of every page.
 
     ``labelled`` (url, label 0/1) trains the trees; without it, urls of the pages are labelled by
-    unwanted host words. Null, empty and malformed urls have empty parts, fit no rule and are scored
+    unwanted host words, weakly: the trees see lengths, shares and counts, so they also judge hosts that no word names. Null, empty and malformed urls have empty parts, fit no rule and are scored
     like others; equal rows get equal verdicts.
     """
     host, path = url_parts(F.col("url"))
@@ -206,7 +206,14 @@ def judge_urls(pages: DataFrame, labelled: DataFrame | None = None, rules=RULES,
     else:
         train = labelled.select("url", host.alias("host"), path.alias("path"), F.col("label").cast("int").alias("label")).dropna()
     counts = cut(suffix_counts(train))
-    overall, trees = train_urls(train, counts)
+    scored = score_urls(parts, counts, *train_urls(train, counts))
+    name, verdict = rule_of(F.col("host"), F.col("path"), rules)
+    own = F.when(F.col("score") >= threshold, "block").otherwise("allow")
+    return scored.select("page_id", "host", "path", name.alias("rule"), F.coalesce(verdict, own).alias("verdict"), "score")
+
+
+def score_urls(parts: DataFrame, counts: DataFrame, overall: float, trees: BoostedTrees) -> DataFrame:
+    """page_id, host, path and score of rows (page_id, url, host, path)."""
     rate = F.coalesce(smoothed(F.col("n"), F.col("bad"), overall), F.lit(overall))
     rows = with_suffix(parts, counts).select("page_id", "url", "host", "path", rate.alias("rate"), F.log1p(F.coalesce("n", F.lit(0))).alias("count"))
 
@@ -216,7 +223,28 @@ def judge_urls(pages: DataFrame, labelled: DataFrame | None = None, rules=RULES,
             x = np.array([lexical(*row) for row in zip(url, *others, strict=True)], float).reshape(len(url), len(FEATURES))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), batch.column(3), pa.array(trees.probability(x))], ["page_id", "host", "path", "score"])
 
-    scored = rows.mapInArrow(run, f"page_id {dict(parts.dtypes)['page_id']}, host string, path string, score double")
-    name, verdict = rule_of(F.col("host"), F.col("path"), rules)
-    own = F.when(F.col("score") >= threshold, "block").otherwise("allow")
-    return scored.select("page_id", "host", "path", name.alias("rule"), F.coalesce(verdict, own).alias("verdict"), "score")
+    return rows.mapInArrow(run, f"page_id {dict(parts.dtypes)['page_id']}, host string, path string, score double")
+
+
+def held_out_report(labelled: DataFrame, share: int = 4, threshold: float = 0.5) -> dict[str, float]:
+    """How trees that never saw a host judge it: accuracy, area under the curve, share of bad urls and number of urls held out.
+
+    ``labelled`` (url, host, path, label). One host in ``share``, by hash, is held out with all its urls, from the
+    suffix counts too; scores are compared in ten thousand steps.
+    """
+    out = F.pmod(F.xxhash64("host", F.lit(5)), F.lit(share)) == 0
+    seen = labelled.where(~out)
+    counts = cut(suffix_counts(seen))
+    held = labelled.where(out).select(F.monotonically_increasing_id().alias("page_id"), "url", "host", "path", "label")
+    held = cut(held)
+    scored = score_urls(held.drop("label"), counts, *train_urls(seen, counts)).join(held.select("page_id", "label"), "page_id")
+    steps = scored.groupBy(F.round("score", 4).alias("s")).agg(F.sum("label").alias("bad"), F.count("*").alias("n")).collect()
+    if not steps:
+        return {"accuracy": float("nan"), "auc": float("nan"), "bad": float("nan"), "urls": 0.0}
+    steps.sort(key=lambda r: r.s)
+    bad, good = np.array([r.bad for r in steps], float), np.array([r.n - r.bad for r in steps], float)
+    below = np.cumsum(good) - good
+    pairs = bad.sum() * good.sum()
+    right = sum(r.bad if r.s >= threshold else r.n - r.bad for r in steps)
+    n = bad.sum() + good.sum()
+    return {"accuracy": float(right / n), "auc": float((bad * (below + good / 2)).sum() / pairs) if pairs else float("nan"), "bad": float(bad.sum() / n), "urls": float(n)}

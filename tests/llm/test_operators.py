@@ -131,6 +131,49 @@ def test_url_suffixes_are_counted_over_all_urls(spark):
     assert overall == sum(r[4] for r in rows) / len(rows)
 
 
+def plain_rule(url):
+    """(host, path, rule, verdict) by reading the rules one by one."""
+    rest = (url or "").partition("://")[2] if "://" in (url or "") else ""
+    host = re.match(r"[^/?#]*", rest)[0]
+    path = re.match(r"[^?#]*", rest[len(host) :])[0]
+    host = re.sub("[A-Z]", lambda m: m[0].lower(), host)
+    fit = []
+    for what, h, p in (("block", "net", "/"), ("allow", "example.net", "/en/"), ("block", "example.com", "/de/"), ("allow", "org", "/fr/")):
+        if (host == h or host.endswith("." + h)) and path.startswith(p):
+            fit.append((len(h + p), h + p, what))
+    return (host, path, *(max(fit)[1:] if fit else (None, None)))
+
+
+def test_urls_against_the_rules_read_plainly(spark):
+    rng = random.Random(9)
+    hosts = ["net", "a.net", "xnet", "example.net", "b.example.net", "badexample.net", "EXAMPLE.com", "w.example.com", "org", "x.org", "example.com.net", "É.org", "", "casino-win.example.com", "ads.example.org"]
+    paths = ["", "/", "/en/", "/en", "/EN/", "/de/x", "/fr/?/de/", "/fr", "//en/", "/en/#a?b", "?x=/en/", "#/fr/", "/x://y.net/en/"]
+    rows = [(k, rng.choice(["http", "HTTPS", "", "ftp"]) + rng.choice(["://", "://", ":/", "://u://"]) + rng.choice(hosts) + rng.choice(paths)) for k in range(500)]
+    rows += [(900, None), (901, ""), (902, "://"), (903, "a.net/en/"), (904, "http://net"), (905, "http://net?"), (904, "http://net")]
+    got = urls.judge_urls(spark.createDataFrame(rows, "page_id long, url string")).collect()
+    by = {r.page_id: r for r in got}
+    assert len(got) == len(rows)
+    for k, u in rows:
+        host, path, rule, verdict = plain_rule(u)
+        assert (by[k].host, by[k].path, by[k].rule) == (host, path, rule), u
+        assert by[k].verdict == (verdict or ("block" if by[k].score >= 0.5 else "allow"))
+
+
+def test_url_trees_judge_hosts_that_they_never_saw(spark):
+    rng = random.Random(3)
+    word = lambda n: "".join(rng.choice("abcdefgh") for _ in range(n))
+    rows = []
+    for h in range(200):
+        bad = h % 4 == 0
+        host = f"{word(6)}-{rng.randrange(1000)}-{word(5)}.example.com" if bad else f"{word(7)}.example.com"
+        rows += [(f"http://{host}/{word(5)}?{'&'.join('a=1' for _ in range(5 * bad))}", host, f"/{word(5)}", int(bad)) for _ in range(6)]
+    report = urls.held_out_report(spark.createDataFrame(rows, "url string, host string, path string, label int"))
+    assert report["auc"] > 0.95 and report["accuracy"] > 0.95 and 0 < report["bad"] < 1
+    given = spark.createDataFrame([(r[0], r[3]) for r in rows], "url string, label int")
+    pages = spark.createDataFrame([(1, "http://zz-77-qq.example.com/a?b=1&c=2&d=3&e=4&f=5"), (2, "http://plainhost.example.com/abc")], "page_id long, url string")
+    assert {r.page_id: r.verdict for r in urls.judge_urls(pages, given).collect()} == {1: "block", 2: "allow"}
+
+
 def test_quality_rules(docs, spark, empty):
     for r in quality_rules.judge_texts(docs).collect():
         t = dict(texts())[r.doc_id] or ""
@@ -409,3 +452,58 @@ def test_line_dedup_of_a_long_text_beside_clashing_columns(spark):
     assert time.time() - begun < 60  # a quadratic plan takes many minutes
     assert got[2].text == "\n".join(x for k, x in enumerate(lines) if k not in (5, 7)) and got[1].text == rows[0][1]
     assert (got[2].n_lines, got[2].n_dropped, got[2]._id, got[2]._drop, got[2].whole) == (n, 2, "b", 1, "w")
+
+
+def test_rare_seeds_against_a_loop():
+    rng = random.Random(12)
+    rows = [(k, " ".join(rng.choice(WORDS[:12]) for _ in range(rng.randrange(1, 30)))) for k in range(40)]
+    items = decontaminate.Items(rows, 4)
+    df = np.array([rng.choice([0, 0, 1, 2, 5, 50, 400]) for _ in items.seed], float)
+    got = decontaminate.rare_seeds(items, df, 10.0)
+    for k in range(len(items.ids)):
+        own = items.item == k
+        there = df[own][df[own] > 0]
+        limit = 10.0 * max(1.0, float(np.median(there)) if len(there) else 1.0)
+        assert got[k].tolist() == np.unique(items.seed[own & (df <= limit)]).tolist()
+
+
+def local_alignment(a, b):
+    best, above = 0, [0] * (len(b) + 1)
+    for x in a:
+        row = [0]
+        for j, y in enumerate(b):
+            row.append(max(0, above[j] + (2 if x == y else -1), above[j + 1] - 1, row[j] - 1))
+        best, above = max(best, *row), row
+    return best
+
+
+def test_decontamination_against_alignment_with_all_items(spark):
+    """A document leaks an item when some stretch aligns to half of it and shares a run of four words (all of a shorter item)."""
+    rng = random.Random(21)
+    items = [(k, [rng.choice(WORDS) for _ in range(rng.choice([3, 8, 20, 45]))]) for k in range(12)] + [(50, [])]
+    rows = []
+    for k in range(150):
+        words = [rng.choice(WORDS) for _ in range(rng.choice([0, 10, 60]))]
+        for _, item in rng.sample(items[:12], rng.choice([0, 0, 1, 2])):
+            part = item[: rng.choice([2, len(item), len(item)])].copy()
+            for _ in range(rng.choice([0, 1, 3, 8])):
+                if part:
+                    at = rng.randrange(len(part))
+                    part[at : at + 1] = rng.choice([[], ["new"], ["other", "words"]])
+            at = rng.randrange(len(words) + 1)
+            words[at:at] = part
+        rows.append((k, " ".join(words)))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    found = decontaminate.find_leaks(docs, spark.createDataFrame([(k, " ".join(w)) for k, w in items], "item_id long, text string"))
+    got = {(r.doc_id, r.item_id): r.score for r in found.collect()}
+    want = {}
+    for d, t in rows:
+        words = t.split()
+        for k, item in items:
+            n = min(4, len(item))
+            runs = {tuple(item[j : j + n]) for j in range(len(item) - n + 1)}
+            if item and any(tuple(words[j : j + n]) in runs for j in range(len(words) - n + 1)):
+                score = local_alignment(item, words) / (2 * len(item))
+                if score >= 0.5:
+                    want[d, k] = score
+    assert got.keys() == want.keys() and all(abs(got[x] - want[x]) < 1e-9 for x in want)
