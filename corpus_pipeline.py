@@ -25,7 +25,8 @@ def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies, the one of the smallest doc_id; equal rows once."""
+    """One document of each group of near copies, the one of the smallest doc_id. Rows of equal doc_id and text are one
+    document, whatever their other columns. Rows without a doc_id stay."""
     groups = jaccard_join.jaccard_components(docs)
     stay = cut(groups.where("doc_id = component_id").select("doc_id").distinct())
     kept = docs.join(stay, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"]).select(*docs.columns)
@@ -51,7 +52,7 @@ STAGES = [
     ("packing", sequences),
 ]
 
-#: The classifier, the tokenizer and alignment have no SQL form; run() is not tested against brute force yet.
+#: The classifier, the tokenizer and alignment have no SQL form: tests/llm/test_pipeline.py holds each stage and run() against brute force.
 ORACLE_SQL = None
 
 
