@@ -58,8 +58,12 @@ class Tokens:
                 out.append(piece.lower())
                 if len(piece) > 1 and piece.isupper():
                     out.append("<upper>")
+            elif piece[0].isdigit():
+                out.append("<digits>")
             else:
-                out.append("<digits>" if piece[0].isdigit() else piece[:4])
+                out.append(piece)
+                if len(piece) > 2:
+                    out.append("<marks>")
         return [xxhash.xxh3_64_intdigest(p) % self.spec.buckets for p in out]
 
     def encode(self, docs: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray]:

@@ -182,6 +182,11 @@ def test_quality_rules(docs, spark, empty):
         hit = {k + j for k in range(len(w) - 2) if tri[w[k], w[k + 1], w[k + 2]] > 1 for j in range(3)}
         lines = [x for x in t.split("\n") if re.search(r"[^\x20\x09-\x0D]", x)]
         assert (r.n_words, r.word_chars, r.n_repeat_words, r.n_dup_lines) == (len(w), sum(map(len, w)), len(hit), len(lines) - len(set(lines)))
+        assert r.n_symbols == len(re.findall(r"[#*$%&|<>]", t)) and r.base_failed == (len(w) < 50 or 100 * len(hit) > 50 * len(w))
+        kept, before = 0, len(re.findall(r"[^\x20\x09-\x0D]", t))
+        for x in r.clean_text.split("\n"):
+            kept += len(re.findall(r"[^\x20\x09-\x0D]", x))
+        assert abs(r.lost_share - (1 - kept / before if before else 0)) < 1e-12 and r.kept == (not r.base_failed and r.lost_share <= 0.5)
     bad = [(1, "\n".join(["a | b | c | d | e | f"] * 12)), (2, " ".join(WORDS[:80]) + ".")]
     kept = {r.doc_id: r.kept for r in quality_rules.judge_texts(spark.createDataFrame(bad, "doc_id long, text string")).collect()}
     assert kept == {1: False, 2: True}
@@ -211,6 +216,72 @@ def test_suffix_dedup(docs, empty, frequent):
     assert suffix_dedup.suffix_dedup(empty).count() == 0
 
 
+LINES = {
+    "Home | News | Sport | Help | More": "navigation", "## ** $$ %% word": "symbols", "BUY THIS NOW OR NEVER AGAIN": "shouting",
+    "By this you accept cookies and more.": "boilerplate", "Menu": "unpunctuated", "Yes.": None, "": None, "  \t ": None,
+    "A plain sentence with a few words in it.": None, "Price is $5 & up, 100% sure | yes": None, "NASA said that it would go": None,
+    "a" * 5000: "unpunctuated", "x" * 20_000 + " two words": None,
+}
+
+
+def test_line_rules():
+    assert {x: quality_rules.line_fault(x) for x in LINES} == LINES
+    prose = "\n".join(["A plain sentence with a few words in it."] * 9 + ["Menu"])
+    assert quality_rules.clean_text(prose)[0] == prose  # a heading within prose stays
+    mixed = "Home | News | Sport | Help | More\n" + prose
+    clean, before, after, faults = quality_rules.clean_text(mixed)
+    assert clean == prose and before - after == len("Home|News|Sport|Help|More") and faults["navigation"] == 1
+    assert quality_rules.clean_text("Menu\nHome\nHelp")[0] == ""  # a list of labels goes
+
+
+def test_quality_rules_of_long_texts_and_repeats(spark):
+    rng = random.Random(17)
+    words = [rng.choice(WORDS) for _ in range(60_000)]
+    rows = [(1, " ".join(words)), (2, " ".join(["one two three four"] * 20_000)), (3, None), (3, None), (None, "x " * 60), (4, "w " * 49 + "end#")]
+    for r in quality_rules.judge_texts(spark.createDataFrame(rows, "doc_id long, text string")).collect():
+        if r.doc_id == 1:
+            tri = Counter(zip(words, words[1:], words[2:], strict=False))
+            hit = {k + j for k in range(len(words) - 2) if tri[words[k], words[k + 1], words[k + 2]] > 1 for j in range(3)}
+            assert (r.n_words, r.n_repeat_words, r.base_failed) == (60_000, len(hit), 200 * len(hit) > 100 * 60_000)
+        if r.doc_id == 2:
+            assert (r.n_repeat_words, r.base_failed, r.kept) == (80_000, True, False)
+        if r.doc_id == 4:
+            assert (r.n_words, r.n_symbols, r.base_failed) == (50, 1, True)
+
+
+def test_probabilities_are_calibrated(spark):
+    """Labels that are noisy by design: of the rows scored near p, about a share of p is of label 1."""
+    rng = random.Random(23)
+    rows, labels = [], []
+    for k in range(1500):
+        mark = k % 2
+        rows.append((k, " ".join(rng.choice(WORDS[:60]) + ("!!" if mark else "") for _ in range(20))))
+        labels.append((k, int(rng.random() < (0.8 if mark else 0.3))))
+    docs, told = spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(labels, "doc_id long, quality int")
+    got = {r.doc_id: r.score for r in quality_model.score_quality(docs, told).collect()}
+    held = [k for k in range(1500) if zlib.crc32(str(k).encode()) % 3 == 1]
+    for mark, share in ((1, 0.8), (0, 0.3)):
+        mine = [got[k] for k in held if k % 2 == mark]
+        assert abs(sum(mine) / len(mine) - share) < 0.12
+    assert quality_model.score_quality(docs, told).where("score < 0 OR score > 1").count() == 0
+
+
+def test_packing_of_long_texts(spark):
+    from tokenizers import Tokenizer
+
+    text = packing.tokenizer_text()
+    rows = [(1, "word " * 30_000), (2, "x" * 20_000), (3, "é" * 3000 + " \u2028 \u00a0" + "ﬁ" * 50), (4, "<|endoftext|> a"), (4, None)]
+    got: dict = {}
+    for r in packing.pack_documents(spark.createDataFrame(rows, "doc_id long, text string"), text).collect():
+        got.setdefault((r.doc_id, r.doc_tokens), []).append((r.start, list(r.ids)))
+    tokenizer = Tokenizer.from_str(text)
+    want = []
+    for i, t in rows:
+        ids = tokenizer.encode(t or "", add_special_tokens=False).ids + [1]
+        want.append(((i, len(ids)), ids))
+    assert sorted((k, [x for _, ids in sorted(p) for x in ids]) for k, p in got.items()) == sorted(want)
+
+
 def test_suffix_dedup_of_long_and_periodic_texts(spark):
     rng = random.Random(8)
     passage = " ".join(rng.choice(WORDS) for _ in range(40))
