@@ -16,6 +16,9 @@ NODE_COLUMNS = ("tid", "nid", "pid", "label", "depth", "ord", "path")
 NODE_SCHEMA = "tid long, nid string, pid string, label string, depth int, ord int, path array<string>"
 
 
+NODE_ARRAY = "array<struct<nid:string,pid:string,label:string,depth:int,ord:int,path:array<string>>>"
+
+
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -76,18 +79,25 @@ def supplier_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def customer_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """customer over its segment and orders, each with priority and items."""
+    """customer over its segment and orders, each with priority and items. Lines are gathered by order, then all is one row an order."""
     customer, orders, lines = (load(spark, sf_dir, t) for t in ("customer", "orders", "lineitem"))
     top = nest(customer, F.col("c_custkey"), [("r", ["customer"]), ("r.segment", ["customer", "segment"]), ("r.segment.v", ["customer", "segment", F.col("c_mktsegment")])])
+    items = lines.groupBy(F.col("l_orderkey").alias("o_orderkey")).agg(F.array_sort(F.collect_list(F.struct(*LINE_ORDER))).alias("items"))
+    own = orders.select("o_orderkey", "o_custkey", "o_orderpriority").join(items, "o_orderkey", "left")
+    own = own.join(customer.select(F.col("c_custkey").alias("o_custkey")), "o_custkey", "left_semi")
     at = F.concat(F.lit("r.o"), F.col("o_orderkey").cast("string"))
-    mid = nest(orders.join(customer.select(F.col("c_custkey").alias("o_custkey")), "o_custkey", "left_semi"), F.col("o_custkey"), [
-        (at, ["customer", "order"]), (F.concat(at, F.lit(".p")), ["customer", "order", "priority"]), (F.concat(at, F.lit(".p.v")), ["customer", "order", "priority", F.col("o_orderpriority")])])
-    items = lines.withColumn("_n", F.row_number().over(W.partitionBy("l_orderkey").orderBy(*LINE_ORDER)))
-    items = items.join(orders.select("o_orderkey", "o_custkey"), F.col("l_orderkey") == F.col("o_orderkey"))
-    items = items.join(customer.select(F.col("c_custkey").alias("o_custkey")), "o_custkey", "left_semi")
-    one = F.concat(at, F.lit(".i"), F.col("_n").cast("string"))
-    low = nest(items, F.col("o_custkey"), [(one, ["customer", "order", "item"]), (F.concat(one, F.lit(".v")), ["customer", "order", "item", F.col("l_partkey")])])
-    return top.unionByName(mid).unionByName(low)
+    lit = lambda *names: [F.lit(n) if isinstance(n, str) else n for n in names]
+    order = F.array(
+        _node(at, lit("customer", "order")), _node(F.concat(at, F.lit(".p")), lit("customer", "order", "priority")),
+        _node(F.concat(at, F.lit(".p.v")), lit("customer", "order", "priority", F.col("o_orderpriority"))),
+    )
+
+    def item(x: Column, k: Column) -> Column:
+        one = F.concat(at, F.lit(".i"), (k + 1).cast("string"))
+        return F.array(_node(one, lit("customer", "order", "item")), _node(F.concat(one, F.lit(".v")), lit("customer", "order", "item", x["l_partkey"])))
+
+    below = F.coalesce(F.flatten(F.transform("items", item)), F.array().cast(NODE_ARRAY))
+    return top.unionByName(own.select(F.col("o_custkey").cast("long").alias("tid"), F.inline(F.concat(order, below))))
 
 
 def part_tree(spark: SparkSession, sf_dir: str) -> DataFrame:

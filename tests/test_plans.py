@@ -18,7 +18,7 @@ def plan(df):
 
 
 def test_index_moves_nodes_once(spark):
-    for recipe, scans, moves in ((order_tree, 2, 2), (customer_tree, 8, 9)):
+    for recipe, scans, moves in ((order_tree, 2, 2), (customer_tree, 4, 4)):
         text = plan(index.build_index(recipe(spark, DIR)))
         assert text.count("Exchange") <= moves and text.count("FileScan") <= scans
         assert "Python" not in text and "Arrow" not in text
