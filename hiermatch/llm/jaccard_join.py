@@ -386,13 +386,14 @@ def _ordered(pairs: DataFrame) -> DataFrame:
     return pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct()
 
 
-def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80, most_docs: int = 32) -> DataFrame:
+def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80, most_docs: int = 32, part_size: int = 20_000) -> DataFrame:
     """doc_id, n_shingles, component_id and links_checked (classes that were compared with the row's and are linked) per row of docs.
 
     Two documents link when 100 * intersection >= percent * union of their sets of n-word shingles. Texts
     with fewer words are one shingle; null and empty texts have none and link with nothing. A null doc_id
     links nothing and has no component. Rows of one doc_id are judged one by one; equal sets are one class.
-    An empty table gives an empty one.
+    An empty table gives an empty one. ``most_docs``: shingles of more documents are frequent; ``part_size``: longer
+    lists of frequent shingles are dealt to parts; results depend on neither.
     """
     spark = docs.sparkSession
     n_bytes = text_bytes(docs)
@@ -441,20 +442,22 @@ def jaccard_components(docs: DataFrame, n: int = 5, percent: int = 80, most_docs
             return cut(rows.join(labels, "rep", "left").select(*rows.columns, F.coalesce("label", "rep").alias("label")))
 
         warm = labelled(able)
-        mixed = cut(warm.groupBy("token").agg(F.min(F.struct("rare", "rep", "label")).alias("t"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("token", F.col("t.label").alias("main")))
-        apart = cut(warm.join(mixed, "token").where("label <> main").select("token", "rep", "n", "rare", "label"))
+        mixed = warm.groupBy("token").agg(F.min(F.struct("rare", "rep", "label")).alias("t"), F.min("label").alias("lo"), F.max("label").alias("hi"), F.count("*").alias("many"))
+        # The members of a long list are dealt to parts, each of which meets the few that are apart.
+        mixed = cut(mixed.where("lo < hi").select("token", F.col("t.label").alias("main"), F.ceil(F.col("many") / part_size).cast("int").alias("parts")))
+        apart = cut(warm.join(mixed, "token").where("label <> main").select("token", "rep", "n", "rare", "label", "parts"))
         if again:
             other = central(apart).join(labels.withColumnRenamed("rep", "rep2").withColumnRenamed("label", "label2"), "rep2", "left")
             other = cut(other.select("token", "rep2", "n2", "rare2", F.coalesce("label2", "rep2").alias("label2")))
             more = warm.join(other, "token").where(reach & (F.col("label") != F.col("label2"))).select(F.col("rep").alias("a"), F.col("rep2").alias("b"))
         else:
             parities = cut(reps.where("parity IS NOT NULL").select("rep", "parity"))
-            other = apart.join(parities, "rep").select("token", F.col("rep").alias("rep2"), F.col("n").alias("n2"), F.col("rare").alias("rare2"), F.col("label").alias("label2"), F.col("parity").alias("parity2"))
+            other = apart.join(parities, "rep").select("token", F.col("rep").alias("rep2"), F.col("n").alias("n2"), F.col("rare").alias("rare2"), F.col("label").alias("label2"), F.col("parity").alias("parity2"), F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"))
             differ = reduce(add, (F.bit_count(F.get("parity", k).bitwiseXOR(F.get("parity2", k))) for k in map(F.lit, range(PARITY_LONGS))))
             once = (F.col("label") == F.col("main")) | (F.col("rep") < F.col("rep2"))  # two members apart meet twice
             alike = differ * (100 + percent) <= (F.col("n") + F.col("n2")) * (100 - percent)
-            warm = warm.join(mixed, "token").join(parities, "rep")
-            more = warm.join(other, "token").where((F.col("label") != F.col("label2")) & once & reach & alike).select(F.col("rep").alias("a"), F.col("rep2").alias("b"))
+            warm = warm.join(mixed, "token").join(parities, "rep").withColumn("part", F.pmod(F.xxhash64("rep"), F.col("parts")).cast("int"))
+            more = warm.join(other, ["token", "part"]).where((F.col("label") != F.col("label2")) & once & reach & alike).select(F.col("rep").alias("a"), F.col("rep2").alias("b"))
             cool = labelled(short.select("token", "rep", "n", "own"))
             split = cut(cool.groupBy("token").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("token"))
             cool = cut(cool.join(split, "token"))

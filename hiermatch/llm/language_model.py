@@ -13,7 +13,6 @@ Words are identified by 48 bits of their hash, n-grams and contexts of several w
 from __future__ import annotations
 
 import os
-import tempfile
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -196,16 +195,17 @@ def count_grams(docs: DataFrame, layout: Layout, most: int = 8_000_000) -> DataF
 class SharedFiles:
     """Array files in the shared folder: written under another name and moved, read by memory mapping.
 
-    Where the folder is not a mounted one, a file is fetched once by a worker, mapped and unlinked. A process keeps
-    ``most`` maps at a time, the latest used, for systems bound their number.
+    Where the folder is not a mounted one, files are read into memory. A process keeps ``most`` files at a time, and
+    ``most_bytes`` of those in memory, the latest used: systems bound the number of maps.
     """
 
-    def __init__(self, uri: str, most: int = 8192):
-        self.uri, self.most = uri, most
+    def __init__(self, uri: str, most: int = 8192, most_bytes: int = 400_000_000):
+        self.uri, self.most, self.most_bytes = uri, most, most_bytes
         self.maps: dict[str, dict[str, np.ndarray]] = {}
+        self.sizes: dict[str, int] = {}
 
     def __getstate__(self):
-        return {"uri": self.uri, "most": self.most, "maps": {}}
+        return {"uri": self.uri, "most": self.most, "most_bytes": self.most_bytes, "maps": {}, "sizes": {}}
 
     def _place(self):
         return pafs.FileSystem.from_uri(self.uri)
@@ -226,8 +226,10 @@ class SharedFiles:
         if name in self.maps:
             self.maps[name] = self.maps.pop(name)
         else:
-            while len(self.maps) >= self.most:
-                del self.maps[next(iter(self.maps))]
+            while self.maps and (len(self.maps) >= self.most or sum(self.sizes.values()) > self.most_bytes):
+                first = next(iter(self.maps))
+                del self.maps[first]
+                self.sizes.pop(first, None)
             system, base = self._place()
             if system.get_file_info(f"{base}/{name}").type == pafs.FileType.NotFound:
                 self.maps[name] = {}
@@ -235,11 +237,9 @@ class SharedFiles:
             if isinstance(system, pafs.LocalFileSystem):
                 raw = np.memmap(f"{base}/{name}", np.uint8, "r")
             else:
-                with tempfile.NamedTemporaryFile() as own, system.open_input_stream(f"{base}/{name}") as there:
-                    while piece := there.read(1 << 24):
-                        own.write(piece)
-                    own.flush()
-                    raw = np.memmap(own.name, np.uint8, "r")
+                with system.open_input_stream(f"{base}/{name}") as there:
+                    raw = np.frombuffer(there.read(), np.uint8)
+                self.sizes[name] = len(raw)
             arrays, at = {}, 4096
             for x in raw[:4096].tobytes().strip().decode().split(";"):
                 key, kind, n = x.split(",")

@@ -662,6 +662,7 @@ class StoredFamily:
                     now.append(at)
                 yield _told([(s, b"", b"")]).append_column("levels", pa.array([",".join(now)]))
                 files.maps.clear()
+                files.sizes.clear()
                 give_back()
 
         found = cut(told.repartition(shards, "shard").mapInArrow(scan, "bucket int, owners binary, starts binary, levels string"))

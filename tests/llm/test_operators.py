@@ -10,6 +10,7 @@ from collections import Counter
 
 import numpy as np
 import pytest
+from pyarrow import fs as pafs
 
 from hiermatch.llm import decontaminate, jaccard_join, language_model, line_dedup, packing, quality_model, quality_rules, secret_scan, suffix_dedup, urls
 
@@ -104,6 +105,9 @@ def test_maps_are_let_go(tmp_path):
         files.write(f"f{k}", {"x": np.array([k])})
     assert [int(files.read(f"f{k % 10}")["x"][0]) for k in range(20)] == [k % 10 for k in range(20)] and len(files.maps) == 3
     assert files.read("none") == {}
+    far = language_model.SharedFiles(f"file://{tmp_path}", most_bytes=20_000)
+    far._place = lambda: (pafs.SubTreeFileSystem("/", pafs.LocalFileSystem()), str(tmp_path))  # no path that can be mapped
+    assert [int(far.read(f"f{k % 10}")["x"][0]) for k in range(20)] == [k % 10 for k in range(20)] and len(far.maps) <= 6
 
 
 def test_urls(spark):
@@ -469,7 +473,7 @@ def test_jaccard_join(docs, spark, empty):
                 a, b = find(i), find(j)
                 own[max(a, b)] = min(a, b)
     for most in (2, 32):  # few documents make a shingle frequent: both kinds of lists
-        got = {r.doc_id: r for r in jaccard_join.jaccard_components(docs, 4, 85, most).collect()}
+        got = {r.doc_id: r for r in jaccard_join.jaccard_components(docs, 4, 85, most, 3).collect()}
         assert {i: (r.n_shingles, r.component_id) for i, r in got.items()} == {i: (len(s), find(i)) for i, s in sets.items()}
     assert jaccard_join.jaccard_components(empty).count() == 0
 
