@@ -118,7 +118,7 @@ def _key_bits(n_bytes: int) -> int:
     return min(60, max(24, n_bytes.bit_length() + 4))
 
 
-def document_counts(docs: DataFrame, n: int, most_docs: int, shards: int, bits: int, files: SharedFiles, held_most: int = 2_000_000) -> dict[int, int]:
+def document_counts(docs: DataFrame, n: int, most_docs: int, shards: int, bits: int, files: SharedFiles, held_most: int = 1_400_000) -> dict[int, int]:
     """Write the shingles of two documents or more as sorted arrays, a file per shard, marking those of more than
     ``most_docs``; return the histogram of set sizes up to LIGHT_MOST."""
     shift = np.uint64(64 - bits)
@@ -138,7 +138,7 @@ def document_counts(docs: DataFrame, n: int, most_docs: int, shards: int, bits:
             return pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.array([a], pa.binary()), pa.array([b], pa.binary())], ["shard", "keys", "times"])
 
         for batch in batches:
-            for _, _, texts in byte_slices(batch.column(0), 1_500_000):
+            for _, _, texts in byte_slices(batch.column(0), 1_000_000):
                 grams, sizes = shingle_sets(texts, n, hashes)
                 sizes_seen += np.bincount(np.minimum(sizes, len(sizes_seen) - 1), minlength=len(sizes_seen))
                 held.append(grams >> shift)
@@ -204,7 +204,7 @@ def parity_bits(s: np.ndarray) -> np.ndarray:
 SIGNATURES = "kind int, doc_id long, n int, fp1 long, fp2 long, rare int, hot array<long>, parity array<long>, subsets array<long>, shard int, keys binary, entries binary"
 
 
-def signatures(docs: DataFrame, n: int, percent: int, boundary: int, shards: int, bits: int, files: SharedFiles, held_most: int = 1_000_000) -> DataFrame:
+def signatures(docs: DataFrame, n: int, percent: int, boundary: int, shards: int, bits: int, files: SharedFiles, held_most: int = 700_000) -> DataFrame:
     """Rows of kind 0, one per document (set size, fingerprint, frequent prefix shingles with a parity bitmap, subsets of light sets),
     and of kind 1, packed rare prefix shingles of a task's sets by shard."""
     names = [x.split()[0] for x in SIGNATURES.split(", ")]
@@ -236,7 +236,7 @@ def signatures(docs: DataFrame, n: int, percent: int, boundary: int, shards: int
 
         for batch in batches:
             ids = batch.column(0).to_pylist()
-            for a, b, texts in byte_slices(batch.column(1), 1_500_000):
+            for a, b, texts in byte_slices(batch.column(1), 1_000_000):
                 grams, sizes = shingle_sets(texts, n, hashes)
                 classes = _classes(grams, files, shards, bits)
                 out, end = [], 0
@@ -313,7 +313,7 @@ def node_sets(docs: DataFrame, nodes: DataFrame, n: int) -> DataFrame:
         hashes = Hashes()
         for batch in batches:
             ids = batch.column(0).to_pylist()
-            for a, b, texts in byte_slices(batch.column(1), 1_500_000):
+            for a, b, texts in byte_slices(batch.column(1), 1_000_000):
                 grams, sizes = shingle_sets(texts, n, hashes)
                 ends = np.cumsum(sizes)
                 raw = [grams[e - m : e].tobytes() for e, m in zip(ends, sizes, strict=True)]
