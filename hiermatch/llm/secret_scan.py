@@ -87,9 +87,7 @@ class Ledger:
     def _runs(self) -> list[str]:
         place = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(self.path)
         system = place.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration())
-        found = [s.getPath() for s in system.listStatus(place)] if system.exists(place) else []
-        done = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path
-        return [p.toString() for p in found if system.exists(done(p, "_SUCCESS"))]
+        return [s.getPath().toString() for s in system.listStatus(place)] if system.exists(place) else []
 
     def read(self) -> DataFrame:
         """blob, rule_version, findings; pairs that two runs scanned at one time appear once."""
@@ -100,7 +98,7 @@ class Ledger:
         return rows if len(runs) == 1 else rows.groupBy("blob", "rule_version").agg(F.first("findings").alias("findings"))
 
     def append(self, found: DataFrame) -> None:
-        """A run that fails leaves a folder without its mark, which read() passes over."""
+        """Each row is a fact by itself: what a failed run may leave is right, and what it lacks is scanned again."""
         found.select("blob", "rule_version", "findings").write.parquet(f"{self.path}/run-{uuid.uuid4().hex}")
 
 

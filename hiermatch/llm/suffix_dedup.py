@@ -604,7 +604,8 @@ class StoredFamily:
 
     Batches come in document order: all documents of a batch are later than those of earlier ones. Every suffix is
     indexed, for a later batch may repeat what was unique. Shards, by anchor, are fixed when the family is begun. A
-    manifest names each shard's levels after a batch; it is written last, so that a batch that failed can be added again.
+    manifest names each shard's levels after a batch; a batch counts once its mark is written, last of all, so that one that
+    failed can be added again.
     """
 
     def __init__(self, spark, path: str, length: int = 100, shards: int = 64):
@@ -617,8 +618,7 @@ class StoredFamily:
     def batches(self) -> int:
         place, base = SharedFiles(self.path)._place()
         names = [f.base_name for f in place.get_file_info(pafs.FileSelector(base))]
-        done = [int(n[9:]) for n in names if n.startswith("manifest-") and place.get_file_info(f"{base}/{n}/_SUCCESS").type != pafs.FileType.NotFound]
-        return max(done, default=0)
+        return max((int(n[5:]) for n in names if n.startswith("done-")), default=0)
 
     def add(self, docs: DataFrame, with_text: bool = True) -> DataFrame:
         """Add a batch; the rows of suffix_dedup() for it, against all batches before and the batch itself.
@@ -667,6 +667,7 @@ class StoredFamily:
 
         found = cut(told.repartition(shards, "shard").mapInArrow(scan, "bucket int, owners binary, starts binary, levels string"))
         found.where("levels <> ''").select(F.col("bucket").alias("shard"), "levels").write.mode("overwrite").parquet(f"{self.path}/manifest-{number}")
+        files.write(f"done-{number}", {"batch": np.array([number])})
         late = gathered(found.where("levels = ''").drop("levels"), shards).select(F.col("doc_id").alias("i"), F.col("content").alias("c"), "starts")
         late = held.join(late, (F.col("doc_id") == F.col("i")) & (F.col("content") == F.col("c"))).select("doc_id", "content", "text", "starts")
         cleaned = cut(without(late, length, with_text))
