@@ -180,9 +180,16 @@ def edit_query(measure: str, **options):
     return run
 
 
-for _m, _o in (("unordered_exact", {}), ("permutation_min", {"max_nodes": 9}), ("ordered", {}), ("constrained", {}), ("matching_heuristic", {}), ("with_moves_upper", {})):
-    add({"ordered": "edit_ordered"}.get(_m, f"edit_{_m}"), edit_query(_m, **_o))
-add("edit_sorted", edit_query("sorted_ordered"))
+# Labels within a supplier tree differ, and noise only drops and renames: the label bags bound the distance from below by
+# the nodes that are gone or renamed, and the script that does just that reaches the bound, in any order of siblings.
+_LOST = [f"a AS MATERIALIZED ({q.supplier_nodes()})", f"b AS MATERIALIZED ({q.noisy('SELECT * FROM a', 20, 20)})",
+         "hurt AS (SELECT a.tid, count(*) FILTER (b.nid IS NULL OR b.label <> a.label) AS dist FROM a LEFT JOIN b USING (tid, nid) GROUP BY a.tid)"]
+_EDIT_SQL = q.query(_LOST, "SELECT tid AS ltid, tid AS rtid, dist FROM hurt")
+for _m, _o in (("unordered_exact", {}), ("permutation_min", {"max_nodes": 9}), ("ordered", {}), ("constrained", {})):
+    add(f"edit_{_m}", edit_query(_m, **_o), _EDIT_SQL)
+add("edit_sorted", edit_query("sorted_ordered"), _EDIT_SQL)
+for _m in ("matching_heuristic", "with_moves_upper"):
+    add(f"edit_{_m}", edit_query(_m))
 add("edit_lower_bound_labels", lambda s, d: edit.label_lower_bound(order_tree(s, d), noise.make_noisy(order_tree(s, d), 20, 20)[0]), q.query(
     [f"a AS ({q.order_nodes()})", f"b AS ({q.noisy(q.order_nodes(), 20, 20)})", "x AS (SELECT tid, label, count(*) AS c FROM a GROUP BY 1, 2)", "y AS (SELECT tid, label, count(*) AS c FROM b GROUP BY 1, 2)",
      "o AS (SELECT tid, sum(least(x.c, y.c)) AS c FROM x JOIN y USING (tid, label) GROUP BY 1)"],
@@ -329,7 +336,9 @@ def rank_agreement(s: SparkSession, d: str) -> DataFrame:
     return edit.rank_agreement(rows, "exact", "gram")
 
 
-add("rank_agreement", rank_agreement)
+_RANK = "rank() OVER (ORDER BY {0}) + (count(*) OVER (PARTITION BY {0}) - 1) / 2.0 AS {1}"
+add("rank_agreement", rank_agreement, pair_sql("supplier", f"SELECT count(*) AS pairs, round(corr(x, y), 6) AS spearman FROM (SELECT {_RANK.format('e.dist', 'x')}, {_RANK.format('g.dist', 'y')} FROM hurt e JOIN ({_PAIR_SQL}) g ON g.ltid = e.tid)",
+    more=["hurt AS (SELECT a.tid, count(*) FILTER (b.nid IS NULL OR b.label <> a.label) AS dist FROM a_nodes a LEFT JOIN b_nodes b USING (tid, nid) GROUP BY a.tid)"]))
 _STATS = "SELECT count(*) AS trees, sum(n)::BIGINT AS nodes, round(avg(n), 6) AS avg_nodes, max(n) AS max_nodes, round(sum(s) / sum(n), 6) AS avg_depth, max(d)::BIGINT AS max_depth FROM (SELECT tid, count(*) AS n, max(depth) AS d, sum(depth) AS s FROM a_nodes GROUP BY tid)"
 for _r in TREES:
     add(f"forest_stats_{_r}", lambda s, d, r=_r: evaluate.forest_stats(nodes(r)(s, d)), one_sql(_r, _STATS))
