@@ -129,3 +129,8 @@ def test_unfinished_loops_raise(spark):
     assert {r.cluster for r in join.clusters(chain).collect()} == {0}
     with pytest.raises(RuntimeError):
         join.clusters(chain, rounds=2)
+
+
+def test_small_queries_read_given_tables(spark):
+    for name in ("fn_num_bases", "fn_falling_factorial", "node_weight", "base_error", "exp_optimal_window"):
+        assert "FileScan parquet" in plan(queries.QUERIES[name](spark, DIR)), name
