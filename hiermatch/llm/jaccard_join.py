@@ -118,7 +118,7 @@ def _key_bits(n_bytes: int) -> int:
     return min(60, max(24, n_bytes.bit_length() + 4))
 
 
-def document_counts(docs: DataFrame, n: int, most_docs: int, shards: int, bits: int, files: SharedFiles, held_most: int = 1_400_000) -> dict[int, int]:
+def document_counts(docs: DataFrame, n: int, most_docs: int, shards: int, bits: int, files: SharedFiles, held_most: int = 500_000) -> dict[int, int]:
     """Write the shingles of two documents or more as sorted arrays, a file per shard, marking those of more than
     ``most_docs``; return the histogram of set sizes up to LIGHT_MOST."""
     shift = np.uint64(64 - bits)
@@ -161,10 +161,10 @@ def document_counts(docs: DataFrame, n: int, most_docs: int, shards: int, bits:
                 if s < 0:
                     sizes += np.frombuffer(times, np.int64)
                 else:
-                    parts.setdefault(s, []).append((unpack_sorted(keys), _wide(times).astype(np.int64)))
+                    parts.setdefault(s, []).append((keys, times))  # packed until their shard's turn
         while parts:
             s, own = parts.popitem()
-            key, times = summed(*(np.concatenate(x) for x in zip(*own, strict=True)))
+            key, times = summed(np.concatenate([unpack_sorted(k) for k, _ in own]), np.concatenate([_wide(t) for _, t in own]).astype(np.int64))
             files.write(f"df-{s}", {"key": key[times > 1], "hot": (times[times > 1] > most_docs).astype(np.uint8)})
             del own, key, times
         give_back()
