@@ -27,3 +27,11 @@ def reads_and_equals(spark, name):
 
 def test_node_weight(spark):
     reads_and_equals(spark, "exp_node_weight")
+
+
+def test_rename_jump(spark):
+    reads_and_equals(spark, "exp_rename_jump")
+    kids = [(f"{c}", [(f"{c}{k}", []) for k in range(4)]) for c in "bdfhj"]
+    for name, want in (("a", 10), ("g", 1), ("z", 10)):
+        other = ("r", [(name if c == "f" else c, below) for c, below in kids])
+        assert edit.sorted_ordered(("r", kids), other) == want and edit.constrained(("r", kids), other) == 1
