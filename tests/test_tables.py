@@ -35,3 +35,12 @@ def test_rename_jump(spark):
     for name, want in (("a", 10), ("g", 1), ("z", 10)):
         other = ("r", [(name if c == "f" else c, below) for c, below in kids])
         assert edit.sorted_ordered(("r", kids), other) == want and edit.constrained(("r", kids), other) == 1
+
+
+def test_reorder(spark):
+    reads_and_equals(spark, "exp_reorder")
+    fans = spark.createDataFrame([(f * 100 + k, f, k) for f in (12, 24) for k in (2, 6, 12)], "tid long, f long, turned long")
+    labels = {r.tid: [f"a{i:02d}" for i in range(r.f)] for r in fans.collect()}
+    turned = {t: x[: t % 100][::-1] + x[t % 100 :] for t, x in labels.items()}
+    plain = theory.reorder_effect(theory.star(spark, labels), theory.star(spark, turned), queries.FAST)
+    assert theory.reorder_effect(theory.stars_of(fans), theory.stars_of(fans, turned=F.col("turned")), queries.FAST).exceptAll(plain).isEmpty()
