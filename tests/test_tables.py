@@ -44,3 +44,8 @@ def test_reorder(spark):
     turned = {t: x[: t % 100][::-1] + x[t % 100 :] for t, x in labels.items()}
     plain = theory.reorder_effect(theory.star(spark, labels), theory.star(spark, turned), queries.FAST)
     assert theory.reorder_effect(theory.stars_of(fans), theory.stars_of(fans, turned=F.col("turned")), queries.FAST).exceptAll(plain).isEmpty()
+
+
+def test_printed_codes(spark):
+    reads_and_equals(spark, "golden_index")
+    assert sorted(r.code for r in queries.golden_codes(spark).collect()) == sorted(queries.GOLDEN)
