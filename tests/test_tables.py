@@ -49,3 +49,9 @@ def test_reorder(spark):
 def test_printed_codes(spark):
     reads_and_equals(spark, "golden_index")
     assert sorted(r.code for r in queries.golden_codes(spark).collect()) == sorted(queries.GOLDEN)
+
+
+def test_overlaps_of_bags(spark):
+    reads_and_equals(spark, "golden_overlaps")
+    got = join.overlaps(*queries.bags_given(spark, queries._GOLD)).select("ltid", "rtid", "overlap").collect()
+    assert sorted(map(tuple, got)) == [("a", "d", 2), ("b", "d", 1), ("b", "f", 1)]
