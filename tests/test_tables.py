@@ -55,3 +55,10 @@ def test_overlaps_of_bags(spark):
     reads_and_equals(spark, "golden_overlaps")
     got = join.overlaps(*queries.bags_given(spark, queries._GOLD)).select("ltid", "rtid", "overlap").collect()
     assert sorted(map(tuple, got)) == [("a", "d", 2), ("b", "d", 1), ("b", "f", 1)]
+
+
+def test_relations(spark):
+    reads_and_equals(spark, "golden_relations")
+    sides = [index.build_index(workloads.relation(spark, name)) for name in "fg"]
+    got = join.matrix(*sides)
+    assert got.count() == 9 and got.where("overlap > 0").exceptAll(join._matches(join.overlaps(*sides))).isEmpty()
