@@ -62,3 +62,7 @@ def test_relations(spark):
     sides = [index.build_index(workloads.relation(spark, name)) for name in "fg"]
     got = join.matrix(*sides)
     assert got.count() == 9 and got.where("overlap > 0").exceptAll(join._matches(join.overlaps(*sides))).isEmpty()
+
+
+def test_sort_gap(spark):
+    reads_and_equals(spark, "sort_gap")

@@ -115,7 +115,8 @@ def test_moves_and_renames(spark):
     )
     assert single[0] == single[1]  # one-label bases miss the move
     assert window[0] != window[1]
-    rows = {r["base"]: r for r in queries.sort_gap(spark, "").collect()}
+    ranks = spark.createDataFrame([(1, 1, 1, False), (1, 2, 3, True), (1, 3, 2, False)], "tid long, ra int, rb int, renamed boolean")
+    rows = {r["base"]: r for r in queries.gap_of(ranks).collect()}
     assert rows["window"].gap == 0 and rows["consecutive"].gap == 0.5
 
 
