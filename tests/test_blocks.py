@@ -100,3 +100,30 @@ def test_rank_agreement_counts_values(spark):
     assert got.first().pairs == 400 and abs(got.first().spearman - want) < 2e-6
     flat = edit.rank_agreement(spark.createDataFrame([(1, 1), (1, 2)], "x long, y long"), "x", "y").first()
     assert flat.pairs == 2 and flat.spearman is None
+
+
+@pytest.mark.parametrize(("cells", "stripe"), ((blocks.CELLS, blocks.STRIPE), (0, 50)))
+def test_near_pairs(cells, stripe, monkeypatch):
+    """Near pairs of two random sides against all distances, by tables of tokens and gram by gram, in stripes of any size."""
+    pa = blocks.pa
+    draw = random.Random(5)
+
+    def side(many):
+        bags = [{g: draw.randint(1, 3) for g in draw.sample(range(6), draw.randint(0, 4))} | {draw.randint(100, 160): 1} for _ in range(many)]
+        rows = {"tid": list(range(many)), "n": [sum(b.values()) for b in bags], "grams": [list(b) for b in bags], "cnts": [list(b.values()) for b in bags]}
+        return bags, pa.table(rows, pa.schema([("tid", pa.int64()), ("n", pa.int64()), ("grams", pa.list_(pa.int64())), ("cnts", pa.list_(pa.int32()))]))
+
+    monkeypatch.setattr(blocks, "CELLS", cells)
+    monkeypatch.setattr(blocks, "STRIPE", stripe)
+    (x, left), (y, right) = side(80), side(70)
+    for share in (True, False):
+        got = [r for i, j, o in blocks.near_pairs(blocks._Side(left), blocks._Side(right), 5, share, False) for r in zip(i.tolist(), j.tolist(), o.tolist(), strict=True)]
+        want = [(i, j, o) for i, a in enumerate(x) for j, b in enumerate(y) for o in [sum(min(c, b.get(g, 0)) for g, c in a.items())] if sum(a.values()) + sum(b.values()) - 2 * o <= 5 and (o or not share)]
+        assert sorted(got) == want and want
+
+
+def test_trees_of_far_sizes_do_not_meet(spark):
+    cuts = blocks._cuts(spark.createDataFrame([(n,) for n in [5] * 10 + [9] * 3 + [40] * 7], "n long"), 4)
+    assert cuts == [(5, 5, 0, 3), (9, 9, 3, 1), (40, 40, 4, 2)]
+    assert [blocks._reach(c, cuts, 8) for c in cuts] == [(0, 3), (0, 3), (4, 5)]
+    assert [blocks._reach(c, cuts, None) for c in cuts] == [(0, 5)] * 3 and blocks._reach((20, 20, 0, 1), cuts, 5) == (0, -1)
