@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from hiermatch.operators import blocks, edit, evaluate, index, join, noise, relops
 from hiermatch.plans import queries
-from hiermatch.sources import order_tree
+from hiermatch.sources import order_tree, supplier_tree
 from hiermatch.storage import store
 
 DIR = "/root/testdata/sf0.001"
@@ -48,11 +48,31 @@ def test_classes_give_the_near_pairs(sides):
 
 def test_pairs_are_not_shuffled(spark):
     """Far pairs are no rows before the result, and none of the result is moved."""
-    for name in ("join_gram", "join_self", "join_normalised", "distance_label_bag", "distance_path_bag", "distance_matrix"):
-        text = queries.QUERIES[name](spark, DIR)._jdf.queryExecution().executedPlan().toString()
+    frames = [queries.QUERIES[name](spark, DIR) for name in ("join_gram", "join_self", "join_normalised", "distance_path_bag")]
+    own = supplier_tree(spark, DIR)
+    frames += [join.label_bag_distance(own, noise.make_noisy(own, 20, 20)[0]), join.matrix(*queries.clean_and_noisy(spark, DIR, "supplier"))]
+    for frame in frames:
+        text = frame._jdf.queryExecution().executedPlan().toString()
         assert text.count("Exchange") <= 1 and "Join" not in text and text.index("MapInArrow") < text.index("Exchange")
 
 
+@pytest.mark.parametrize("share", (False, True))
+def test_class_matrix_holds_the_matrix(sides, share):
+    """Membership, pairs of classes and pairs of trees, put together, are the matrix; every pair is told once."""
+    told = store(join.class_matrix(*sides, share=share))
+    of = lambda kind, tree, cls: told.where(F.col("kind") == kind).select(F.col("ltid").alias(tree), F.col("rtid").alias(cls))
+    pairs = told.where("kind = 'pair'").drop("kind")
+    far = told.where("kind = 'class'").select(F.col("ltid").alias("lc"), F.col("rtid").alias("rc"), "overlap", "dist")
+    far = far.join(of("left", "ltid", "lc"), "lc").join(of("right", "rtid", "rc"), "rc").select("ltid", "rtid", "overlap", "dist")
+    whole = far.join(pairs.select("ltid", "rtid"), ["ltid", "rtid"], "left_anti").unionByName(pairs)
+    assert same(whole, join._matches(blocks.overlaps(*sides, share=share))) and pairs.count() > 0
+
+
+def test_class_matrix_grows_with_classes(spark):
+    ids = spark.range(3_000).select(F.col("id").alias("tid"), F.lit(1).cast("long").alias("gram"), F.lit(1).cast("long").alias("cnt"), F.lit(1).cast("long").alias("n"))
+    assert join.class_matrix(ids, ids).count() == 6_001  # of 9 million pairs
+
+
 def test_no_number_of_pairs_is_refused(spark):
     ids = spark.range(24_000).select(F.col("id").alias("tid"), F.lit(1).cast("long").alias("gram"), F.lit(1).cast("long").alias("cnt"), F.lit(1).cast("long").alias("n"))
     assert join.matrix(ids, ids).columns == ["ltid", "rtid", "overlap", "dist"]  # 576 million pairs
