@@ -5,9 +5,9 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from hiermatch.operators import blocks, edit, evaluate, index, join, noise, relops
-from hiermatch.plans import queries
-from hiermatch.sources import order_tree, supplier_tree
+from hiermatch.operators import blocks, edit, evaluate, flat, index, join, noise, relops
+from hiermatch.plans import queries, workloads
+from hiermatch.sources import dialogue_rows, dialogue_tree, order_tree, supplier_tree
 from hiermatch.storage import store
 
 DIR = "/root/testdata/sf0.001"
@@ -147,3 +147,30 @@ def test_trees_of_far_sizes_do_not_meet(spark):
     assert cuts == [(5, 5, 0, 3), (9, 9, 3, 1), (40, 40, 4, 2)]
     assert [blocks._reach(c, cuts, 8) for c in cuts] == [(0, 3), (0, 3), (4, 5)]
     assert [blocks._reach(c, cuts, None) for c in cuts] == [(0, 5)] * 3 and blocks._reach((20, 20, 0, 1), cuts, 5) == (0, -1)
+
+
+@pytest.mark.parametrize("block", (60, 4096))
+def test_histogram_of_blocks(sides, block):
+    a, b = sides
+    plain = join.matrix(a, b).where("dist <= 40").groupBy("dist").agg(F.count("*").alias("pairs"), F.sum((F.col("ltid") == F.col("rtid")).cast("long")).alias("same"))
+    assert same(blocks.histogram(blocks._bags(a), blocks._bags(b), 40, block), plain)
+
+
+def test_dialogues_from_rows(spark):
+    """Bags made from rows are those of the index, and no word is a row."""
+    own = dialogue_tree(spark, DIR)
+    for nodes, rows in ((own, dialogue_rows(spark, DIR)), (noise.make_noisy(own, 20, 20)[0], dialogue_rows(spark, DIR, 20))):
+        want = index.build_index(nodes, workloads.MD5).groupBy("tid", "n").agg(F.sort_array(F.collect_list(F.col("cnt").cast("int"))).alias("cnts"))
+        assert same(flat.bags_of_lists(rows, "dialogue").select("tid", "n", F.sort_array("cnts").alias("cnts")), want)
+    curve = workloads.dialogue_curve(spark, DIR)
+    assert "Generate" not in curve._jdf.queryExecution().executedPlan().toString()
+    assert same(curve, workloads.whole_curve(*workloads.clean_and_noisy(spark, DIR, "dialogue"), workloads.DIALOGUE_TAUS))
+
+
+def test_flat_bags_of_odd_trees():
+    pa = blocks.pa
+    rows = [[], [("x", None)], [("x", []), ("x", [""])], [("y", ["b", "a", "b", "é"]), (None, ["a"])]]
+    of = lambda f: [f(e) for r in rows for e in r]
+    tree, gram, cnt = flat.bags("r", blocks.np.array([len(r) for r in rows]), pa.array(of(lambda e: e[0] or ""), pa.string()), blocks.np.array(of(lambda e: len(e[1] or []))), pa.array([w for e in of(lambda e: e[1] or []) for w in e], pa.string()))
+    n = [int(cnt[tree == k].sum()) for k in range(4)]
+    assert n == [1, 6 + 1, 6 + 1 + 6 + 1, 6 + 8 + 4 + 6 + 1] and len(set(zip(tree.tolist(), gram.tolist()))) == len(tree)
