@@ -34,3 +34,14 @@ def test_documents_without_an_index(spark, texts, group, monkeypatch):
     monkeypatch.setattr(labelled, "GROUP", group)
     monkeypatch.setattr(queries.index, "build_index", None)
     assert same(queries.docs_near_copies(spark, texts), want)
+
+
+def test_customers_without_an_index(spark, monkeypatch):
+    """Noisy copies made from rows are those of the nodes, and the join lists the pairs of their indexes."""
+    where = "/root/testdata/sf0.001"
+    a, b = queries.clean_and_noisy(spark, where, "customer")
+    want = {tau: join.join(a, b, tau) for tau in (60, 150)}
+    assert want[150].count() > 20
+    monkeypatch.setattr(index, "build_index", None)
+    for tau in (60, 150):
+        assert same(queries.join_prefix(spark, where, tau), want[tau])
