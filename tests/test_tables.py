@@ -1,6 +1,7 @@
 """Queries that used to make up their data: they read a given table and equal their SQL, and the worked examples hold."""
 
 import os
+import random
 
 import duckdb
 import pytest
@@ -10,6 +11,7 @@ from pyspark.sql import functions as F
 from hiermatch.operators import edit, index, join, theory
 from hiermatch.plans import queries, workloads
 from hiermatch.plans.queries import ORACLE, QUERIES
+from hiermatch.spec import GramSpec
 
 DIR = "/root/testdata/sf0.001"
 
@@ -66,3 +68,25 @@ def test_relations(spark):
 
 def test_sort_gap(spark):
     reads_and_equals(spark, "sort_gap")
+
+
+@pytest.mark.parametrize("spec", [GramSpec(2, q, w, base) for base in ("window", "unsorted", "nowrap", "nopad", "permutation", "consecutive") for q, w in ((2, 3), (3, 4))] + [GramSpec(2, 1, 1, "single"), GramSpec(2, 2, "local"), GramSpec(2, 2, 3, "window", "any")], ids=str)
+def test_bases_that_change(spark, spec):
+    """Sets that lose, gain and rename labels, and one that is gone: as by a join of all bases, whose rows are not made."""
+    draw = random.Random(3)
+    rows, new = [], []
+    for tid in range(12):
+        for pid in ("r", "r.x"):
+            for k in range(draw.randint(1, 7)):
+                node = (tid, f"{pid}.{k}", pid, draw.choice("abc"), 1, draw.randint(0, 3), ["r", "z"])
+                rows.append(node)
+                if (pid == "r" or tid % 3) and draw.random() < 0.8:
+                    new.append((*node[:3], draw.choice("abc*") if draw.random() < 0.3 else node[3], *node[4:]))
+    before, after = (spark.createDataFrame(x, theory.NODES) for x in (rows, new))
+    key = ["tid", "nid", "base"]
+    x, y = (index.base_rows(z, spec).groupBy(*key).agg(F.count("*").alias(c)) for z, c in ((before, "c"), (after, "d")))
+    gone = x.join(y, key, "left").select("tid", "c", F.greatest(F.col("c") - F.coalesce("d", F.lit(0)), F.lit(0)).alias("g"))
+    want = gone.groupBy("tid").agg(F.sum("g").alias("changed"), F.sum("c").alias("total"))
+    got = theory.change_share(before, after, spec)
+    assert "Generate" not in got._jdf.queryExecution().executedPlan().toString()
+    assert sorted(map(tuple, got.select("tid", "changed", "total").collect())) == sorted(map(tuple, want.collect()))
